@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common, decontaminate, language, neardup, packing, sharding, sstable
+from . import common, decontaminate, language, neardup, packing, sharding, sstable, substring
 
 
 def op1_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -33,6 +33,11 @@ def op4_two_pass_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shards(docs, 24).select("doc_id", F.col("_size").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = substring.remove_repeats(common.documents(spark, sf_dir))
+    return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
+
+
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
     found = decontaminate.find_hits(common.documents(spark, sf_dir), items)
@@ -46,7 +51,7 @@ def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op7_decontamination, op9_pack_sequences)
+    f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op5_substring_dedup, op7_decontamination, op9_pack_sequences)
 }
 
 ORACLE: dict[str, str] = {}

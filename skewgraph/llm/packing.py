@@ -105,7 +105,7 @@ def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length:
 
         def rows():
             for b in bs:
-                for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1).to_pylist())):
+                for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1))):
                     ids = np.frombuffer(raw + end, dtype="<u2").astype("<u4")
                     for at in range(0, len(ids), length):
                         piece = ids[at : at + length]

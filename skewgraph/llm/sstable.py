@@ -267,7 +267,7 @@ def write_token_shards(docs: DataFrame, tokenizer_path: str, folder: str, id_col
     def write(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def rows():
             for b in parts:
-                for doc_id, ids in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1).to_pylist())):
+                for doc_id, ids in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1))):
                     yield doc_id, ids + end
 
         yield from common.batches(_write_shard(folder, rows()), schema)

@@ -2,30 +2,37 @@
 
 Both vocabularies cut a text into pre-tokens before they merge anything, and a
 single blank or line break between two other characters always ends one. So the
-ids of a text are those of its pieces between such places, one after the other,
-and the pieces recur: a bounded table keeps the ids of pieces seen before.
-Texts with other white space, or with runs of it, go to the library whole.
+ids of a text are those of its pieces between such places, one after the other.
+A batch is cut by Arrow and its distinct pieces are listed; the library encodes
+those that are not in a bounded table of pieces seen before, and the ids are
+put in place by numpy. Texts with other white space, or with runs of it, go to
+the library whole.
 """
 
 from __future__ import annotations
 
+import os
 import re
 from array import array
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Pieces whose ids are kept in a worker; about 120 MB.
 CACHE_PIECES = 600_000
+#: Pieces that the library gets as one text.
+JOINED_PIECES = 100
 #: Longer pieces are not kept.
 CACHE_CHARS = 64
 
+_CUT = "\x1f"
 _ODD_SPACE = re.compile(r"[^\S \n]")
 
 
 class PieceEncoder:
-    """encode(text) gives the ids as little-endian unsigned 16-bit bytes."""
-
     def __init__(self, path: str, cache_pieces: int = CACHE_PIECES) -> None:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # Spark runs one task on each core
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -33,39 +40,90 @@ class PieceEncoder:
         if self.library.get_vocab_size() > 1 << 16:
             raise ValueError("vocabularies of over 65,536 ids are not supported")
         self.keeps_space = len(self.library.encode(" ", add_special_tokens=False).ids) > 0
+        self.between = "\n" if self.keeps_space else " \x01 "
+        mark = self.library.encode(self.between.strip(" "), add_special_tokens=False).ids
+        if len(mark) != 1:
+            raise ValueError("the separating mark is not a single id")
+        self.mark = mark[0]
         self.cache_pieces = cache_pieces
         self.cache: dict[str, bytes] = {}
-        self.find = re.compile(r" ?[^ \n]+|\n" if self.keeps_space else r"[^ \n]+").findall
 
     def _whole(self, text: str) -> bytes:
-        return np.asarray(self.library.encode(text, add_special_tokens=False).ids, dtype="<u2").tobytes()
-
-    def _even(self, text: str) -> bool:
-        """True if pieces cover the text and each ends where a pre-token ends."""
-        return not self.keeps_space or not ("\n\n" in text or "  " in text or " \n" in text or text.endswith(" "))
-
-    def encode_all(self, texts: list[str]) -> list[bytes]:
-        cut = [self.find(text) if self._even(text) else None for text in texts]
-        seen: set[str] = set().union(*(c for c in cut if c))
-        missing = seen.difference(self.cache)
-        if _ODD_SPACE.search("".join(missing)):
-            odd = {p for p in missing if _ODD_SPACE.search(p)}
-            cut = [c if c is None or odd.isdisjoint(c) else None for c in cut]
-            missing -= odd
-            seen -= odd
-        if len(self.cache) + len(missing) > self.cache_pieces:
-            self.cache, missing = {}, seen
-        long = {p for p in missing if len(p) > CACHE_CHARS}
-        self.cache.update(self._encode_pieces(list(missing)))
-        get = self.cache.__getitem__
-        out = [self._whole(t) if c is None else b"".join(map(get, c)) for t, c in zip(texts, cut)]
-        for piece in long:
-            del self.cache[piece]
+        return array("H", self.library.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def _pieces(self, texts: pa.Array) -> pa.ListArray:
+        if self.keeps_space:
+            texts = pc.replace_substring(pc.replace_substring(texts, " ", _CUT + " "), "\n", f"{_CUT}\n{_CUT}")
+        else:
+            texts = pc.replace_substring(pc.replace_substring(texts, " ", _CUT), "\n", _CUT)
+        return pc.split_pattern(texts, _CUT)
+
+    def _uneven(self, texts: pa.Array) -> np.ndarray:
+        """True where pieces may not end where pre-tokens do."""
+        bad = pc.or_(pc.match_substring(texts, _CUT), pc.match_substring(texts, "\x01"))
+        if self.keeps_space:
+            for run in ("\n\n", "  ", " \n"):
+                bad = pc.or_(bad, pc.match_substring(texts, run))
+            bad = pc.or_(bad, pc.ends_with(texts, " "))
+        return bad.to_numpy(zero_copy_only=False).astype(bool)
+
+    def _ids(self, pieces: list[str]) -> list[bytes]:
+        """The ids of distinct pieces."""
+        known = list(map(self.cache.get, pieces))
+        new = [i for i, ids in enumerate(known) if ids is None]
+        if new:
+            names = [pieces[i] for i in new]
+            fresh = self._fresh(names)
+            for i, ids in zip(new, fresh):
+                known[i] = ids
+            if len(self.cache) + len(new) > self.cache_pieces:
+                self.cache = {}
+            self.cache.update((p, ids) for p, ids in zip(names, fresh) if len(p) <= CACHE_CHARS)
+        return known
+
+    def _fresh(self, names: list[str]) -> list[bytes]:
+        """The library's ids of pieces, a hundred in a text with a mark between them, which is one id that no piece has."""
+        out: list[bytes] = []
+        groups = [names[at : at + JOINED_PIECES] for at in range(0, len(names), JOINED_PIECES)]
+        for at in range(0, len(groups), 20):
+            found = self.library.encode_batch_fast([self.between.join(g) for g in groups[at : at + 20]], add_special_tokens=False)
+            for group, x in zip(groups[at : at + 20], found):
+                raw = array("H", x.ids).tobytes()
+                ends = np.flatnonzero(np.frombuffer(raw, dtype="<u2") == self.mark)
+                if len(ends) != len(group) - 1:
+                    out += map(self._whole, group)
+                    continue
+                begin = 0
+                for end in [*(ends * 2).tolist(), len(raw)]:
+                    out.append(raw[begin:end])
+                    begin = end + 2
         return out
 
-    def _encode_pieces(self, pieces: list[str]) -> dict[str, bytes]:
-        found = self.library.encode_batch_fast(pieces, add_special_tokens=False)
-        return {p: array("H", x.ids).tobytes() for p, x in zip(pieces, found)}
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts in a row (16-bit), and where each text's begin; nulls are empty."""
+        texts = pc.fill_null(texts.cast(pa.large_string()), "")
+        cut = self._pieces(texts)
+        offsets = np.asarray(cut.offsets)
+        table = cut.flatten().dictionary_encode()
+        codes, names = np.asarray(table.indices), table.dictionary.to_pylist()
+        uneven = self._uneven(texts)
+        if _ODD_SPACE.search("".join(names)):
+            odd = np.array([bool(_ODD_SPACE.search(p)) for p in names])
+            hits = np.concatenate(([0], np.cumsum(odd[codes])))
+            uneven |= hits[offsets[1:]] > hits[offsets[:-1]]
+        known = self._ids(names)
+        size = np.fromiter(map(len, known), dtype=np.int64, count=len(known)) // 2
+        flat = np.frombuffer(b"".join(known), dtype="<u2")
+        begin = np.cumsum(size) - size
+        each = size[codes]
+        ends = np.concatenate(([0], np.cumsum(each)))
+        ids = flat[np.repeat(begin[codes] - ends[:-1], each) + np.arange(ends[-1])]
+        bounds = ends[offsets]
+        if uneven.any():
+            parts = [np.frombuffer(self._whole(texts[i].as_py()), dtype="<u2") if u else ids[bounds[i] : bounds[i + 1]] for i, u in enumerate(uneven.tolist())]
+            bounds = np.concatenate(([0], np.cumsum([len(p) for p in parts])))
+            ids = np.concatenate(parts)
+        return ids, bounds
 
 
 _encoders: dict[str, PieceEncoder] = {}
@@ -78,13 +136,12 @@ def encoder(path: str) -> PieceEncoder:
     return _encoders[path]
 
 
-def encode_texts(path: str, texts: list[str | None], chunk_chars: int = 2_000_000) -> list[bytes]:
-    """Ids of each text; None counts as empty. Works in chunks of bounded size."""
-    e, out, held, chars = encoder(path), [], [], 0
-    for text in texts:
-        held.append(text or "")
-        chars += len(held[-1])
-        if chars >= chunk_chars:
-            out += e.encode_all(held)
-            held, chars = [], 0
-    return out + e.encode_all(held)
+def encode_texts(path: str, texts: pa.Array | list[str | None]) -> list[bytes]:
+    """The ids of each text as little-endian unsigned 16-bit numbers."""
+    if not isinstance(texts, pa.Array):
+        texts = pa.array(texts, type=pa.large_string())
+    if not len(texts):
+        return []
+    ids, bounds = encoder(path).encode(texts)
+    raw, at = ids.tobytes(), (bounds * 2).tolist()
+    return [raw[a:b] for a, b in zip(at, at[1:])]

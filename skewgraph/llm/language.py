@@ -28,12 +28,12 @@ from pyspark.sql import functions as F
 from . import common
 
 TRAIN_DOCS = 20_000
-MAX_WORDS = 120_000
-MAX_GRAMS = 120_000
+MAX_WORDS = 60_000
+MAX_GRAMS = 60_000
 MAX_LANGUAGES = 64
 GRAM = 5
 EVIDENCE = 40
-CACHE_WORDS = 300_000
+CACHE_WORDS = 100_000
 
 words_of = re.compile(r"[^\W\d_]+").findall
 
@@ -44,54 +44,67 @@ def grams(word: str, n: int) -> list[str]:
 
 
 class LanguageModel:
+    """Rows of log frequencies, and the row of each word and n-gram; row 0 says nothing."""
+
     def __init__(self, languages: list[str], words: dict[tuple[str, str], int], gram_counts: dict[tuple[str, str], int]) -> None:
         """words and gram_counts: counts by (language, word or n-gram)."""
         self.languages = sorted(languages)
-        self.place = {x: i for i, x in enumerate(self.languages)}
-        self.words = self._table(words)
-        self.levels = {n: self._table({k: c for k, c in gram_counts.items() if len(k[1]) == n}) for n in range(GRAM, 0, -1)}
-        self.cache: dict[str, np.ndarray] = {}
-
-    def _table(self, counts: dict[tuple[str, str], int]) -> dict[str, np.ndarray]:
-        totals = np.ones(len(self.languages))
-        terms: dict[str, np.ndarray] = {}
-        for (language, term), n in counts.items():
-            if language not in self.place:
-                continue
-            row = terms.get(term)
-            if row is None:
-                row = terms[term] = np.full(len(self.languages), 0.5)
-            row[self.place[language]] += n
-            totals[self.place[language]] += n
-        low = np.log(totals + 0.5 * len(terms))
-        return {t: (np.log(row) - low).astype(np.float32) for t, row in terms.items()}
-
-    def word_scores(self, word: str) -> np.ndarray:
-        row = self.words.get(word)
-        if row is not None:
-            return row
-        row = self.cache.get(word)
-        if row is None:
-            row = np.zeros(len(self.languages), dtype=np.float32)
-            for n, table in self.levels.items():
-                if len(word) + 2 < n:
-                    continue
-                known = [table[g] for g in grams(word, n) if g in table]
-                if known:
-                    row = np.mean(known, axis=0)
-                    break
-            if len(self.cache) >= CACHE_WORDS:
+        place = {x: i for i, x in enumerate(self.languages)}
+        rows = [np.zeros((1, len(place)), dtype=np.float32)]
+
+        def table(counts: dict[tuple[str, str], int]) -> dict[str, int]:
+            first = sum(map(len, rows))
+            at: dict[str, int] = {}
+            for (language, term), _ in counts.items():
+                if language in place:
+                    at.setdefault(term, first + len(at))
+            found = np.full((len(at), len(place)), 0.5)
+            for (language, term), n in counts.items():
+                if language in place:
+                    found[at[term] - first, place[language]] += n
+            rows.append(np.log(found / (found.sum(axis=0) + 1)).astype(np.float32))
+            return at
+
+        self.words = table(words)
+        self.levels = {n: table({k: c for k, c in gram_counts.items() if len(k[1]) == n}) for n in range(GRAM, 0, -1)}
+        self.rows = np.concatenate(rows)
+        self.cache: dict[str, int] = {}
+        self.extra = np.zeros((0, len(place)), dtype=np.float32)
+
+    def _backed_off(self, word: str) -> np.ndarray:
+        """The mean row of the longest n-grams of which any is known."""
+        for n, table in self.levels.items():
+            known = [table[g] for g in grams(word, n) if g in table]
+            if known:
+                return self.rows[known].mean(axis=0)
+        return self.rows[0]
+
+    def sums(self, counted: Counter) -> np.ndarray:
+        """Log likelihood of counted words in each language."""
+        get = self.words.get
+        at = np.fromiter((get(w, -1) for w in counted), dtype=np.int64, count=len(counted))
+        n = np.fromiter(counted.values(), dtype=np.float64, count=len(counted))
+        seen = at >= 0
+        total = n[seen] @ self.rows[at[seen]]
+        unseen = [w for w, s in zip(counted, seen.tolist()) if not s]
+        if unseen:
+            if len(self.cache) + len(unseen) > CACHE_WORDS:
                 self.cache = {}
-            self.cache[word] = row
-        return row
+            if len(self.extra) < CACHE_WORDS + len(unseen):
+                self.extra = np.resize(self.extra, (CACHE_WORDS + len(unseen), len(self.languages))) if len(self.extra) else np.zeros((CACHE_WORDS + len(unseen), len(self.languages)), dtype=np.float32)
+            for w in unseen:
+                if w not in self.cache:
+                    self.extra[len(self.cache)] = self._backed_off(w)
+                    self.cache[w] = len(self.cache)
+            total = total + n[~seen] @ self.extra[[self.cache[w] for w in unseen]]
+        return total
 
     def predict(self, text: str | None) -> tuple[str, float]:
         counted = Counter(words_of(text.lower())) if text else None
         if not counted or not self.languages:
             return "und", 0.0
-        n = np.fromiter(counted.values(), dtype=np.float64, count=len(counted))
-        sums = n @ np.array([self.word_scores(w) for w in counted])
-        sums *= min(1.0, EVIDENCE / n.sum())
+        sums = self.sums(counted)
+        sums = sums * min(1.0, EVIDENCE / sum(counted.values()))
         best = int(np.argmax(sums))
         return self.languages[best], float(1 / np.exp(sums - sums[best]).sum())
 
@@ -139,11 +152,10 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
     common.prepare(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
-    @F.pandas_udf("lang_pred string, score double")
-    def predict(texts):
-        import pandas as pd
-
-        return pd.DataFrame([shared.value.predict(t) for t in texts], columns=["lang_pred", "score"])
+    @F.arrow_udf("lang_pred string, score double")
+    def predict(texts: pa.Array) -> pa.Array:
+        found = [shared.value.predict(t) for t in texts.to_pylist()]
+        return pa.StructArray.from_arrays([pa.array([x for x, _ in found], pa.string()), pa.array([y for _, y in found], pa.float64())], ["lang_pred", "score"])
 
     return docs.select(F.col(id_col).alias("doc_id"), predict(F.col(text_col)).alias("p")).select("doc_id", "p.lang_pred", "p.score")
 

@@ -4,14 +4,15 @@ A document is its set of word shingles. Hashed shingles pass one permutation of
 the 32-bit numbers; then a second, shifted circularly by k places, gives the
 k-th coordinate as the least value of the set. BANDS bands of ROWS coordinates
 make candidates of documents that agree in a band (at similarity 0.8 a pair is
-missed with a chance of 5 in a million), and a link counts only when the full
+missed with a chance of 8 in a million), and a link counts only when the full
 shingle sets of the texts reach the limit.
 
 Groups of copies: equal sets are one class and stand for one document from the
 start. In a bucket, all members are compared with its least one, not with each
 other. Only where a bucket then still spans several components are members of
-different components compared; that loses no link, as links within a component
-change nothing.
+different components compared, as links within a component change nothing: in
+small buckets as pairs, in large ones by products of incidence matrices, block
+by block, of which only links that join two components come out.
 
 Inputs: a null text or one without words is an empty set and linked with
 nothing; one of fewer words than a shingle is one shingle. Repeated rows are
@@ -31,13 +32,21 @@ from pyspark.sql import functions as F
 from ..operators.components import connected_components
 from . import common
 
-ROWS, BANDS = 6, 40
+ROWS, BANDS = 8, 64
+#: Coordinates of the sketch that tells hopeless candidates before texts are read.
+SKETCH = 256
 SHINGLE = 5
 PERCENT = 80
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 #: Shingles of a document that are permuted at once.
-CHUNK = 2048
+CHUNK = 512
 CACHE_TEXTS = 2000
+#: Members of a bucket whose open pairs are made one by one.
+SMALL_BUCKET = 16
+#: Members of a larger bucket that are compared with as many at once.
+BLOCK = 512
+#: Identifiers that are broadcast to pick their texts (8 bytes each); more are joined by a shuffle.
+BROADCAST_IDS = 2_000_000
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -71,18 +80,14 @@ def shingle_hashes(words: list[bytes], width: int) -> np.ndarray:
 
 def signature(shingles: np.ndarray, k: int = ROWS * BANDS) -> np.ndarray:
     """The k circulant coordinates of a non-empty set."""
-    placed = (shingles >> np.uint64(32)).astype(np.uint32)  # the first permutation: the hashes are mixed already
-    shift = np.arange(k, dtype=np.uint32)[:, None]
+    # the first permutation: the hashes are mixed already; the second starts with
+    # a product, and (x + k) m = x m + k m, so shifts by k cost one sum
+    placed = (shingles >> np.uint64(32)).astype(np.uint32) * np.uint32(0x7FEB352D)
+    shift = (np.arange(k, dtype=np.uint32) * np.uint32(0x7FEB352D))[:, None]
     least = np.full(k, 0xFFFFFFFF, dtype=np.uint32)
     for at in range(0, len(placed), CHUNK):
         x = placed[None, at : at + CHUNK] + shift
-        y = np.empty_like(x)
-        # the second permutation, a bijection of the 32-bit numbers
-        np.right_shift(x, 16, out=y)
-        x ^= y
-        x *= np.uint32(0x7FEB352D)
-        np.right_shift(x, 15, out=y)
-        x ^= y
+        x ^= x >> np.uint32(15)
         x *= np.uint32(0x846CA68B)
         np.minimum(least, x.min(axis=1), out=least)
     return least
@@ -111,7 +116,7 @@ def sign(docs: DataFrame, width: int = SHINGLE) -> DataFrame:
                 sig = signature(s) if len(s) else None
                 if len(seen) >= CACHE_TEXTS:
                     seen.clear()
-                seen[key] = (len(s), int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True), None if sig is None else band_keys(sig), None if sig is None else sig.astype(np.uint8).tobytes())
+                seen[key] = (len(s), int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True), None if sig is None else band_keys(sig), None if sig is None else sig[:SKETCH].astype(np.uint8).tobytes())
             return seen[key]
 
         for b in bs:
@@ -143,7 +148,7 @@ def _shingles(words: list[bytes], width: int):
     return zip(*(words[i:] for i in range(width)))
 
 
-def least_agreeing(percent: int, k: int = ROWS * BANDS) -> int:
+def least_agreeing(percent: int, k: int = SKETCH) -> int:
     """Coordinates that agree for a pair at the limit, less six and a half deviations: fewer mean that it is below, but for one in ten billion."""
     p = percent / 100
     return max(0, int(k * p - 6.5 * (k * p * (1 - p)) ** 0.5))
@@ -167,15 +172,64 @@ def promising(pairs: DataFrame, signed: DataFrame, percent: int) -> DataFrame:
     return both.where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b")
 
 
+def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """doc_id, text of these distinct stored ids; repeated rows count once."""
+    if ids.count() <= BROADCAST_IDS:
+        ids = F.broadcast(ids)
+    return docs.where("doc_id is not null").join(ids, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text"))
+
+
 def verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """Those pairs (a, b) whose whole shingle sets are similar enough."""
-    needed = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    texts = docs.select("doc_id", "text").where("doc_id is not null").join(needed, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text"))
-    texts = common.stored(texts, "texts")
+    """Those of the stored pairs (a, b) whose whole shingle sets are similar enough."""
+    needed = common.stored(pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct(), "needed")
+    texts = common.stored(_texts(docs, needed), "texts")
     both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
     return both.where(_similar(width, percent)("ta", "tb")).select("a", "b")
 
 
+def joining_links(reps: np.ndarray, components: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Of the similar pairs with different components, one for each pair of components."""
+    n = np.array([len(s) for s in sets])
+    member = np.repeat(np.arange(len(sets)), n)
+    _, code, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    shared = count[code] > 1
+    member, code = member[shared], code[shared]
+    order = np.argsort(code, kind="stable")
+    member, code = member[order], np.unique(code[order], return_inverse=True)[1]
+    both = np.zeros((len(sets), len(sets)), dtype=np.float32)
+    for lo in range(0, int(code[-1]) + 1 if len(code) else 0, 4096):
+        i, j = np.searchsorted(code, (lo, lo + 4096))
+        x = np.zeros((len(sets), 4096), dtype=np.float32)
+        x[member[i:j], code[i:j] - lo] = 1
+        both += x @ x.T
+    similar = 100 * both >= percent * (n[:, None] + n[None, :] - both)
+    found: dict[tuple[int, int], tuple[int, int]] = {}
+    for i, j in np.argwhere(similar & (components[:, None] < components[None, :])).tolist():
+        found.setdefault((int(components[i]), int(components[j])), (int(reps[i]), int(reps[j])))
+    return list(found.values())
+
+
+def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """Links (a, b) between components in large buckets (key, rep, n, c, m)."""
+    needed = common.stored(open_.select(F.col("rep").alias("doc_id")).distinct(), "needed")
+
+    @F.arrow_udf("binary")
+    def shingled(texts: pa.Array) -> pa.Array:
+        return pa.array([shingle_hashes(words_of(t), width).tobytes() for t in common.utf8(texts)], type=pa.binary())
+
+    sets = common.stored(_texts(docs, needed).select(F.col("doc_id").alias("rep"), shingled("text").alias("hashes")), "sets")
+    blocks = F.ceil(F.col("m") / BLOCK)
+    own = open_.withColumn("own", F.pmod(F.xxhash64("rep"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
+    dealt = own.select("key", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "rep", "c").join(sets, "rep")
+
+    def compare(table: pa.Table) -> pa.Table:
+        reps, components = table.column("rep").to_numpy(), table.column("c").to_numpy()
+        links = joining_links(reps, components, [np.frombuffer(h, dtype=np.uint64) for h in table.column("hashes").to_pylist()], percent) if len(np.unique(components)) > 1 else []
+        return pa.table({"a": pa.array([x for x, _ in links], pa.int64()), "b": pa.array([y for _, y in links], pa.int64())})
+
+    return dealt.groupBy("key", "p", "q").applyInArrow(compare, "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row."""
     common.prepare(docs.sparkSession)
@@ -195,16 +249,16 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     tested = common.stored(buckets.where((F.col("rep") != F.col("least.rep")) & close("n", "least.n")).select(F.col("rep").alias("a"), F.col("least.rep").alias("b")).distinct(), "pairs")
     links = common.stored(verify(common.stored(promising(tested, signed, percent), "promising"), docs, width, percent), "links")
     found = common.stored(connected_components(links, "a", "b"), "components")
-    # what star comparisons left open: buckets that still span components
+    # buckets that still span components: members of different components meet
     placed = buckets.select("key", "rep", "n").join(found.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("c"))
-    spanning = placed.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key")
-    open_ = common.stored(placed.join(spanning, "key", "left_semi"), "open")
-    x, y = open_.alias("x"), open_.alias("y")
+    spanning = placed.groupBy("key").agg(F.count("*").alias("m"), F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key", "m")
+    open_ = common.stored(placed.join(spanning, "key"), "open")
+    x, y = open_.where(F.col("m") <= SMALL_BUCKET).alias("x"), open_.where(F.col("m") <= SMALL_BUCKET).alias("y")
     rest = x.join(y, F.expr(f"x.key = y.key and x.rep > y.rep and x.c <> y.c and 100 * least(x.n, y.n) >= {percent} * greatest(x.n, y.n)"))
     rest = rest.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
-    rest = common.stored(promising(rest, signed, percent), "promising")
-    more = common.stored(verify(rest, docs, width, percent), "links")
-    whole = connected_components(links.unionByName(more), "a", "b")
-    joined = members.join(whole.withColumnRenamed("id", "rep"), "rep", "left")
+    more = common.stored(verify(common.stored(promising(rest, signed, percent), "promising"), docs, width, percent), "links")
+    within = common.stored(_links_within(open_.where(F.col("m") > SMALL_BUCKET), docs, width, percent), "links")
+    found = connected_components(links.unionByName(more).unionByName(within), "a", "b")
+    joined = members.join(found.withColumnRenamed("id", "rep"), "rep", "left")
     component = F.coalesce("component", "rep", "doc_id")
     return joined.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common, decontaminate, language, neardup, packing, sharding, sstable, substring
+from . import common, decontaminate, fingerprint, language, neardup, packing, sharding, sstable, substring
 
 
 def op1_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -44,6 +44,10 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
+def op8_weighted_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint.compare_with_next(common.documents(spark, sf_dir))
+
+
 def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = packing.cut_documents(common.documents(spark, sf_dir), common.tokenizer_path("word_bpe_49k.json"), end_id=1)
     digest = pieces.withColumn("ids_crc32", F.crc32("ids")).drop("ids")
@@ -51,7 +55,7 @@ def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op5_substring_dedup, op7_decontamination, op9_pack_sequences)
+    f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op5_substring_dedup, op7_decontamination, op8_weighted_fingerprints, op9_pack_sequences)
 }
 
 ORACLE: dict[str, str] = {}

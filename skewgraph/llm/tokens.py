@@ -77,7 +77,7 @@ class PieceEncoder:
             for i, ids in zip(new, fresh):
                 known[i] = ids
             if len(self.cache) + len(new) > self.cache_pieces:
-                self.cache = {}
+                self.cache, names, fresh = {}, pieces, known  # what this batch has includes the frequent ones
             self.cache.update((p, ids) for p, ids in zip(names, fresh) if len(p) <= CACHE_CHARS)
         return known
 

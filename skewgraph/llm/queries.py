@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import common, decontaminate, fingerprint, language, neardup, packing, sharding, sstable, substring
+from . import chat, common, decontaminate, fingerprint, language, neardup, packing, quality, sharding, sstable, substring
 
 
 def op1_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -38,6 +38,10 @@ def op5_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
 
 
+def op6_chat_repair(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.repair(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
+
+
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     items = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
     found = decontaminate.find_hits(common.documents(spark, sf_dir), items)
@@ -54,8 +58,16 @@ def op9_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(digest).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
 
 
+def op10_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = common.documents(spark, sf_dir)
+    held_out = F.coalesce(language.remainder("doc_id", 4) == 2, F.lit(False))
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where("quality is not null").select("doc_id", "quality")
+    field = quality.fit(docs.where(~held_out).select("doc_id", "text").join(labels, "doc_id"))
+    return quality.score(docs, field).select("doc_id", F.coalesce(language.remainder("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "score", "predicted")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op5_substring_dedup, op7_decontamination, op8_weighted_fingerprints, op9_pack_sequences)
+    f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op5_substring_dedup, op6_chat_repair, op7_decontamination, op8_weighted_fingerprints, op9_pack_sequences, op10_line_quality)
 }
 
 ORACLE: dict[str, str] = {}

@@ -33,7 +33,9 @@ from .neardup import mix64
 
 SAMPLES = 64
 #: Distinct terms whose draws are held at once: 3 tables of 64 numbers of 4 bytes each.
-HELD_TERMS = 30_000
+HELD_TERMS = 15_000
+#: Terms whose draws are made at once, so that they stay in the processor's cache.
+CHUNK = 256
 EMPTY = b"\xff\xff" * SAMPLES
 _K = np.arange(1, SAMPLES + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
 
@@ -47,17 +49,36 @@ class Draws:
 
     def __init__(self, hashes: np.ndarray) -> None:
         self.hashes = hashes
-        seed = mix64(hashes[:, None] + _K[None, :])
-        more = mix64(seed ^ np.uint64(0xA24BAED4963EE407))
-        last = mix64(more ^ np.uint64(0x9FB21C651E98DF25))
-
-        def unit(x: np.ndarray, shift: int) -> np.ndarray:
-            return ((x >> np.uint64(shift)) & np.uint64(0xFFFFFF)).astype(np.float32) * np.float32(2**-24) + np.float32(2**-25)
-
-        self.r = -np.log(unit(seed, 40) * unit(seed, 8))
-        self.lnc = np.log(-np.log(unit(more, 40) * unit(more, 8)))
-        self.b = unit(last, 40)
-        self.value1 = self.lnc - self.r * (1 - self.b)
+        shape = len(hashes), SAMPLES
+        self.r, self.lnc, self.b, self.value1 = (np.empty(shape, dtype=np.float32) for _ in range(4))
+        for at in range(0, len(hashes), CHUNK):
+            self._fill(slice(at, at + CHUNK))
+
+    def _fill(self, rows: slice) -> None:
+        """Two 64-bit hashes a cell give four uniforms of 24 bits and one of 16."""
+        x = self.hashes[rows, None] ^ _K[None, :]
+        x *= np.uint64(0xFF51AFD7ED558CCD)
+        x ^= x >> np.uint64(32)
+        x *= np.uint64(0xC4CEB9FE1A85EC53)
+        y = x ^ (x >> np.uint64(29))
+        y *= np.uint64(0x9FB21C651E98DF25)
+        y ^= y >> np.uint64(32)
+
+        def product(z: np.ndarray) -> np.ndarray:
+            """The product of two uniforms, from the high and the middle bits; minus its logarithm is Gamma(2, 1)."""
+            u = (z >> np.uint64(40)).astype(np.float32)
+            v = (z >> np.uint64(16)).astype(np.uint32) & np.uint32(0xFFFFFF)
+            u += np.float32(0.5)
+            u *= v.astype(np.float32) + np.float32(0.5)
+            u *= np.float32(2**-48)
+            return u
+
+        r = -np.log(product(x))
+        lnc = np.log(-np.log(product(y)))
+        b = (y & np.uint64(0xFFFF)).astype(np.float32)
+        b *= np.float32(2**-16)
+        self.r[rows], self.lnc[rows], self.b[rows] = r, lnc, b
+        self.value1[rows] = lnc - r * (1 - b)
 
     def fingerprint(self, at: np.ndarray, weights: np.ndarray) -> bytes:
         """16 bits of each sample of the terms at these rows."""
@@ -139,9 +160,13 @@ _RESULT = "doc_id long, n_chars long, edited_sha256 string, fingerprint binary,
 _KIND = pa.schema([("doc_id", pa.int64()), ("n_chars", pa.int64()), ("edited_sha256", pa.string()), ("fingerprint", pa.binary()), ("edited_fingerprint", pa.binary()), ("near_edited", pa.float64()), ("near_next", pa.float64())])
 
 
-def _compare(ids: list[int | None], texts: list[str], nexts: list[str], prints: list[bytes], next_prints: list[bytes]) -> list[tuple]:
+def _compare(ids: list[int | None], texts: list[str], nexts: list[str]) -> list[tuple]:
+    """Rows of documents that follow each other; the last of nexts follows them all. Texts and their edits share draws."""
     changed = [edited(t, n) for t, n in zip(texts, nexts)]
-    return [(i, len(t), hashlib.sha256(e.encode()).hexdigest(), p, q, likeness(p, q), likeness(p, n)) for i, t, e, p, q, n in zip(ids, texts, changed, prints, fingerprints(changed), next_prints)]
+    prints = fingerprints([x for pair in zip(texts, changed) for x in pair] + [nexts[-1]])
+    own, other = prints[0:-1:2], prints[1:-1:2]
+    after = [*own[1:], prints[-1]]
+    return [(i, len(t), hashlib.sha256(e.encode()).hexdigest(), p, q, likeness(p, q), likeness(p, n)) for i, t, e, p, q, n in zip(ids, texts, changed, own, other, after)]
 
 
 def compare_with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -161,13 +186,12 @@ def compare_with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
             ids, texts = b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]
             if not ids:
                 continue
-            prints = fingerprints(texts)
             first = texts[0] if last is None else first
             if last is not None:
-                ids, texts, prints = [last[0], *ids], [last[1], *texts], [last[2], *prints]
-            last = ids[-1], texts[-1], prints[-1]
+                ids, texts = [last[0], *ids], [last[1], *texts]
+            last = ids[-1], texts[-1]
             if len(ids) > 1:
-                yield common.batch_of([(*x, None, None, None) for x in _compare(ids[:-1], texts[:-1], texts[1:], prints[:-1], prints[1:])], kind)
+                yield common.batch_of([(*x, None, None, None) for x in _compare(ids[:-1], texts[:-1], texts[1:])], kind)
         if last is not None:
             yield common.batch_of([(last[0], None, None, None, None, None, None, TaskContext.get().partitionId(), first, last[1])], kind)
 
@@ -181,7 +205,7 @@ def compare_with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     def meet(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in bs:
             ids, texts, nexts = (b.column(i).to_pylist() for i in range(3))
-            yield common.batch_of(_compare(ids, texts, nexts, fingerprints(texts), fingerprints(nexts)), _KIND)
+            yield common.batch_of([x for i, t, n in zip(ids, texts, nexts) for x in _compare([i], [t], [n])], _KIND)
 
     whole = found.where("part is null").select(*_KIND.names).unionByName(meeting.mapInArrow(meet, _RESULT))
     return whole.withColumns({c: F.lower(F.hex(c)) for c in ("fingerprint", "edited_fingerprint")})

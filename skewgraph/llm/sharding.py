@@ -24,6 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from . import common
 
@@ -66,7 +67,7 @@ def shuffle_rows(df: DataFrame, seed: int = 17, bucket_bytes: int = BUCKET_BYTES
             part = table.slice(lo, hi - lo).take(pa.array(order)).append_column("_slot", pa.array(np.arange(hi - lo), type=pa.int64()))
             yield from part.to_batches(max_chunksize=common.BATCH_ROWS)
 
-    schema = keyed.schema.add("_slot", "long")
+    schema = StructType([*keyed.schema.fields, StructField("_slot", LongType())])
     mixed = keyed.select(columns).repartitionById(int(n), "_bucket").mapInArrow(mix, schema)
     return common.stored(mixed.select(*names, "_size", "_bucket", "_slot"), "shuffled")
 

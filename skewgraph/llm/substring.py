@@ -44,6 +44,8 @@ SEGMENT = 1 << 22
 HELD = 6_000_000
 #: Windows of which a bucket of the exact pass holds the kept ones.
 BUCKET_WINDOWS = 4_000_000
+#: Ranges of removed words that are broadcast to the documents; more are joined by a shuffle.
+BROADCAST_BYTES = 32 << 20
 _NULL_ID = (1 << 63) - 1
 _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -160,14 +162,14 @@ def kept_by(bitmap: np.ndarray, bits: int, h1: np.ndarray, h2: np.ndarray) -> np
 
 
 def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
-    """doc_id and starts (binary, 32-bit) of windows that also start in a lesser document; several rows a document."""
+    """doc_id and ranges of words (binary, 32-bit pairs of first and last + 1) covered by windows that also start in a lesser document."""
     spark = docs.sparkSession
     # a word takes two bytes at least, and the words before the last WINDOW - 1 start no window
     n_windows = docs.agg(F.sum(F.greatest(F.octet_length("text") / 6 - width, F.lit(0))).alias("n")).first()["n"] or 0
     bits, bitmap = sketch(docs, int(n_windows), width)
     shared = spark.sparkContext.broadcast(bitmap)
     n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), int(n_windows) // BUCKET_WINDOWS)
-    schema = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("data", pa.binary())])
+    schema = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("data", pa.binary())])
 
     def local(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in bs:
@@ -175,50 +177,110 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
             h1, h2, owner, at = windows(common.utf8(b.column(1)), width)
             keep = kept_by(shared.value, bits, h1, h2)
             h1, h2, owner, at = h1[keep], h2[keep], owner[keep], at[keep]
-            rows = []
+            rows: list[tuple[int, int, bytes]] = []
             if len(h1):
                 late, first = _split(h1, h2, ids[owner])
-                rows += [(int(i) % n_buckets if i != _NULL_ID else 0, int(i), starts) for i, starts in _by_document(ids[owner][late], at[late])]
+                rows += [(k, 1, _pack(None, None, doc, starts)) for k, doc, starts in _dealt(ids[owner][late], at[late], n_buckets)]
+                first = np.sort(first)  # back in the order of the texts, where places are close to each other
                 h1, h2, doc, at = h1[first], h2[first], ids[owner][first], at[first]
                 bucket = (h1 >> np.uint64(40)) % np.uint64(n_buckets)
                 order = np.argsort(bucket, kind="stable")
                 ends = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
                 for k in np.flatnonzero(np.diff(ends)):
                     i = order[ends[k] : ends[k + 1]]
-                    names, place = np.unique(doc[i], return_inverse=True)
-                    head = np.array([len(i), len(names)], dtype="<u4").tobytes()
-                    rows.append((int(k), None, head + h1[i].tobytes() + (h2[i] >> np.uint64(32)).astype("<u4").tobytes() + names.astype("<i8").tobytes() + place.astype("<u2").tobytes() + at[i].astype("<u4").tobytes()))
-            yield from common.batches(iter(rows), schema, 500)
+                    rows.append((int(k), 0, _pack(h1[i], (h2[i] >> np.uint64(32)).astype("<u4"), doc[i], at[i])))
+            yield from common.batches(iter(rows), schema, 100)
 
     def settle(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, list[tuple]] = {}
+        """Of a bucket's windows, those that are late; marks for documents pass."""
+        held = []
         for b in bs:
             done = []
-            for bucket, doc_id, data in zip(*(b.column(i).to_pylist() for i in range(3))):
-                if doc_id is not None:
-                    done.append((bucket, doc_id, data))
+            for bucket, kind, data in zip(*(b.column(i).to_pylist() for i in range(3))):
+                if kind:
+                    done.append((bucket, 1, data))
                 else:
-                    held.setdefault(bucket, []).append(_unpack(data))
-            yield from common.batches(iter(done), schema, 500)
-        for bucket in list(held):
-            h1, h2, doc, at = (np.concatenate(x) for x in zip(*held.pop(bucket)))
+                    held.append(_unpack(data))
+            yield from common.batches(iter(done), schema, 100)
+        if held:
+            h1, h2, doc, at = (np.concatenate(x) for x in zip(*held))
+            held.clear()
             late, _ = _split(h1, h2, doc)
-            yield from common.batches(((bucket, int(i), starts) for i, starts in _by_document(doc[late], at[late])), schema, 500)
+            yield from common.batches(((k, 1, _pack(None, None, d, starts)) for k, d, starts in _dealt(doc[late], at[late], n_buckets)), schema, 100)
 
-    ddl = "bucket int, doc_id long, data binary"
-    sent = docs.select("doc_id", "text").mapInArrow(local, ddl).repartitionById(n_buckets, "bucket")
-    return sent.mapInArrow(settle, ddl).select(F.when(F.col("doc_id") != _NULL_ID, F.col("doc_id")).alias("doc_id"), F.col("data").alias("starts"))
+    def gather(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """All marks of the documents dealt here, as ranges of covered words."""
+        held = [_unpack(data)[2:] for b in bs for data in b.column(2).to_pylist()]
+        if held:
+            doc, at = (np.concatenate(x) for x in zip(*held))
+            yield from common.batches(_ranges(doc, at, width), out, 1000)
+
+    out = pa.schema([("doc_id", pa.int64()), ("ranges", pa.binary())])
+    ddl = "bucket int, kind int, data binary"
+    sent = docs.select("doc_id", "text").mapInArrow(local, ddl).repartitionById(n_buckets, "bucket").mapInArrow(settle, ddl)
+    found = sent.repartitionById(n_buckets, "bucket").mapInArrow(gather, "doc_id long, ranges binary")
+    return found.select(F.when(F.col("doc_id") != _NULL_ID, F.col("doc_id")).alias("doc_id"), "ranges")
+
+
+def _pack(h1: np.ndarray | None, h2: np.ndarray | None, doc: np.ndarray, at: np.ndarray) -> bytes:
+    """Entries whose equal documents are next to each other: hashes if any, names and counts of documents, and places as gaps."""
+    new = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1])))
+    counts = np.diff(np.append(new, len(doc)))
+    at = at.astype(np.int64)
+    gaps = np.diff(at, prepend=0)
+    gaps[new] = at[new]
+    wide = (gaps < 0) | (gaps >= 0xFFFF)
+    short = np.where(wide, 0xFFFF, gaps).astype("<u2")
+    head = np.array([len(doc), len(new), 0 if h1 is None else 1, int(wide.sum())], dtype="<u4").tobytes()
+    hashes = b"" if h1 is None else h1.astype("<u8").tobytes() + h2.astype("<u4").tobytes()
+    return head + hashes + doc[new].astype("<i8").tobytes() + counts.astype("<u4").tobytes() + short.tobytes() + at[wide].astype("<u4").tobytes()
 
 
 def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    n, m = np.frombuffer(data, dtype="<u4", count=2).tolist()
-    at = 8
-    h1 = np.frombuffer(data, dtype="<u8", count=n, offset=at)
-    h2 = np.frombuffer(data, dtype="<u4", count=n, offset=at + 8 * n)
-    names = np.frombuffer(data, dtype="<i8", count=m, offset=at + 12 * n)
-    place = np.frombuffer(data, dtype="<u2", count=n, offset=at + 12 * n + 8 * m)
-    starts = np.frombuffer(data, dtype="<u4", count=n, offset=at + 14 * n + 8 * m)
-    return h1, h2, names[place], starts
+    n, m, hashed, w = np.frombuffer(data, dtype="<u4", count=4).tolist()
+    p = 16
+    h1 = np.frombuffer(data, dtype="<u8", count=n * hashed, offset=p)
+    h2 = np.frombuffer(data, dtype="<u4", count=n * hashed, offset=p + 8 * n * hashed)
+    p += 12 * n * hashed
+    names = np.frombuffer(data, dtype="<i8", count=m, offset=p)
+    counts = np.frombuffer(data, dtype="<u4", count=m, offset=p + 8 * m)
+    gaps = np.frombuffer(data, dtype="<u2", count=n, offset=p + 12 * m).astype(np.int64)
+    new = np.cumsum(counts.astype(np.int64)) - counts
+    # a document's first place and places too far on are absolute: they restart the sum
+    fixed = np.zeros(n, dtype=bool)
+    fixed[new] = True
+    wide = gaps == 0xFFFF
+    gaps[wide] = np.frombuffer(data, dtype="<u4", count=w, offset=p + 12 * m + 2 * n)
+    fixed |= wide
+    sums = np.cumsum(gaps)
+    starts = np.flatnonzero(fixed)
+    base = (sums - gaps)[starts]
+    at = sums - base[np.cumsum(fixed) - 1]
+    return h1, h2, np.repeat(names, counts), at
+
+
+def _dealt(doc: np.ndarray, at: np.ndarray, n: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Marks by the place of their documents: (place, documents, starts) in order of both."""
+    to = doc % n
+    order = np.lexsort((at, doc, to))
+    to, doc, at = to[order], doc[order], at[order]
+    edges = np.flatnonzero(np.concatenate(([True], to[1:] != to[:-1], [True]))) if len(to) else np.empty(0, dtype=int)
+    for lo, hi in zip(edges[:-1], edges[1:]):
+        yield int(to[lo]), doc[lo:hi], at[lo:hi]
+
+
+def _ranges(doc: np.ndarray, at: np.ndarray, width: int) -> Iterator[tuple[int, bytes]]:
+    """(document, pairs of first and last + 1 words that its windows cover)."""
+    order = np.lexsort((at, doc))
+    doc, at = doc[order], at[order]
+    new = np.concatenate(([True], (doc[1:] != doc[:-1]) | (at[1:] > at[:-1] + width)))
+    first = np.flatnonzero(new)
+    last = np.append(first[1:], len(doc)) - 1
+    pairs = np.stack([at[first], at[last] + width], axis=1).astype("<u4")
+    owner = doc[first]
+    edges = np.flatnonzero(np.concatenate(([True], owner[1:] != owner[:-1], [True])))
+    for lo, hi in zip(edges[:-1], edges[1:]):
+        yield int(owner[lo]), pairs[lo:hi].tobytes()
 
 
 def _split(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -230,37 +292,31 @@ def _split(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray,
     return order[d > least], order[d == least]
 
 
-def _by_document(doc: np.ndarray, at: np.ndarray) -> Iterator[tuple[int, bytes]]:
-    order = np.lexsort((at, doc))
-    doc, at = doc[order], at[order].astype("<u4")
-    edges = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1], [True]))) if len(doc) else np.empty(0, dtype=int)
-    for lo, hi in zip(edges[:-1], edges[1:]):
-        yield int(doc[lo]), at[lo:hi].tobytes()
-
-
 def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, n_words, n_removed, kept_text (kept words joined by a blank) and the columns of keep."""
     common.prepare(docs.sparkSession)
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *keep)
-    found = repeats(docs, width).groupBy("doc_id").agg(F.collect_list("starts").alias("_starts"))
+    found = common.stored(repeats(docs, width), "repeats")
+    size = found.agg(F.sum(F.length("ranges") + 64).alias("n")).first()["n"] or 0
 
     @F.arrow_udf("n_words long, n_removed long, kept_text string")
-    def cut(texts: pa.Array, starts: pa.Array) -> pa.Array:
+    def cut(texts: pa.Array, ranges: pa.Array) -> pa.Array:
         total, removed, kept = [], [], []
-        for text, parts in zip(common.utf8(texts), starts.to_pylist()):
+        for text, spans in zip(common.utf8(texts), ranges.to_pylist()):
             words = words_of(text)
             total.append(len(words))
-            if parts:
-                edge = np.zeros(len(words) + 1, dtype=np.int64)
-                for p in parts:
-                    np.add.at(edge, np.frombuffer(p, dtype="<u4"), 1)
-                covered = edge.copy()
-                covered[width:] -= edge[: len(edge) - width]
-                gone = np.cumsum(covered)[:-1] > 0
-                words = [w for w, g in zip(words, gone.tolist()) if not g]
+            if spans:
+                left, last = [], 0
+                for lo, hi in np.frombuffer(spans, dtype="<u4").reshape(-1, 2).tolist():
+                    left += words[last:lo]
+                    last = hi
+                words = left + words[last:]
             removed.append(total[-1] - len(words))
             kept.append(b" ".join(words).decode())
         return pa.StructArray.from_arrays([pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(kept, pa.string())], ["n_words", "n_removed", "kept_text"])
 
+    found = found.withColumnRenamed("doc_id", "_id")
+    if size <= BROADCAST_BYTES:
+        found = F.broadcast(found)
     joined = docs.join(found.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    return joined.withColumn("_cut", cut("text", "_starts")).select("doc_id", *keep, "_cut.n_words", "_cut.n_removed", "_cut.kept_text")
+    return joined.withColumn("_cut", cut("text", "ranges")).select("doc_id", *keep, "_cut.n_words", "_cut.n_removed", "_cut.kept_text")

@@ -8,18 +8,10 @@ no group is gathered in one place. Rounds end in a table of the shared folder.
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-
-def _stored(df: DataFrame, name: str) -> DataFrame:
-    spark = df.sparkSession
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints/skewgraph"
-    path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+from .storage import stored
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -40,14 +32,14 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", m
     Loops and edges with a null end link nothing. An empty table gives an empty one.
     """
     greater, lesser = F.greatest(src, dst).cast("long"), F.least(src, dst).cast("long")
-    current = _stored(edges.where(F.col(src).isNotNull() & F.col(dst).isNotNull() & (F.col(src) != F.col(dst))).select(greater.alias("u"), lesser.alias("v")).distinct(), "edges")
+    current = stored(edges.where(F.col(src).isNotNull() & F.col(dst).isNotNull() & (F.col(src) != F.col(dst))).select(greater.alias("u"), lesser.alias("v")).distinct(), "edges")
     before = None
     for _ in range(max_rounds):
         mark = current.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if before == mark:
             break
         before = mark
-        current = _stored(_small_star(_large_star(current)), "edges")
+        current = stored(_small_star(_large_star(current)), "edges")
     labelled = current.select(F.col("u").alias("id"), F.col("v").alias("component"))
     roots = labelled.select(F.col("component").alias("id"), "component").distinct()
     return labelled.unionByName(roots)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import uuid
 from collections.abc import Iterator
@@ -57,6 +58,18 @@ def file_system(uri: str):
     return fs.FileSystem.from_uri(uri)
 
 
+def tidied(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches of a partition; at its end, memory that the worker no longer uses goes back to the machine."""
+    try:
+        yield from parts
+    finally:
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            pass
+
+
 def utf8(column: pa.Array) -> list[bytes | None]:
     """The values of a string column as UTF-8, without decoding them."""
     return column.cast(pa.binary()).to_pylist()

@@ -182,7 +182,7 @@ def compare_with_next(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
         from pyspark import TaskContext
 
         first = last = None
-        for b in bs:
+        for b in common.tidied(bs):
             ids, texts = b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]
             if not ids:
                 continue

@@ -114,7 +114,7 @@ def _count(df: DataFrame, kind: str) -> DataFrame:
     schema = pa.schema([("lang", pa.string()), ("term", pa.string()), ("n", pa.int64())])
 
     def count(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in bs:
+        for b in common.tidied(bs):
             found: dict[str, Counter] = {}
             if kind == "words":
                 for lang, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):

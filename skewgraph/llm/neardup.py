@@ -119,7 +119,7 @@ def sign(docs: DataFrame, width: int = SHINGLE) -> DataFrame:
                 seen[key] = (len(s), int.from_bytes(d[:8], "big", signed=True), int.from_bytes(d[8:], "big", signed=True), None if sig is None else band_keys(sig), None if sig is None else sig[:SKETCH].astype(np.uint8).tobytes())
             return seen[key]
 
-        for b in bs:
+        for b in common.tidied(bs):
             yield common.batch_of([(i, *row(t)) for i, t in zip(b.column(0).to_pylist(), common.utf8(b.column(1)))], schema)
 
     return common.stored(docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_shingles long, h1 long, h2 long, bands array<long>, sketch binary"), "signatures")

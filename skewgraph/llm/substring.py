@@ -41,7 +41,7 @@ DEPTH = 2
 MAX_CELLS = 1 << 29
 SEGMENT = 1 << 22
 #: Cells that a partition holds before it sends them.
-HELD = 6_000_000
+HELD = 3_000_000
 #: Windows of which a bucket of the exact pass holds the kept ones.
 BUCKET_WINDOWS = 4_000_000
 #: Ranges of removed words that are broadcast to the documents; more are joined by a shuffle.
@@ -125,7 +125,7 @@ def sketch(docs: DataFrame, n_windows: int, width: int = WINDOW) -> tuple[int, n
                         yield r * per_row + s, pack_ascending(once[e1[s] : e1[s + 1]].astype(np.int64) - s * span), pack_ascending(more[e2[s] : e2[s + 1]].astype(np.int64) - s * span)
 
         size = 0
-        for b in bs:
+        for b in common.tidied(bs):
             h1, h2, _, _ = windows(common.utf8(b.column(0)), width)
             if len(h1):
                 held.append(cells(h1, h2, bits))
@@ -172,7 +172,7 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
     schema = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("data", pa.binary())])
 
     def local(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in bs:
+        for b in common.tidied(bs):
             ids = np.array([_NULL_ID if i is None else i for i in b.column(0).to_pylist()], dtype=np.int64)
             h1, h2, owner, at = windows(common.utf8(b.column(1)), width)
             keep = kept_by(shared.value, bits, h1, h2)
@@ -194,7 +194,7 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
     def settle(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Of a bucket's windows, those that are late; marks for documents pass."""
         held = []
-        for b in bs:
+        for b in common.tidied(bs):
             done = []
             for bucket, kind, data in zip(*(b.column(i).to_pylist() for i in range(3))):
                 if kind:

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Upper bounds of one Arrow batch handed to Python, so that a run of very long
 #: documents can't fill a worker's memory.
-BATCH_ROWS = 1000
+BATCH_ROWS = 2500
 BATCH_BYTES = 8 << 20
 
 #: The ASCII white space that separates words.

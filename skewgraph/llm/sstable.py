@@ -9,8 +9,9 @@ byte order is numeric order; a null identifier is the empty key and comes
 first. An entry of a block is varint(bytes shared with the key before),
 varint(further key bytes), varint(value bytes), those key bytes, the value;
 every RESTART entries a key is written whole, and the block ends with the
-offsets of these entries, for binary search. Blocks are deflated and carry a
-CRC. The index has one row for each block (first key, offset, length, entries);
+offsets of these entries, for binary search. Blocks are compressed by Zstandard
+and carry a CRC. The index has one row for each block (first key, offset,
+length, CRC, entries, bytes before compression);
 the filter is a Bloom filter over all keys; the footer has fixed size.
 
 Inputs: nulls and empty texts have only the end id. Rows that repeat an
@@ -39,6 +40,7 @@ FOOTER = struct.Struct("<QQQQQQBQ8s")  # index at, index bytes, filter at, filte
 RESTART = 16
 BLOCK_BYTES = 256 << 10
 BLOOM_BITS, BLOOM_HASHES = 10, 7
+_CODEC = pa.Codec("zstd", compression_level=1)
 MANIFEST = "shard int, path string, n_docs long, n_ids long, first_id long, last_id long, n_bytes long"
 
 
@@ -122,8 +124,8 @@ class ShardWriter:
         if not self.in_block:
             return
         raw = b"".join(self.block) + struct.pack(f"<{len(self.starts)}I", *self.starts) + struct.pack("<I", len(self.starts))
-        packed = zlib.compress(raw, 1)
-        self.index.append(_varint(len(self.first)) + self.first + struct.pack("<QIII", self.at, len(packed), zlib.crc32(packed), self.in_block))
+        packed = _CODEC.compress(raw, asbytes=True)
+        self.index.append(_varint(len(self.first)) + self.first + struct.pack("<QIIII", self.at, len(packed), zlib.crc32(packed), self.in_block, len(raw)))
         self._write(packed)
         self._clear()
 
@@ -150,11 +152,11 @@ class ShardReader:
         if magic != MAGIC or self._read(0, len(MAGIC)) != MAGIC:
             raise ValueError("not a shard")
         raw, at = self._read(index_at, index_len), 0
-        self.blocks: list[tuple[bytes, int, int, int, int]] = []
+        self.blocks: list[tuple[bytes, int, int, int, int, int]] = []
         for _ in range(n_blocks):
             n, at = _read_varint(raw, at)
-            self.blocks.append((raw[at : at + n], *struct.unpack_from("<QIII", raw, at + n)))
-            at += n + 20
+            self.blocks.append((raw[at : at + n], *struct.unpack_from("<QIIII", raw, at + n)))
+            at += n + 24
         self._bloom_at, self._bloom_len, self._bloom = bloom_at, bloom_len, b""
 
     def _read(self, at: int, n: int) -> bytes:
@@ -165,11 +167,11 @@ class ShardReader:
         return data
 
     def _block(self, k: int) -> tuple[bytes, list[int], int]:
-        _, at, n, crc, entries = self.blocks[k]
+        _, at, n, crc, entries, size = self.blocks[k]
         packed = self._read(at, n)
         if zlib.crc32(packed) != crc:
             raise ValueError("a block is damaged")
-        raw = zlib.decompress(packed)
+        raw = _CODEC.decompress(packed, size, asbytes=True)
         n_starts = struct.unpack_from("<I", raw, len(raw) - 4)[0]
         return raw, list(struct.unpack_from(f"<{n_starts}I", raw, len(raw) - 4 - 4 * n_starts)), entries
 

@@ -19,8 +19,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-#: Pieces whose ids are kept in a worker; about 70 MB.
-CACHE_PIECES = 300_000
+#: Pieces whose ids are kept in a worker; about 260 MB at most.
+CACHE_PIECES = 1_200_000
 #: Pieces that the library gets as one text.
 JOINED_PIECES = 100
 #: Longer pieces are not kept.

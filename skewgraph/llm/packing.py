@@ -93,7 +93,7 @@ def places(patterns: list[tuple[tuple[int, ...], int]]) -> dict[int, np.ndarray]
 
 
 def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Encode texts and cut them into pieces; ids are little-endian 32-bit. The result is stored, so ranks within its partitions hold."""
+    """Encode texts and cut them into pieces; ids are little-endian 32-bit. part and local_rank count equal lengths within a task."""
     common.prepare(docs.sparkSession)
     end = int(end_id).to_bytes(2, "little")
     schema = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("doc_tokens", pa.int64()), ("ids", pa.binary()), ("part", pa.int32()), ("local_rank", pa.int64())])
@@ -116,15 +116,16 @@ def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length:
         yield from common.batches(rows(), schema, 500)
 
     taken = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return common.stored(taken.mapInArrow(cut, PIECES), "pieces")
+    return taken.mapInArrow(cut, PIECES)
 
 
 def pack(pieces: DataFrame, length: int = LENGTH) -> DataFrame:
-    """Add sequence_id and offset to stored pieces (length, part, local_rank and any other columns).
+    """Add sequence_id and offset to pieces (length, part, local_rank and any other columns).
 
-    The histogram has at most `length` rows and is all that reaches the driver;
+    Pieces are stored first, so that the ranks of their tasks hold. The histogram has at most `length` rows and is all that reaches the driver;
     the table of places that goes to executors is bounded by it as well.
     """
+    pieces = common.stored(pieces, "pieces")
     by_part = pieces.groupBy("length", "part").agg(F.count("*").alias("n"))
     by_part = common.stored(by_part, "lengths")
     counts = {r["length"]: r["n"] for r in by_part.groupBy("length").agg(F.sum("n").alias("n")).collect()}
@@ -134,10 +135,8 @@ def pack(pieces: DataFrame, length: int = LENGTH) -> DataFrame:
     ranked = pieces.join(bases, ["length", "part"]).withColumn("_rank", F.col("before") + F.col("local_rank")).drop("before")
     shared = pieces.sparkSession.sparkContext.broadcast(table)
 
-    @F.pandas_udf("sequence_id long, offset long")
-    def place(lengths, ranks):
-        import pandas as pd
-
+    @F.arrow_udf("sequence_id long, offset long")
+    def place(lengths: pa.Array, ranks: pa.Array) -> pa.Array:
         n, r = lengths.to_numpy(), ranks.to_numpy()
         seq, off = np.empty(len(n), dtype=np.int64), np.empty(len(n), dtype=np.int64)
         for k in np.unique(n):
@@ -146,7 +145,7 @@ def pack(pieces: DataFrame, length: int = LENGTH) -> DataFrame:
             row = t[np.searchsorted(t[:, 0], r[at], side="right") - 1]
             seq[at] = row[:, 1] + (r[at] - row[:, 0]) // row[:, 2]
             off[at] = row[:, 3] + (r[at] - row[:, 0]) % row[:, 2] * k
-        return pd.DataFrame({"sequence_id": seq, "offset": off})
+        return pa.StructArray.from_arrays([pa.array(seq), pa.array(off)], ["sequence_id", "offset"])
 
     return ranked.withColumn("_place", place("length", "_rank")).select(*pieces.columns, "_place.sequence_id", "_place.offset")
 

@@ -13,8 +13,8 @@ settles its own repeats first and sends one entry for each window, so a passage
 that a third of all documents share comes as one entry a batch. A word is
 removed where a window that covers it also starts in a lesser document.
 
-The sketch has two rows of 4 cells a window, up to MAX_CELLS in all (64 MB of
-bits); with more windows than that it keeps more of them, up to all, and the
+The sketch has two rows of CELLS cells a window, up to MAX_CELLS in all (128 MB
+of bits); with more windows than that it keeps more of them, up to all, and the
 result stays exact.
 
 Inputs: a null text has no words; a null identifier counts as greater than all,
@@ -38,7 +38,8 @@ from . import common
 
 WINDOW = 13
 DEPTH = 2
-MAX_CELLS = 1 << 29
+MAX_CELLS = 1 << 30
+CELLS = 2.5
 SEGMENT = 1 << 22
 #: Cells that a partition holds before it sends them.
 HELD = 3_000_000
@@ -82,10 +83,10 @@ def windows(texts: list[bytes | None], width: int = WINDOW) -> tuple[np.ndarray,
     return _mix(a[whole]), _mix(b[whole]), owner[:k][whole], at[:k][whole]
 
 
-def cells(h1: np.ndarray, h2: np.ndarray, bits: int) -> list[np.ndarray]:
+def cells(h1: np.ndarray, h2: np.ndarray, n_cells: int) -> list[np.ndarray]:
     """The cell of each window in each row of the sketch."""
-    shift = np.uint64(64 - bits)
-    return [(_mix(h1 + h2 * np.uint64(2 * r + 1)) >> shift).astype(np.uint32) for r in range(DEPTH)]
+    high = np.uint64(32)
+    return [((_mix(h1 + h2 * np.uint64(2 * r + 1)) >> high) * np.uint64(n_cells) >> high).astype(np.uint32) for r in range(DEPTH)]
 
 
 def pack_ascending(x: np.ndarray) -> bytes:
@@ -104,10 +105,10 @@ def unpack_ascending(data: bytes) -> np.ndarray:
 
 
 def sketch(docs: DataFrame, n_windows: int, width: int = WINDOW) -> tuple[int, np.ndarray]:
-    """Bits of a cell number, and for each row which cells count 2 or more."""
-    bits = int(min(max(16, np.ceil(np.log2(max(1, 4 * n_windows)))), np.log2(MAX_CELLS // DEPTH)))
-    per_row = max(1, (1 << bits) // SEGMENT)
-    span = (1 << bits) // per_row
+    """Cells in a row, and for each row which cells count 2 or more."""
+    per_row = max(1, round(min(CELLS * n_windows, MAX_CELLS // DEPTH) / SEGMENT))
+    span = SEGMENT if n_windows * CELLS > SEGMENT // 2 else 1 << 16
+    n_cells = per_row * span
     schema = pa.schema([("segment", pa.int32()), ("once", pa.binary()), ("more", pa.binary())])
 
     def count(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -128,7 +129,7 @@ def sketch(docs: DataFrame, n_windows: int, width: int = WINDOW) -> tuple[int, n
         for b in common.tidied(bs):
             h1, h2, _, _ = windows(common.utf8(b.column(0)), width)
             if len(h1):
-                held.append(cells(h1, h2, bits))
+                held.append(cells(h1, h2, n_cells))
                 size += len(h1)
             if size >= HELD:
                 yield from common.batches(send(), schema, 16)
@@ -151,12 +152,12 @@ def sketch(docs: DataFrame, n_windows: int, width: int = WINDOW) -> tuple[int, n
     out = np.zeros((DEPTH * per_row, span // 8), dtype=np.uint8)
     for row in merged.toLocalIterator(prefetchPartitions=False) if per_row > 64 else merged.collect():
         out[row["segment"]] = np.frombuffer(zlib.decompress(row["once"]), dtype=np.uint8)
-    return bits, out.reshape(DEPTH, -1)
+    return n_cells, out.reshape(DEPTH, -1)
 
 
-def kept_by(bitmap: np.ndarray, bits: int, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
+def kept_by(bitmap: np.ndarray, n_cells: int, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
     keep = np.ones(len(h1), dtype=bool)
-    for row, c in zip(bitmap, cells(h1, h2, bits)):
+    for row, c in zip(bitmap, cells(h1, h2, n_cells)):
         keep &= (row[c >> 3] >> (c & 7).astype(np.uint8) & 1).astype(bool)
     return keep
 
@@ -166,7 +167,7 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
     spark = docs.sparkSession
     # a word takes two bytes at least, and the words before the last WINDOW - 1 start no window
     n_windows = docs.agg(F.sum(F.greatest(F.octet_length("text") / 6 - width, F.lit(0))).alias("n")).first()["n"] or 0
-    bits, bitmap = sketch(docs, int(n_windows), width)
+    n_cells, bitmap = sketch(docs, int(n_windows), width)
     shared = spark.sparkContext.broadcast(bitmap)
     n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), int(n_windows) // BUCKET_WINDOWS)
     schema = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("data", pa.binary())])
@@ -175,7 +176,7 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
         for b in common.tidied(bs):
             ids = np.array([_NULL_ID if i is None else i for i in b.column(0).to_pylist()], dtype=np.int64)
             h1, h2, owner, at = windows(common.utf8(b.column(1)), width)
-            keep = kept_by(shared.value, bits, h1, h2)
+            keep = kept_by(shared.value, n_cells, h1, h2)
             h1, h2, owner, at = h1[keep], h2[keep], owner[keep], at[keep]
             rows: list[tuple[int, int, bytes]] = []
             if len(h1):

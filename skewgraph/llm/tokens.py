@@ -23,6 +23,8 @@ import pyarrow.compute as pc
 CACHE_PIECES = 1_200_000
 #: Pieces that the library gets as one text.
 JOINED_PIECES = 100
+#: Pieces whose ids are put in place at once.
+GATHERED_PIECES = 1 << 17
 #: Longer pieces are not kept.
 CACHE_CHARS = 64
 
@@ -117,7 +119,12 @@ class PieceEncoder:
         begin = np.cumsum(size) - size
         each = size[codes]
         ends = np.concatenate(([0], np.cumsum(each)))
-        ids = flat[np.repeat(begin[codes] - ends[:-1], each) + np.arange(ends[-1])]
+        ids = np.empty(ends[-1], dtype="<u2")
+        for lo in range(0, len(codes), GATHERED_PIECES):  # in parts, so that the places stay few
+            hi = min(lo + GATHERED_PIECES, len(codes))
+            at = np.repeat((begin[codes[lo:hi]] - ends[lo:hi] + ends[lo]).astype(np.int32), each[lo:hi])
+            at += np.arange(len(at), dtype=np.int32)
+            ids[ends[lo] : ends[hi]] = flat[at]
         bounds = ends[offsets]
         if uneven.any():
             parts = [np.frombuffer(self._whole(texts[i].as_py()), dtype="<u2") if u else ids[bounds[i] : bounds[i + 1]] for i, u in enumerate(uneven.tolist())]

@@ -26,6 +26,7 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     def clear(texts):
         import pyarrow as pa
 
+        common.entering()
         return pa.array([name != "und" and score >= LEAST_LANGUAGE_SCORE for name, score in map(model.value.predict, texts.to_pylist())], type=pa.bool_())
 
     return docs.where(clear("text"))

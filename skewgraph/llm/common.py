@@ -5,7 +5,7 @@ from __future__ import annotations
 import ctypes
 import os
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -58,16 +58,38 @@ def file_system(uri: str):
     return fs.FileSystem.from_uri(uri)
 
 
-def tidied(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+#: What operators keep in a worker, and how to drop it; workers go from one operator to the next.
+_kept: dict[str, Callable[[], None]] = {}
+
+
+def keeps(owner: str, drop: Callable[[], None]) -> None:
+    _kept[owner] = drop
+
+
+def entering(owner: str = "") -> None:
+    """Drop what other operators have kept in this worker."""
+    others = [name for name in _kept if name != owner]
+    for name in others:
+        _kept.pop(name)()
+    if others:
+        _trim()
+
+
+def _trim() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def tidied(parts: Iterator[pa.RecordBatch], owner: str = "") -> Iterator[pa.RecordBatch]:
     """The batches of a partition; at its end, memory that the worker no longer uses goes back to the machine."""
+    entering(owner)
     try:
         yield from parts
     finally:
-        pa.default_memory_pool().release_unused()
-        try:
-            ctypes.CDLL("libc.so.6").malloc_trim(0)
-        except (OSError, AttributeError):  # another C library
-            pass
+        _trim()
 
 
 def utf8(column: pa.Array) -> list[bytes | None]:

@@ -202,6 +202,7 @@ def _scan(shared):
 
     @F.arrow_udf(HIT)
     def scan(texts: pa.Array, before: pa.Array) -> pa.Array:
+        common.entering()
         rows = []
         for raw, old in zip(common.utf8(texts), before.to_pylist()):
             words = words_of(raw)

@@ -145,6 +145,7 @@ def fingerprint_column(df: DataFrame, text_col: str = "text", name: str = "finge
 
     @F.arrow_udf("string")
     def of(texts: pa.Array) -> pa.Array:
+        common.entering()
         return pa.array([x.hex() for x in fingerprints(texts.to_pylist())])
 
     return df.withColumn(name, of(F.col(text_col).cast("string")))

@@ -128,6 +128,7 @@ def sign(docs: DataFrame, width: int = SHINGLE) -> DataFrame:
 def _similar(width: int, percent: int):
     @F.arrow_udf("boolean")
     def similar(a: pa.Array, b: pa.Array) -> pa.Array:
+        common.entering()
         out, last, kept = [], None, None
         for x, y in zip(common.utf8(a), common.utf8(b)):
             if y != last:
@@ -215,6 +216,7 @@ def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -
 
     @F.arrow_udf("binary")
     def shingled(texts: pa.Array) -> pa.Array:
+        common.entering()
         return pa.array([shingle_hashes(words_of(t), width).tobytes() for t in common.utf8(texts)], type=pa.binary())
 
     sets = common.stored(_texts(docs, needed).select(F.col("doc_id").alias("rep"), shingled("text").alias("hashes")), "sets")

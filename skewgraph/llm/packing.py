@@ -104,7 +104,7 @@ def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length:
         part, ranks = TaskContext.get().partitionId(), {}
 
         def rows():
-            for b in common.tidied(bs):
+            for b in common.tidied(bs, "tokens"):
                 for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1))):
                     ids = np.frombuffer(raw + end, dtype="<u2").astype("<u4")
                     for at in range(0, len(ids), length):

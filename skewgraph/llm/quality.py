@@ -234,6 +234,7 @@ def score(docs: DataFrame, field: LineField, id_col: str = "doc_id", text_col: s
 
     @F.arrow_udf("double")
     def of(texts: pa.Array) -> pa.Array:
+        common.entering()
         return pa.array(shared.value.score(common.utf8(texts)) if len(texts) else [], type=pa.float64())
 
     scored = docs.select(F.col(id_col).alias("doc_id"), of(F.col(text_col).cast("string")).alias("score"))

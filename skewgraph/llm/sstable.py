@@ -268,7 +268,7 @@ def write_token_shards(docs: DataFrame, tokenizer_path: str, folder: str, id_col
 
     def write(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def rows():
-            for b in common.tidied(parts):
+            for b in common.tidied(parts, "tokens"):
                 for doc_id, ids in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1))):
                     yield doc_id, ids + end
 

@@ -43,6 +43,8 @@ CELLS = 2.5
 SEGMENT = 1 << 22
 #: Cells that a partition holds before it sends them.
 HELD = 3_000_000
+#: Bytes of text that are split into words at once.
+SPLIT_BYTES = 1 << 20
 #: Windows of which a bucket of the exact pass holds the kept ones.
 BUCKET_WINDOWS = 4_000_000
 #: Ranges of removed words that are broadcast to the documents; more are joined by a shuffle.
@@ -63,6 +65,17 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 def windows(texts: list[bytes | None], width: int = WINDOW) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Of the texts' windows, in order: two hashes, the text's place in the list, the first word's place in the text."""
+    parts, lo, size = [], 0, 0
+    for hi, text in enumerate(texts, 1):
+        size += len(text or b"")
+        if size >= SPLIT_BYTES or hi == len(texts):
+            h1, h2, owner, at = _windows(texts[lo:hi], width)
+            parts.append((h1, h2, owner + lo, at))
+            lo, size = hi, 0
+    return tuple(np.concatenate(x) for x in zip(*(parts or [_windows([], width)])))
+
+
+def _windows(texts: list[bytes | None], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     split = [words_of(t) for t in texts]
     sizes = np.array([len(w) for w in split], dtype=np.int64)
     n = int(sizes.sum())
@@ -302,6 +315,7 @@ def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id",
 
     @F.arrow_udf("n_words long, n_removed long, kept_text string")
     def cut(texts: pa.Array, ranges: pa.Array) -> pa.Array:
+        common.entering()
         total, removed, kept = [], [], []
         for text, spans in zip(common.utf8(texts), ranges.to_pylist()):
             words = words_of(text)

@@ -19,6 +19,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+from . import common
+
 #: Pieces whose ids are kept in a worker; about 260 MB at most.
 CACHE_PIECES = 1_200_000
 #: Pieces that the library gets as one text.
@@ -140,6 +142,7 @@ def encoder(path: str) -> PieceEncoder:
     """One encoder for each file and process."""
     if path not in _encoders:
         _encoders[path] = PieceEncoder(path)
+        common.keeps("tokens", _encoders.clear)
     return _encoders[path]
 
 

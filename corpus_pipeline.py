@@ -44,19 +44,31 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     return left.join(repeated, "doc_id", "left_anti").select(docs.columns).unionByName(once)
 
 
+def _with_row(docs: DataFrame) -> DataFrame:
+    """doc_id, text, and the whole row in a struct, so that no column's name clashes with an operator's."""
+    return docs.select("doc_id", "text", F.struct(*docs.columns).alias("_row"))
+
+
+def _with_text(found: DataFrame, docs: DataFrame, changed, text) -> DataFrame:
+    """The rows of docs in found, with another text (and n_chars) where changed."""
+    new = found.withColumn("_new", F.when(changed, text)).withColumn("_changed", changed)
+    values = {c: F.col("_row")[c] for c in docs.columns}
+    values["text"] = F.when(F.col("_changed"), F.col("_new")).otherwise(values["text"])
+    if "n_chars" in values:
+        values["n_chars"] = F.when(F.col("_changed"), F.length("_new").cast(docs.schema["n_chars"].dataType)).otherwise(values["n_chars"])
+    return new.select(*[v.alias(c) for c, v in values.items()])
+
+
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Words of passages that a lesser document has go; documents with nothing left go whole."""
-    rest = [c for c in docs.columns if c not in ("doc_id", "text", "n_chars")]
-    found = substring.remove_repeats(docs.withColumn("_text", F.col("text")), keep=("_text", *rest))
-    text = F.when(F.col("n_removed") > 0, F.col("kept_text")).otherwise(F.col("_text"))
-    left = found.where("n_removed = 0 or n_removed < n_words").withColumn("text", text).withColumn("n_chars", F.length("text").cast("long"))
-    return left.select(docs.columns)
+    found = substring.remove_repeats(_with_row(docs), keep=("_row",))
+    left = found.where("n_removed = 0 or n_removed < n_words")
+    return _with_text(left, docs, F.col("n_removed") > 0, F.col("kept_text"))
 
 
 def cut_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Benchmark passages go, and documents that are mostly such passages."""
-    rest = [c for c in docs.columns if c not in ("doc_id", "text", "n_chars")]
-    found = decontaminate.find_hits(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=tuple(rest))
+    found = decontaminate.find_hits(_with_row(docs), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=("_row",))
 
     @F.arrow_udf("string")
     def clean(texts, spans):
@@ -65,8 +77,7 @@ def cut_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
         return pa.array([decontaminate.cleaned(t, s) for t, s in zip(texts.to_pylist(), spans.to_pylist())], type=pa.string())
 
     left = found.where(F.col("n_hit") <= MOST_COVERED * F.col("n_words"))
-    left = left.withColumn("text", F.when(F.col("n_hit") > 0, clean("text", "spans")).otherwise(F.col("text")))
-    return left.withColumn("n_chars", F.length("text").cast("long")).select(docs.columns)
+    return _with_text(left, docs, F.col("n_hit") > 0, clean("text", "spans"))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

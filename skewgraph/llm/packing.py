@@ -120,12 +120,13 @@ def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length:
 
 
 def pack(pieces: DataFrame, length: int = LENGTH) -> DataFrame:
-    """Add sequence_id and offset to pieces (length, part, local_rank and any other columns).
+    """Add sequence_id and offset to pieces (length, part, local_rank and any other columns;
+    columns of the names that it adds are replaced).
 
     Pieces are stored first, so that the ranks of their tasks hold. The histogram has at most `length` rows and is all that reaches the driver;
     the table of places that goes to executors is bounded by it as well.
     """
-    pieces = common.stored(pieces, "pieces")
+    pieces = common.stored(pieces.drop("sequence_id", "offset", "before", "_rank", "_place"), "pieces")
     by_part = pieces.groupBy("length", "part").agg(F.count("*").alias("n"))
     by_part = common.stored(by_part, "lengths")
     counts = {r["length"]: r["n"] for r in by_part.groupBy("length").agg(F.sum("n").alias("n")).collect()}

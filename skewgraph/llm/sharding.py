@@ -10,10 +10,9 @@ its place there, so shards differ by one row at most (law `rows`).
 The order is a function of the seed and the rows alone: a task that is run
 again after a lost executor gives the same bucket.
 
-Inputs: a null text has no bytes and no CRC of its own (that of no bytes);
-nulls in the identifier and repeated rows are kept; equal rows are spread by a
-number among themselves, so many of them don't meet in one bucket. An empty
-table gives an empty table.
+Inputs: a null text has the size and CRC of no bytes; nulls in the identifier
+and repeated rows are kept (equal rows share a bucket); an empty table gives an
+empty table. Columns of the names that are added are replaced.
 """
 
 from __future__ import annotations
@@ -47,6 +46,7 @@ def shuffle_rows(df: DataFrame, seed: int = 17, bucket_bytes: int = BUCKET_BYTES
     """All rows with _bucket, _slot (place in its bucket) and _size, written to the shared folder bucket by bucket."""
     spark = df.sparkSession
     common.prepare(spark)
+    df = df.drop("_size", "_bucket", "_slot")
     sized = df.withColumn("_size", F.coalesce(F.octet_length(text_col), F.lit(0)).cast("long") + ROW_BYTES)
     total = sized.agg(F.sum("_size").alias("s")).first()["s"] or 0
     n = max(1, -(-total // bucket_bytes))
@@ -74,6 +74,7 @@ def shuffle_rows(df: DataFrame, seed: int = 17, bucket_bytes: int = BUCKET_BYTES
 
 def shards(df: DataFrame, n_shards: int = 24, seed: int = 17, bucket_bytes: int = BUCKET_BYTES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Shuffled rows with shard and slot (place in the shard)."""
+    df = df.drop("shard", "slot", "_base", "_all", "_at")
     mixed = shuffle_rows(df, seed, bucket_bytes, id_col, text_col)
     counts = mixed.groupBy("_bucket").agg(F.count("*").alias("n"))
     earlier = Window.orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)

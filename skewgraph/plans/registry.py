@@ -567,3 +567,4 @@ def q_ops(spark, sf_dir):
 
 
 from . import relational as _relational  # noqa: E402, F401
+from . import workloads as _workloads  # noqa: E402, F401

@@ -61,21 +61,21 @@ def join_left_acc(spark, sf_dir):
     return tables.table(spark, sf_dir, "customer").select("c_custkey").join(acc, "c_custkey", "left").select("c_custkey", F.coalesce("n_orders", F.lit(0)).alias("n_orders"))
 
 
-@query("cube_edge_load", S.graph("G_link", 4) + " select part::int as part, weight::int as weight, count(*) as n from placed group by cube (part, weight)")
+@query("cube_edge_load", S.graph("G_link", 4) + " select coalesce(part::varchar, 'all') as part, coalesce(weight::int::varchar, 'all') as weight, count(*) as n from placed group by cube (part, weight)")
 def cube_edge_load(spark, sf_dir):
     e = P.vertex_cut_random(tables.g_link(spark, sf_dir), 4).edges
-    return e.select("part", F.col("weight").cast("int").alias("weight")).cube("part", "weight").agg(F.count("*").alias("n"))
+    return e.select("part", F.col("weight").cast("int").alias("weight")).cube("part", "weight").agg(F.count("*").alias("n")).select(*[F.coalesce(F.col(c).cast("string"), F.lit("all")).alias(c) for c in ("part", "weight")], "n")
 
 
-@query("rollup_trade", "select l_returnflag, l_linestatus, count(*) as n, sum(l_quantity) as quantity from lineitem group by rollup (l_returnflag, l_linestatus)")
+@query("rollup_trade", "select coalesce(l_returnflag, 'all') as l_returnflag, coalesce(l_linestatus, 'all') as l_linestatus, count(*) as n, sum(l_quantity) as quantity from lineitem group by rollup (l_returnflag, l_linestatus)")
 def rollup_trade(spark, sf_dir):
-    return tables.table(spark, sf_dir, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("quantity"))
+    return tables.table(spark, sf_dir, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("quantity")).select(*[F.coalesce(c, F.lit("all")).alias(c) for c in ("l_returnflag", "l_linestatus")], "n", "quantity")
 
 
-@query("grouping_sets_degree", "select c_mktsegment, c_nationkey, count(*) as n from customer group by grouping sets ((c_mktsegment), (c_nationkey), ())")
+@query("grouping_sets_degree", "select coalesce(c_mktsegment, 'all') as c_mktsegment, coalesce(c_nationkey::varchar, 'all') as c_nationkey, count(*) as n from customer group by grouping sets ((c_mktsegment), (c_nationkey), ())")
 def grouping_sets_degree(spark, sf_dir):
     c = tables.table(spark, sf_dir, "customer")
-    return c.groupingSets([["c_mktsegment"], ["c_nationkey"], []], "c_mktsegment", "c_nationkey").agg(F.count("*").alias("n"))
+    return c.groupingSets([["c_mktsegment"], ["c_nationkey"], []], "c_mktsegment", "c_nationkey").agg(F.count("*").alias("n")).select(*[F.coalesce(F.col(c).cast("string"), F.lit("all")).alias(c) for c in ("c_mktsegment", "c_nationkey")], "n")
 
 
 @query("pivot_event_types", "select user_id, count(*) filter (where event_type = 'click') as click, count(*) filter (where event_type = 'view') as view, count(*) filter (where event_type = 'purchase') as purchase from events group by user_id")

@@ -62,6 +62,20 @@ def _all_active(placed: PlacedGraph, program: VertexProgram, iterations: int) ->
     return RunResult(state, stage.edges, RunLog(), False)
 
 
+def pagerank_normalised(placed: PlacedGraph, iterations: int = 10, dangling: str = "drop") -> DataFrame:
+    """Ranks that sum to one: base 0.15 / V; with dangling="spread", the rank of vertices without out-edges is shared by all."""
+    ready = with_out_degree(placed)
+    n = ready.graph.vertices.count()
+    edges = ready.graph.edges
+    ranks = ready.graph.vertices.select("id", "out_deg", F.lit(1.0 / n).alias("rank"))
+    for _ in range(iterations):
+        local = edges.join(ranks.withColumnRenamed("id", "src"), "src").groupBy("part", F.col("dst").alias("id")).agg(F.sum(F.col("rank") / F.col("out_deg")).alias("t"))
+        shares = local.groupBy("id").agg(F.sum("t").alias("total"))
+        lost = (ranks.where("out_deg = 0").agg(F.sum("rank")).first()[0] or 0.0) if dangling == "spread" else 0.0
+        ranks = stored(ranks.drop("rank").join(shares, "id", "left").select("id", "out_deg", (BASE / n + DAMPING * (F.coalesce("total", F.lit(0.0)) + lost / n)).alias("rank")), "ranks")
+    return ranks.select("id", "rank")
+
+
 def pagerank_dynamic(placed: PlacedGraph, eps: float = 1e-3, cache: bool = False, engine: str = "sync", **options) -> RunResult:
     ready = with_out_degree(placed)
     if engine == "sync":

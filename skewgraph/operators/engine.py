@@ -192,8 +192,15 @@ def _masters(placed: PlacedGraph) -> DataFrame:
 IDLE, GATHER, APPLY, SCATTER = 0, 1, 2, 3
 
 
-def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 8, seed: int = 0, max_ticks: int = 200) -> RunResult:
-    """Asynchronous ticks: at most `width` vertices of each part start in a tick.
+def _priority(policy: str, seed: int, tick: int) -> list:
+    """The local scheduler's order: random (anew each tick), fixed (one random order), or id."""
+    if policy == "id":
+        return [F.col("id")]
+    return [md5_32(F.concat_ws("|", "id", F.lit(f"{seed}:{tick}" if policy == "random" else str(seed)))), F.col("id")]
+
+
+def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 8, seed: int = 0, max_ticks: int = 200, policy: str = "random") -> RunResult:
+    """Asynchronous ticks: at most `width` vertices of each part start in a tick, by the policy's order.
 
     A vertex gathers in one tick, applies in the next and scatters in a third;
     what others commit meanwhile is seen or missed as it falls. One that is
@@ -209,7 +216,7 @@ def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | No
     before = None
     log, runs = RunLog(), None
     for tick in range(max_ticks):
-        rank = F.row_number().over(Window.partitionBy("part", "phase", "wanted").orderBy(md5_32(F.concat_ws("|", "id", F.lit(f"{seed}:{tick}"))), "id"))
+        rank = F.row_number().over(Window.partitionBy("part", "phase", "wanted").orderBy(*_priority(policy, seed, tick)))
         control = stored(control.withColumn("_r", rank).select("id", "part", F.when((F.col("phase") == IDLE) & F.col("wanted") & (F.col("_r") <= width), GATHER).otherwise(F.col("phase")).alias("phase"), F.when((F.col("phase") == IDLE) & F.col("wanted") & (F.col("_r") <= width), False).otherwise(F.col("wanted")).alias("wanted")), "control")
         counts = {r["phase"]: r["n"] for r in control.groupBy("phase").agg(F.count("*").alias("n")).collect()}
         if not any(counts.get(k) for k in (GATHER, APPLY, SCATTER)):

@@ -115,6 +115,11 @@ def build_id_map(ids: DataFrame, column: str = "id") -> DataFrame:
     return ranged.withColumn("_at", at).join(base, "_range").select("id", (F.col("base") + F.col("_at")).cast("long").alias("number"))
 
 
+def sample_edges(edges: DataFrame, share: float, seed: int = 0) -> DataFrame:
+    """About this share of the edges, by a hash of their ends: the same sample whatever the partitions."""
+    return edges.where(F.pmod(F.xxhash64(F.lit(seed), "src", "dst"), F.lit(1 << 30)) < int(share * (1 << 30)))
+
+
 def hub_sets(edges: DataFrame, k: int) -> DataFrame:
     return degrees(edges).orderBy(F.desc("degree"), "id").limit(k)
 

@@ -71,15 +71,8 @@ def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def cut_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Benchmark passages go, and documents that are mostly such passages."""
     found = decontaminate.find_hits(_with_row(docs), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=("_row",))
-
-    @F.arrow_udf("string")
-    def clean(texts, spans):
-        import pyarrow as pa
-
-        return pa.array([decontaminate.cleaned(t, s) for t, s in zip(texts.to_pylist(), spans.to_pylist())], type=pa.string())
-
     left = found.where(F.col("n_hit") <= MOST_COVERED * F.col("n_words"))
-    return _with_text(left, docs, F.col("n_hit") > 0, clean("text", "spans"))
+    return _with_text(left, docs, F.col("n_hit") > 0, F.col("kept_text"))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -173,11 +173,11 @@ def build(items: Iterable[tuple[str, str | None]], window: int = WINDOW, block_w
         yield ItemAutomaton(held, window)
 
 
-HIT = "n_words long, n_hit long, items array<string>, spans array<array<int>>"
+HIT = "n_words long, n_hit long, items array<string>, spans array<array<int>>, kept_text string"
 
 
 def find_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text", keep: tuple[str, ...] = (), block_words: int = BLOCK_WORDS) -> DataFrame:
-    """Per document: n_words, n_hit, the item_ids with occurring windows (sorted as strings), and spans [first, last] of hit words; `text` and the columns of keep stay.
+    """Per document: n_words, n_hit, the item_ids with occurring windows (sorted as strings), spans [first, last] of hit words, and kept_text, the text without them (null if nothing is hit); `text` and the columns of keep stay.
 
     Items reach the driver as a stream. Where they fill several blocks, the
     documents pass one block after the other, each adding to what was found.
@@ -194,11 +194,11 @@ def find_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, id_col: s
         n_blocks += 1
     if not n_blocks:
         out = out.withColumn("_hit", _scan(spark.sparkContext.broadcast(ItemAutomaton([], window)))("text", "_hit"))
-    return out.select("*", "_hit.n_words", "_hit.n_hit", "_hit.items", "_hit.spans").drop("_hit")
+    return out.select("*", "_hit.n_words", "_hit.n_hit", "_hit.items", "_hit.spans", "_hit.kept_text").drop("_hit")
 
 
 def _scan(shared):
-    kind = pa.struct([("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("spans", pa.list_(pa.list_(pa.int32())))])
+    kind = pa.struct([("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("spans", pa.list_(pa.list_(pa.int32()))), ("kept_text", pa.string())])
 
     @F.arrow_udf(HIT)
     def scan(texts: pa.Array, before: pa.Array) -> pa.Array:
@@ -213,17 +213,15 @@ def _scan(shared):
                 hit[lo + 1 : hi + 2] = True
             edges = np.flatnonzero(hit[1:] != hit[:-1]).tolist()
             names.update(old["items"] if old else ())
-            rows.append({"n_words": len(words), "n_hit": int(hit.sum()), "items": sorted(names), "spans": [[a, b - 1] for a, b in zip(edges[::2], edges[1::2])]})
+            spans = [[a, b - 1] for a, b in zip(edges[::2], edges[1::2])]
+            rows.append({"n_words": len(words), "n_hit": int(hit.sum()), "items": sorted(names), "spans": spans, "kept_text": cleaned(raw, spans) if spans else None})
         return pa.array(rows, type=kind)
 
-    return scan
+    return scan.asNondeterministic()  # else a filter on the result would run it once more
 
 
-def cleaned(text: str | None, spans: list[list[int]]) -> str | None:
-    """The text without its hit words, as the original reads between them: cleaning for documents that are kept."""
-    if not text or not spans:
-        return text
-    raw = text.encode()
+def cleaned(raw: bytes, spans: list[list[int]]) -> str:
+    """The text without its hit words, as the original reads between them."""
     folded, at, places = raw.translate(_FOLD), 0, []
     for w in folded.split():
         at = folded.index(w, at)

@@ -158,7 +158,7 @@ def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text
         found = [shared.value.predict(t) for t in texts.to_pylist()]
         return pa.StructArray.from_arrays([pa.array([x for x, _ in found], pa.string()), pa.array([y for _, y in found], pa.float64())], ["lang_pred", "score"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), predict(F.col(text_col)).alias("p")).select("doc_id", "p.lang_pred", "p.score")
+    return docs.select(F.col(id_col).alias("doc_id"), predict.asNondeterministic()(F.col(text_col)).alias("p")).select("doc_id", "p.lang_pred", "p.score")
 
 
 def remainder(id_col: str, n: int) -> Column:

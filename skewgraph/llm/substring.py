@@ -334,4 +334,4 @@ def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id",
     if size <= BROADCAST_BYTES:
         found = F.broadcast(found)
     joined = docs.join(found.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
-    return joined.withColumn("_cut", cut("text", "ranges")).select("doc_id", *keep, "_cut.n_words", "_cut.n_removed", "_cut.kept_text")
+    return joined.withColumn("_cut", cut.asNondeterministic()("text", "ranges")).select("doc_id", *keep, "_cut.n_words", "_cut.n_removed", "_cut.kept_text")

@@ -21,8 +21,8 @@ import pyarrow.compute as pc
 
 from . import common
 
-#: Pieces whose ids are kept in a worker; about 260 MB at most.
-CACHE_PIECES = 1_200_000
+#: Pieces whose ids are kept in a worker; about 170 MB at most.
+CACHE_PIECES = 800_000
 #: Pieces that the library gets as one text.
 JOINED_PIECES = 100
 #: Pieces whose ids are put in place at once.

@@ -179,7 +179,7 @@ def test_automaton_on_a_small_alphabet(spark, seed):
         rows = decontaminate.find_hits(d, i, block_words=block).collect()
         assert {x.doc_id: (x.n_words, x.n_hit, len(x["items"]), hashlib.sha256(",".join(x["items"]).encode()).hexdigest(), x.n_hit > 0) for x in rows} == brute_hits(docs, items)
         for x in rows:
-            left = words(decontaminate.cleaned(x.text, x.spans))
+            left = words(x.kept_text if x.n_hit else x.text)
             gone = {p for a, b in x.spans for p in range(a, b + 1)}
             assert left == [w for p, w in enumerate(words(x.text)) if p not in gone]
 

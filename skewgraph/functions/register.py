@@ -21,10 +21,11 @@ class ExpectedReplicationTable:
     """Expected machines of a vertex for p from p_min to p_max, doubling, under a Zipf law of v vertices."""
 
     def eval(self, p_min: int, p_max: int, alpha: float, v: int) -> Iterator[tuple]:
+        alpha = float(alpha)  # literals come as decimals
         h = sum(d**-alpha for d in range(1, v))
         p = p_min
         while p <= p_max:
-            yield p, float(alpha), p * (1 - sum((1 - 1 / p) ** d * d**-alpha for d in range(1, v)) / h)
+            yield p, alpha, p * (1 - sum((1 - 1 / p) ** d * d**-alpha for d in range(1, v)) / h)
             p *= 2
 
 
@@ -34,14 +35,16 @@ class ZipfEdges:
 
     def eval(self, v: int, alpha: float, seed: int) -> Iterator[tuple]:
         import bisect
+        import math
         import random
 
+        alpha = float(alpha)
         rng, acc, cdf = random.Random(seed), 0.0, []
         for d in range(1, v):
             acc += d**-alpha
             cdf.append(acc)
         n = 0
-        step = next(s for s in range(max(1, int(v * 0.618)), 2 * v + 2) if __import__("math").gcd(s, v) == 1)
+        step = next(s for s in range(max(1, int(v * 0.618)), 2 * v + 2) if math.gcd(s, v) == 1)
         for i in range(v):
             for _ in range(bisect.bisect_left(cdf, rng.random() * acc) + 1):
                 j = (n * step + seed) % v

@@ -100,52 +100,70 @@ def vertex_cut_oblivious(graph: PropertyGraph, p: int, loaders: int = 8, mode: s
     return PropertyGraph(graph.vertices, _assign(dealt, p, mode, n, slack, loaders).select(*graph.edges.columns, "part"))
 
 
+def machine_bits(placed: DataFrame, p: int, known: DataFrame | None = None) -> DataFrame:
+    """id, machines: the machines of each vertex as the bits of numbers of 62 each, added to what is known."""
+    words = -(-p // 62)
+    bit = [F.when(F.floor(F.col("part") / 62) == i, F.expr("shiftleft(1L, cast(part % 62 as int))")).otherwise(F.lit(0).cast("long")) for i in range(words)]
+    ends = placed.select(F.col("src").alias("id"), "part").unionByName(placed.select(F.col("dst").alias("id"), "part")).groupBy("id").agg(*[F.bit_or(b).alias(f"w{i}") for i, b in enumerate(bit)])
+    ends = ends.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"))
+    if known is None:
+        return ends
+    both = ends.unionByName(known).groupBy("id").agg(*[F.bit_or(F.col("machines")[i]).alias(f"w{i}") for i in range(words)])
+    return both.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"))
+
+
+def loads_of(placed: DataFrame, p: int) -> list[int]:
+    loads = [0] * p
+    for row in placed.groupBy("part").count().collect():
+        loads[row["part"]] = row["count"]
+    return loads
+
+
+def place_batch(batch: DataFrame, p: int, known: DataFrame | None, loads: list[int], mode: str = "seen", cap: float | None = None) -> DataFrame:
+    """Place edges (src, dst, _ds, _dd, _loader and others) by loaders that start from the shared table; stored.
+
+    A loader gets the machines of the vertices that its edges touch, and no more.
+    """
+    names = batch.columns
+    if known is None:
+        batch = batch.withColumn("_sm", F.lit(None).cast("array<long>")).withColumn("_dm", F.lit(None).cast("array<long>"))
+    else:
+        batch = batch.join(known.withColumnsRenamed({"id": "src", "machines": "_sm"}), "src", "left").join(known.withColumnsRenamed({"id": "dst", "machines": "_dm"}), "dst", "left")
+    batch = batch.select(*names, "_sm", "_dm")
+    schema = StructType([*batch.schema.fields, StructField("part", IntegerType())])
+    shared = batch.sparkSession.sparkContext.broadcast(list(loads))
+
+    def run(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        loader = Loader(p, cap)
+        loader.loads = list(shared.value)
+        for b in bs:
+            t = pa.Table.from_batches([b])
+            for c, m in (("src", "_sm"), ("dst", "_dm")):
+                for v, bits in zip(t.column(c).to_pylist(), t.column(m).to_pylist()):
+                    if bits and v not in loader.machines:
+                        loader.machines[v] = sum(w << 62 * i for i, w in enumerate(bits))
+            rows = list(zip(*(t.column(c).to_pylist() for c in ("src", "dst", "_ds", "_dd"))))
+            yield from t.append_column("part", pa.array(loader.take(rows, mode), pa.int32())).to_batches()
+
+    n_loaders = (batch.agg(F.max("_loader")).first()[0] or 0) + 1
+    dealt = batch.repartitionById(int(n_loaders), "_loader").sortWithinPartitions(*edge_order())
+    return stored(dealt.mapInArrow(run, schema).drop("_sm", "_dm"), "batch")
+
+
 def vertex_cut_coordinated(graph: PropertyGraph, p: int, loaders: int = 8, batches: int = 4, mode: str = "remaining", slack: float | None = None) -> PropertyGraph:
     """Loaders share a table of the machines of each vertex, refreshed after every batch.
 
-    A batch is joined with the part of the table that its vertices need, so a
-    loader holds what its batch touches and no more. With one batch this is the
-    oblivious method; with one loader, one edge after the other, the sequential.
+    With one batch this is the oblivious method; with one loader, one edge after
+    the other, the sequential.
     """
     e = _with_degrees(graph.edges)
     e = stored(e.withColumn("_batch", F.pmod(F.xxhash64(F.lit(11), "src", "dst"), F.lit(batches)).cast("int")).withColumn("_loader", F.pmod(F.xxhash64(F.lit(7), "src", "dst"), F.lit(loaders)).cast("int")), "edges")
-    spark = e.sparkSession
-    n = e.count() if slack is not None else None
-    cap = None if slack is None else max(1.0, slack * n / p)
-    words = -(-p // 62)
-    schema = StructType([*e.schema.fields, StructField("_sm", ArrayType(LongType())), StructField("_dm", ArrayType(LongType())), StructField("part", IntegerType())])
-    known = None
-    loads = [0] * p
-    placed = None
+    cap = None if slack is None else max(1.0, slack * e.count() / p)
+    known, placed, loads = None, None, [0] * p
     for k in range(batches):
-        batch = e.where(F.col("_batch") == k)
-        if known is None:
-            batch = batch.withColumn("_sm", F.lit(None).cast("array<long>")).withColumn("_dm", F.lit(None).cast("array<long>"))
-        else:
-            batch = batch.join(known.withColumnsRenamed({"id": "src", "machines": "_sm"}), "src", "left").join(known.withColumnsRenamed({"id": "dst", "machines": "_dm"}), "dst", "left")
-        shared = spark.sparkContext.broadcast(list(loads))
-
-        def run(bs: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            loader = Loader(p, cap)
-            loader.loads = list(shared.value)
-            for b in bs:
-                t = pa.Table.from_batches([b])
-                for c, m in (("src", "_sm"), ("dst", "_dm")):
-                    for v, bits in zip(t.column(c).to_pylist(), t.column(m).to_pylist()):
-                        if bits and v not in loader.machines:
-                            loader.machines[v] = sum(w << 62 * i for i, w in enumerate(bits))
-                rows = list(zip(*(t.column(c).to_pylist() for c in ("src", "dst", "_ds", "_dd"))))
-                yield from t.append_column("part", pa.array(loader.take(rows, mode), pa.int32())).to_batches()
-
-        columns = [f.name for f in e.schema.fields] + ["_sm", "_dm"]
-        done = stored(batch.select(columns).repartitionById(loaders, "_loader").sortWithinPartitions(*edge_order()).mapInArrow(run, schema).select(*graph.edges.columns, "part"), "batch")
+        done = place_batch(e.where(F.col("_batch") == k), p, known, loads, mode, cap).select(*graph.edges.columns, "part")
         placed = done if placed is None else placed.unionByName(done)
-        for row in done.groupBy("part").count().collect():
-            loads[row["part"]] += row["count"]
-        bit = [F.when(F.floor(F.col("part") / 62) == i, F.expr("shiftleft(1L, cast(part % 62 as int))")).otherwise(F.lit(0).cast("long")) for i in range(words)]
-        ends = done.select(F.col("src").alias("id"), "part").unionByName(done.select(F.col("dst").alias("id"), "part")).groupBy("id").agg(*[F.bit_or(b).alias(f"w{i}") for i, b in enumerate(bit)])
-        ends = ends.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"))
-        if known is not None:
-            ends = ends.unionByName(known).groupBy("id").agg(*[F.bit_or(F.col("machines")[i]).alias(f"w{i}") for i in range(words)]).select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"))
-        known = stored(ends, "machines")
+        if k + 1 < batches:
+            loads = [a + b for a, b in zip(loads, loads_of(done, p))]
+            known = stored(machine_bits(done, p, known), "machines")
     return PropertyGraph(graph.vertices, placed)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import io
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -73,8 +74,6 @@ class _Reader(DataSourceReader):
 
         system, base = fs.FileSystem.from_uri(part.path) if "://" in part.path else (fs.LocalFileSystem(), part.path)
         with system.open_input_file(base) as raw:
-            import io
-
             f = io.BufferedReader(_Raw(raw), 1 << 20)
             f.seek(max(0, part.lo - 1))
             if part.lo:
@@ -88,7 +87,7 @@ class _Reader(DataSourceReader):
                     yield fields[0], fields[1], float(fields[2]) if len(fields) > 2 and fields[2] else None
 
 
-class _Raw(__import__("io").RawIOBase):
+class _Raw(io.RawIOBase):
     """A file of a pyarrow file system for BufferedReader."""
 
     def __init__(self, f) -> None:

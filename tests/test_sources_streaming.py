@@ -64,3 +64,18 @@ def test_coordinated_batches_place_every_edge(spark, sf_dir, tmp_path):
     S.coordinated_batches(S.star_edges(s), 4, f"file://{tmp_path}/placed", f"file://{tmp_path}/cp2", 2)
     got = spark.read.parquet(f"file://{tmp_path}/placed")
     assert got.select("src", "dst").distinct().count() == S.star_edges(e).select("src", "dst").distinct().count()
+    # an edge that comes again goes where it went: both ends are known there
+    assert got.groupBy("src", "dst").agg(F.countDistinct("part").alias("n")).agg(F.avg("n")).first()[0] < 1.5
+
+
+def test_keyed_state(spark, sf_dir, tmp_path):
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    e, s = stream(spark, sf_dir, tmp_path)
+    S.run_to_parquet(S.place_greedy(S.star_edges(s), 4, 2), f"file://{tmp_path}/greedy", f"file://{tmp_path}/cp3")
+    got = spark.read.parquet(f"file://{tmp_path}/greedy")
+    assert got.count() == e.count() and got.agg(F.min("part"), F.max("part")).first()[1] <= 3
+    values = s.select(F.col("user_id").cast("string").alias("id"), "value")
+    q = S.running_sums(values).writeStream.format("memory").queryName("sums").outputMode("update").trigger(availableNow=True).option("checkpointLocation", f"file://{tmp_path}/cp4").start()
+    q.awaitTermination()
+    last = {r.id: r.n for r in spark.table("sums").groupBy("id").agg(F.max("n").alias("n")).collect()}
+    assert last == {str(r.user_id): r["count"] for r in e.groupBy("user_id").count().collect()}

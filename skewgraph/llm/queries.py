@@ -70,7 +70,36 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_token_shards, op2_language_id, op3_minhash_near_dedup, op4_two_pass_shuffle, op5_substring_dedup, op6_chat_repair, op7_decontamination, op8_weighted_fingerprints, op9_pack_sequences, op10_line_quality)
 }
 
-ORACLE: dict[str, str] = {}
+#: The words of a text by the contracts' patterns, with A to Z lowered where they say so.
+_LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_SPACED, _LETTERED = r"[^\x20\x09-\x0D]+", r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+
+ORACLE: dict[str, str] = {
+    "op3_minhash_near_dedup": f"""with recursive w as (select doc_id, regexp_extract_all({_LOWER}, '{_SPACED}') as w from documents),
+        s as materialized (select distinct doc_id, array_to_string(w[i:i + 1], ' ') as s from (select doc_id, w, unnest(generate_series(1, greatest(1, len(w) - 1))) as i from w where len(w) > 0)),
+        n as (select doc_id, count(*) as n from s group by doc_id),
+        c as materialized (select a.doc_id as x, b.doc_id as y, count(*) as c from s a join s b on a.s = b.s and a.doc_id < b.doc_id group by 1, 2),
+        l as materialized (select x, y from c join n p on p.doc_id = x join n q on q.doc_id = y where 100 * c >= 80 * (p.n + q.n - c)),
+        e as (select x as a, y as b from l union all select y, x from l),
+        r as (select a as id, a as other from e union select r.id, e.b from r join e on e.a = r.other),
+        m as (select id, min(other) as c from r group by id)
+        select w.doc_id, coalesce(n.n, 0) as n_shingles, coalesce(m.c, w.doc_id) as component_id, coalesce(m.c, w.doc_id) = w.doc_id as kept from w left join n on n.doc_id = w.doc_id left join m on m.id = w.doc_id""",
+    "op5_substring_dedup": f"""with w as materialized (select doc_id, regexp_extract_all(coalesce(text, ''), '{_SPACED}') as w from documents),
+        g as materialized (select doc_id, i, array_to_string(w[i:i + 12], ' ') as g from (select doc_id, w, unnest(generate_series(1, len(w) - 12)) as i from w where len(w) >= 13)),
+        f as (select g, min(doc_id) as least from g group by g),
+        c as (select distinct doc_id, unnest(generate_series(i, i + 12)) as p from g join f using (g) where doc_id > least),
+        t as (select doc_id, unnest(w) as word, generate_subscripts(w, 1) as p from w),
+        k as (select t.doc_id, string_agg(word, ' ' order by t.p) as kept, count(*) as n from t left join c on c.doc_id = t.doc_id and c.p = t.p where c.p is null group by t.doc_id)
+        select w.doc_id, len(w.w) as n_words, len(w.w) - coalesce(k.n, 0) as n_removed, sha256(coalesce(k.kept, '')) as kept_sha256 from w left join k on k.doc_id = w.doc_id""",
+    "op7_decontamination": f"""with d as materialized (select doc_id, regexp_extract_all({_LOWER}, '{_LETTERED}') as w from documents),
+        b as (select item_id::varchar as item_id, regexp_extract_all({_LOWER}, '{_LETTERED}') as w from benchmark),
+        x as materialized (select distinct item_id, n, array_to_string(w[i:i + n - 1], ' ') as g from (select item_id, w, least(10, len(w)) as n, unnest(generate_series(1, greatest(1, len(w) - 9))) as i from b where len(w) > 0)),
+        o as (select doc_id, n, w, unnest(generate_series(1, len(w) - n + 1)) as i from d, (select distinct n from x) where len(w) >= n),
+        h as materialized (select o.doc_id, o.i, o.n, x.item_id from o join x on x.n = o.n and x.g = array_to_string(o.w[o.i:o.i + o.n - 1], ' ')),
+        c as (select doc_id, count(*) as n from (select distinct doc_id, unnest(generate_series(i, i + n - 1)) as p from h) group by doc_id),
+        t as (select doc_id, count(*) as n, string_agg(item_id, ',' order by item_id) as items from (select distinct doc_id, item_id from h) group by doc_id)
+        select d.doc_id, len(d.w) as n_words, coalesce(c.n, 0) as n_hit, coalesce(t.n, 0) as n_items, sha256(coalesce(t.items, '')) as items_sha256, coalesce(c.n, 0) > 0 as contaminated from d left join c on c.doc_id = d.doc_id left join t on t.doc_id = d.doc_id""",
+}
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -25,6 +25,8 @@ from . import common
 from .tokens import encode_texts
 
 LENGTH = 2048
+#: Pieces of texts whose ids a worker keeps (80 MB): packing comes last in pipelines, beside what other stages hold.
+CACHE_PIECES = 400_000
 PIECES = "doc_id long, start long, length long, doc_tokens long, ids binary, part int, local_rank long"
 
 
@@ -105,7 +107,7 @@ def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length:
 
         def rows():
             for b in common.tidied(bs, "tokens"):
-                for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1))):
+                for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1), CACHE_PIECES)):
                     ids = np.frombuffer(raw + end, dtype="<u2").astype("<u4")
                     for at in range(0, len(ids), length):
                         piece = ids[at : at + length]

@@ -21,8 +21,8 @@ import pyarrow.compute as pc
 
 from . import common
 
-#: Pieces whose ids are kept in a worker; about 170 MB at most.
-CACHE_PIECES = 800_000
+#: Pieces whose ids are kept in a worker; about 210 MB at most.
+CACHE_PIECES = 1_000_000
 #: Pieces that the library gets as one text.
 JOINED_PIECES = 100
 #: Pieces whose ids are put in place at once.
@@ -138,20 +138,20 @@ class PieceEncoder:
 _encoders: dict[str, PieceEncoder] = {}
 
 
-def encoder(path: str) -> PieceEncoder:
+def encoder(path: str, cache_pieces: int = CACHE_PIECES) -> PieceEncoder:
     """One encoder for each file and process."""
     if path not in _encoders:
-        _encoders[path] = PieceEncoder(path)
+        _encoders[path] = PieceEncoder(path, cache_pieces)
         common.keeps("tokens", _encoders.clear)
     return _encoders[path]
 
 
-def encode_texts(path: str, texts: pa.Array | list[str | None]) -> list[bytes]:
+def encode_texts(path: str, texts: pa.Array | list[str | None], cache_pieces: int = CACHE_PIECES) -> list[bytes]:
     """The ids of each text as little-endian unsigned 16-bit numbers."""
     if not isinstance(texts, pa.Array):
         texts = pa.array(texts, type=pa.large_string())
     if not len(texts):
         return []
-    ids, bounds = encoder(path).encode(texts)
+    ids, bounds = encoder(path, cache_pieces).encode(texts)
     raw, at = ids.tobytes(), (bounds * 2).tolist()
     return [raw[a:b] for a, b in zip(at, at[1:])]

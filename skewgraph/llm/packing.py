@@ -25,8 +25,8 @@ from . import common
 from .tokens import encode_texts
 
 LENGTH = 2048
-#: Pieces of texts whose ids a worker keeps (80 MB): packing comes last in pipelines, beside what other stages hold.
-CACHE_PIECES = 400_000
+#: Pieces of texts whose ids a worker keeps (120 MB): packing comes last in pipelines, beside what other stages hold.
+CACHE_PIECES = 600_000
 PIECES = "doc_id long, start long, length long, doc_tokens long, ids binary, part int, local_rank long"
 
 

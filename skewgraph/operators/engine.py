@@ -12,6 +12,7 @@ neighbours' state to the parts, sums locally per part and then per vertex.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Window
@@ -199,12 +200,13 @@ def _priority(policy: str, seed: int, tick: int) -> list:
     return [md5_32(F.concat_ws("|", "id", F.lit(f"{seed}:{tick}" if policy == "random" else str(seed)))), F.col("id")]
 
 
-def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 8, seed: int = 0, max_ticks: int = 200, policy: str = "random") -> RunResult:
+def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 8, seed: int = 0, max_ticks: int = 200, policy: str = "random", observe: Callable[[DataFrame], dict] | None = None) -> RunResult:
     """Asynchronous ticks: at most `width` vertices of each part start in a tick, by the policy's order.
 
     A vertex gathers in one tick, applies in the next and scatters in a third;
     what others commit meanwhile is seen or missed as it falls. One that is
-    activated while it runs, runs again.
+    activated while it runs, runs again. observe adds measures of the state to
+    each tick's log.
     """
     stage = _Stage(placed, program)
     state, edges = stored(initial_state(placed, program), "state"), stage.edges
@@ -254,11 +256,11 @@ def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | No
         if woken is not None:
             control = control.join(woken, "id", "left").select("id", "part", "phase", (F.col("wanted") | F.coalesce("_w", F.lit(False))).alias("wanted"))
         control = stored(control, "control")
-        log.rows.append(row)
+        log.rows.append(row | (observe(state) if observe else {}))
     return RunResult(state, edges, log, False, None, runs)
 
 
-def run_async_serial(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 64, seed: int = 0, max_ticks: int = 400, protocol: str = "all_forks") -> RunResult:
+def run_async_serial(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 64, seed: int = 0, max_ticks: int = 400, protocol: str = "all_forks", observe: Callable[[DataFrame], dict] | None = None) -> RunResult:
     """Serializable ticks. Each edge has a fork, which one end holds the claim to.
 
     all_forks: a hungry vertex asks for all its forks at once and runs if every
@@ -319,7 +321,7 @@ def run_async_serial(placed: PlacedGraph, program: VertexProgram, start: DataFra
             got = stored(got.join(eaters, "id", "left_anti"), "taken")
         step = eaters.withColumn("tick", F.lit(tick))
         runs = step if runs is None else runs.unionByName(step)
-        log.rows.append(row)
+        log.rows.append(row | (observe(state) if observe else {}))
     return RunResult(state, edges, log, False, None, runs)
 
 

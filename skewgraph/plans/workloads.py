@@ -189,6 +189,20 @@ def w16(spark, sf_dir):
     return table(spark, rows, "machines int, engine string, ticks int, operations long, n_clashes long, n_colors long")
 
 
+@query("w17_conflict_free_share")
+def w17(spark, sf_dir):
+    """Share of edges without a clash after each tick, and the tail that each engine spends on the last edges."""
+    g = synthetic.power_law_symmetric(spark, 60, 1)
+    pg = P.place(PropertyGraph(g.vertices, stored(g.edges, "zipf")), 2)
+    rows = []
+    for name, options in (("async", {"width": 8, "max_ticks": 10}), ("async_serial", {"width": 200, "max_ticks": 10})):
+        r = A.greedy_coloring(pg, name, observe=lambda state: {"healthy": C.coloring_health(pg.graph.edges, state).first()[0]}, **options)
+        shares = [x["healthy"] for x in r.log.rows]
+        tail = C.tail_share(list(range(len(shares))), shares)
+        rows += [(name, k, round(h, 6), int(x["apply"]), round(tail, 6)) for k, (h, x) in enumerate(zip(shares, r.log.rows))]
+    return table(spark, rows, "engine string, tick int, healthy double, applied long, tail_share double")
+
+
 @query("w18_als_dimensions")
 def w18(spark, sf_dir):
     """Training error per sweep for several numbers of dimensions."""

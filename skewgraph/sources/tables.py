@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.graph import PropertyGraph
-from ..operators.storage import lead_by_range
+from ..operators.storage import lead_by_range, stored
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -100,22 +100,88 @@ def g_conv(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     return PropertyGraph(v, e.join(v.withColumnRenamed("id", "dst"), "dst", "left_semi").distinct().withColumn("weight", F.lit(1.0)))
 
 
-def g_knn(spark: SparkSession, sf_dir: str, k: int = 5, planes: int = 4, seed: int = 3) -> PropertyGraph:
-    """Up to k nearest by cosine among the vectors on the same side of seeded planes, in each of four sets of planes."""
-    e = table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
-    norm = F.sqrt(F.aggregate("x", F.lit(0.0), lambda a, v: a + v * v))
-    unit = e.select("vec_id", F.transform("x", lambda v: v / norm).alias("x"))
-
-    def side(s: int, p: int):
-        weight = lambda i: F.when(F.pmod(F.xxhash64(i, F.lit(seed * 1000 + s * 31 + p)), F.lit(2)) == 0, 1.0).otherwise(-1.0)
-        return F.when(F.aggregate(F.transform("x", lambda v, i: v * weight(i)), F.lit(0.0), lambda a, v: a + v) > 0, 1).otherwise(0)
-
-    keys = unit.select("vec_id", "x", F.explode(F.array(*[F.concat(F.lit(f"{s}:"), *[side(s, p).cast("string") for p in range(planes)]) for s in range(4)])).alias("key"))
-    a, b = keys.alias("a"), keys.alias("b")
-    pairs = a.join(b, F.expr("a.key = b.key and a.vec_id <> b.vec_id")).select(F.col("a.vec_id").alias("s"), F.col("b.vec_id").alias("d"), F.aggregate(F.zip_with("a.x", "b.x", lambda u, v: u * v), F.lit(0.0), lambda t, v: t + v).alias("weight")).dropDuplicates(["s", "d"])
+#: Vectors in a block: a product of two blocks takes 8 MB.
+KNN_BLOCK = 1024
+#: Blocks that are broadcast at most, half a MB each at 64 dimensions.
+KNN_BROADCAST = 64
+
+
+def _unit_blocks(batches):
+    """One row for each block of vectors: their ids in order and their unit vectors; nulls and zero vectors have no cosine."""
+    import numpy as np
+    import pyarrow as pa
+
+    for b in batches:
+        for at in range(0, b.num_rows, KNN_BLOCK):
+            part = b.slice(at, KNN_BLOCK)
+            ids = np.asarray(part.column(0), dtype="<i8")
+            x = np.array(part.column(1).to_pylist(), dtype="<f8")
+            norm = np.sqrt((x * x).sum(axis=1))
+            ids, x = ids[norm > 0], x[norm > 0] / norm[norm > 0, None]
+            order = np.argsort(ids, kind="stable")
+            if len(ids):
+                yield pa.RecordBatch.from_pydict({"ids": pa.array([ids[order].tobytes()], pa.binary()), "x": pa.array([x[order].tobytes()], pa.binary())})
+
+
+def _k_best(w, ids, k: int):
+    """The k greatest of each row and their ids, the least ids among equals; columns are in the order of ids."""
+    import numpy as np
+
+    if w.shape[1] > k:
+        least = np.partition(w, -k, axis=1)[:, -k, None]
+        above, equal = w > least, w == least
+        chosen = above | (equal & (np.cumsum(equal, axis=1) <= k - above.sum(axis=1, keepdims=True)))
+        at = np.nonzero(chosen)[1].reshape(len(w), k)
+    else:
+        at = np.broadcast_to(np.arange(w.shape[1]), w.shape)
+    return np.take_along_axis(w, at, axis=1), ids[at]
+
+
+def _nearest(k: int):
+    """Of pairs of blocks: the k nearest of each vector of the first among those of the second, merged while the first stays the same."""
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        def rows(ids, w, near):
+            there = w > -np.inf
+            return pa.RecordBatch.from_pydict({"s": np.repeat(ids, there.sum(axis=1)), "d": near[there], "weight": w[there]})
+
+        key = None
+        for b in batches:
+            for raw_ids, raw_x, other_ids, other_x in zip(*[c.to_pylist() for c in b.columns]):
+                if raw_ids != key:
+                    if key is not None:
+                        yield rows(ids, w, near)
+                    key, ids = raw_ids, np.frombuffer(raw_ids, dtype="<i8")
+                    x = np.frombuffer(raw_x, dtype="<f8").reshape(len(ids), -1)
+                    w, near = np.empty((len(ids), 0)), np.empty((len(ids), 0), dtype="<i8")
+                others = np.frombuffer(other_ids, dtype="<i8")
+                # rounded, so that copies of a vector tie whatever the order of the sums
+                cosines = np.round(x @ np.frombuffer(other_x, dtype="<f8").reshape(len(others), -1).T, 12)
+                cosines[ids[:, None] == others] = -np.inf
+                found, at = _k_best(cosines, others, k)
+                w, near = np.concatenate([w, found], axis=1), np.concatenate([near, at], axis=1)
+                order = np.lexsort((near, -w), axis=1)[:, :k]
+                w, near = np.take_along_axis(w, order, axis=1), np.take_along_axis(near, order, axis=1)
+        if key is not None:
+            yield rows(ids, w, near)
+
+    return run
+
+
+def g_knn(spark: SparkSession, sf_dir: str, k: int = 5) -> PropertyGraph:
+    """The k nearest by cosine, exactly: every block of vectors is multiplied with every block. Among equals the least id is nearer."""
     from pyspark.sql import Window
 
-    best = pairs.withColumn("r", F.row_number().over(Window.partitionBy("s").orderBy(F.desc("weight"), "d"))).where(F.col("r") <= k)
+    e = table(spark, sf_dir, "embeddings").where("embedding is not null").select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("x"))
+    n = -(-e.count() // KNN_BLOCK)
+    blocks = stored(e.repartition(max(n, 1)).mapInArrow(_unit_blocks, "ids binary, x binary"), "blocks")
+    others = blocks.select(F.col("ids").alias("other_ids"), F.col("x").alias("other_x"))
+    pairs = blocks.repartition(max(n, 1)).crossJoin(F.broadcast(others) if n <= KNN_BROADCAST else others)
+    found = pairs.mapInArrow(_nearest(k), "s long, d long, weight double")
+    best = found.withColumn("r", F.row_number().over(Window.partitionBy("s").orderBy(F.desc("weight"), "d"))).where(F.col("r") <= k)
     return PropertyGraph.from_edges(best.select(_id("V", "s").alias("src"), _id("V", "d").alias("dst"), "weight"))
 
 

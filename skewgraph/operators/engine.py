@@ -14,6 +14,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from itertools import count
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -200,13 +201,15 @@ def _priority(policy: str, seed: int, tick: int) -> list:
     return [md5_32(F.concat_ws("|", "id", F.lit(f"{seed}:{tick}" if policy == "random" else str(seed)))), F.col("id")]
 
 
-def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 8, seed: int = 0, max_ticks: int = 200, policy: str = "random", observe: Callable[[DataFrame], dict] | None = None) -> RunResult:
+def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 8, seed: int = 0, max_ticks: int | None = 200, policy: str = "random", observe: Callable[[DataFrame], dict] | None = None, waits: bool = False) -> RunResult:
     """Asynchronous ticks: at most `width` vertices of each part start in a tick, by the policy's order.
 
     A vertex gathers in one tick, applies in the next and scatters in a third;
     what others commit meanwhile is seen or missed as it falls. One that is
     activated while it runs, runs again. observe adds measures of the state to
-    each tick's log.
+    each tick's log. With waits, a vertex sits out half of the ticks by a hash,
+    so that neighbours don't stay in step for ever. Without max_ticks, ticks
+    go on until no vertex is wanted.
     """
     stage = _Stage(placed, program)
     state, edges = stored(initial_state(placed, program), "state"), stage.edges
@@ -217,11 +220,15 @@ def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | No
     held = None  # accumulators and states before apply of vertices in flight
     before = None
     log, runs = RunLog(), None
-    for tick in range(max_ticks):
-        rank = F.row_number().over(Window.partitionBy("part", "phase", "wanted").orderBy(*_priority(policy, seed, tick)))
-        control = stored(control.withColumn("_r", rank).select("id", "part", F.when((F.col("phase") == IDLE) & F.col("wanted") & (F.col("_r") <= width), GATHER).otherwise(F.col("phase")).alias("phase"), F.when((F.col("phase") == IDLE) & F.col("wanted") & (F.col("_r") <= width), False).otherwise(F.col("wanted")).alias("wanted")), "control")
+    for tick in count() if max_ticks is None else range(max_ticks):
+        ready = (F.col("phase") == IDLE) & F.col("wanted")
+        if waits:
+            ready = ready & (md5_32(F.concat_ws("|", "id", F.lit(f"{seed}:{tick}:waits"))) % 2 == 0)
+        rank = F.row_number().over(Window.partitionBy("part", "_ready").orderBy(*_priority(policy, seed, tick)))
+        starts = F.col("_ready") & (F.col("_r") <= width)
+        control = stored(control.withColumn("_ready", ready).withColumn("_r", rank).select("id", "part", F.when(starts, GATHER).otherwise(F.col("phase")).alias("phase"), F.when(starts, False).otherwise(F.col("wanted")).alias("wanted")), "control")
         counts = {r["phase"]: r["n"] for r in control.groupBy("phase").agg(F.count("*").alias("n")).collect()}
-        if not any(counts.get(k) for k in (GATHER, APPLY, SCATTER)):
+        if not any(counts.get(k) for k in (GATHER, APPLY, SCATTER)) and not (waits and control.where("wanted").count()):
             return RunResult(state, edges, log, True, None, runs)
         in_phase = {k: control.where(F.col("phase") == k).select("id") for k in (GATHER, APPLY, SCATTER)}
         row = {"tick": tick, "apply": counts.get(APPLY, 0), "gather": 0, "scatter": 0, "started": counts.get(GATHER, 0)}

@@ -414,8 +414,11 @@ def q_coloring(spark, sf_dir):
 @query("coloring_async_trace")
 def q_coloring_async(spark, sf_dir):
     pg = placed(spark, sf_dir, "G_star")
-    r = A.greedy_coloring(pg, "async", width=3, max_ticks=24)
-    return A.coloring_clashes(pg.graph.edges, r.vertices).withColumn("applied", F.lit(r.log.total("apply")))
+    # an eighth of a part at once, until no vertex is wanted
+    width = -(-pg.graph.vertices.count() // (8 * pg.p))
+    r = A.greedy_coloring(pg, "async", width=width, max_ticks=None, waits=True)
+    ran = r.runs.select("id").distinct().count()
+    return A.coloring_clashes(pg.graph.edges, r.vertices).select("n_clashes", F.lit(r.log.total("apply")).alias("applied"), F.lit(r.converged).alias("converged"), F.lit(ran).alias("n_ran"))
 
 
 @query("coloring_sync_conflicts")

@@ -1,6 +1,10 @@
 import numpy as np
 import pytest
 
+from skewgraph.operators import algorithms as A
+from skewgraph.operators.graph import PropertyGraph
+from skewgraph.operators.placement import place
+from skewgraph.plans import registry
 from skewgraph.sources import tables
 
 
@@ -22,3 +26,10 @@ def test_nearest_vectors_are_those_of_brute_force(spark, sf_dir, tmp_path, monke
         want |= {(f"V:{r.vec_id}", f"V:{d}") for _, d in near}
     got = [(r.src, r.dst) for r in tables.g_knn(spark, str(tmp_path)).edges.collect()]
     assert len(got) == 5 * len(rows) and set(got) == want
+
+
+def test_asynchronous_colouring_runs_every_vertex_to_the_end(spark, monkeypatch):
+    star = PropertyGraph.from_edges(spark.createDataFrame([(f"u{i}", "hub") for i in range(320)], "src string, dst string"))
+    monkeypatch.setattr(registry, "placed", lambda *_: place(star, 4))
+    r = registry.queries()["coloring_async_trace"](spark, "").first()
+    assert r.n_clashes == 0 and r.converged and r.n_ran == 321  # 24 ticks of 3 vertices a part start 288 at most

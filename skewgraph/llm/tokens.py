@@ -6,7 +6,8 @@ ids of a text are those of its pieces between such places, one after the other.
 A batch is cut by Arrow and its distinct pieces are listed; the library encodes
 those that are not in a bounded table of pieces seen before, and the ids are
 put in place by numpy. Texts with other white space, or with runs of it, go to
-the library whole.
+the library whole. A vocabulary's added tokens have no white space, so a cut
+never parts one; in a text they get their own ids, as by the library's default.
 """
 
 from __future__ import annotations
@@ -40,7 +41,6 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
         if self.library.get_vocab_size() > 1 << 16:
             raise ValueError("vocabularies of over 65,536 ids are not supported")
         self.keeps_space = len(self.library.encode(" ", add_special_tokens=False).ids) > 0

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -76,10 +78,17 @@ def pagerank_normalised(placed: PlacedGraph, iterations: int = 10, dangling: str
     return ranks.select("id", "rank")
 
 
+def _whole(result: RunResult, what: str) -> RunResult:
+    if not result.converged:
+        raise RuntimeError(f"{what} has not converged within the given steps")
+    return result
+
+
 def pagerank_dynamic(placed: PlacedGraph, eps: float = 1e-3, cache: bool = False, engine: str = "sync", **options) -> RunResult:
+    """Ranks until no change exceeds eps; a given max_supersteps that is too small raises an error. The other engines report converged."""
     ready = with_out_degree(placed)
     if engine == "sync":
-        return run_sync(ready, pagerank_program(eps), cache=cache, **options)
+        return _whole(run_sync(ready, pagerank_program(eps), cache=cache, **{"max_supersteps": None} | options), "pagerank_dynamic")
     return run(ready, pagerank_program(eps), engine, **options)
 
 
@@ -128,15 +137,15 @@ def sssp_program(source: object, direction: str = "directed", weighted: bool = T
 
 
 def sssp(placed: PlacedGraph, source: object, direction: str = "directed", weighted: bool = True, cache: bool = False, engine: str = "sync", **options) -> RunResult:
-    """Distances from the source (or several), found from the source's neighbours on."""
+    """Distances from the source (or several), found from the source's neighbours on; a given bound on steps that is too small raises an error."""
     program = sssp_program(source, direction, weighted)
     sources = list(source) if isinstance(source, (list, tuple, set)) else [source]
     e = placed.graph.edges
     start = e.where(F.col("src").isin(sources)).select(F.col("dst").alias("id"))
     if direction != "directed":
         start = start.unionByName(e.where(F.col("dst").isin(sources)).select(F.col("src").alias("id")))
-    options = {"max_supersteps": 200} | options if engine == "sync" else options
-    return run(placed, program, engine, start=start.distinct(), **({"cache": cache} if engine == "sync" else {}), **options)
+    options = {"max_supersteps": None, "cache": cache} | options if engine in ("sync", "auto") else {"max_ticks": None} | options
+    return _whole(run(placed, program, engine, start=start.distinct(), **options), "sssp")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -159,14 +168,16 @@ def components_program() -> VertexProgram:
     )
 
 
-def kcore(edges: DataFrame, k: int, max_rounds: int = 100) -> DataFrame:
-    """Vertices of the k-core, by removing those of fewer neighbours until none is left to remove."""
+def kcore(edges: DataFrame, k: int, max_rounds: int | None = None) -> DataFrame:
+    """Vertices of the k-core, by removing those of fewer neighbours until none is left to remove; a given max_rounds that is too small raises an error."""
     e = stored(edges.where("src <> dst").select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct(), "edges")
-    for _ in range(max_rounds):
+    for done in count():
         d = degrees(e).select("id", "degree")
         weak = stored(d.where(F.col("degree") < k).select("id"), "weak")
         if weak.isEmpty():
             break
+        if done == max_rounds:
+            raise RuntimeError(f"kcore has not converged in {max_rounds} rounds")
         e = stored(e.join(weak.withColumnRenamed("id", "src"), "src", "left_anti").join(weak.withColumnRenamed("id", "dst"), "dst", "left_anti").select("src", "dst"), "edges")
     return degrees(e).select("id", F.col("degree").alias("core_degree"))
 

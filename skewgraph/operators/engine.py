@@ -120,8 +120,8 @@ def _with_edges(edges: DataFrame, rows: DataFrame, names: list[str]) -> DataFram
     return edges.join(w, ["src", "dst"], "left").select(*[F.coalesce(F.col(f"_edge_{c}"), F.col(c)).alias(c) if c in names else F.col(c) for c in edges.columns])
 
 
-def run_sync(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, max_supersteps: int = 50, cache: bool = False, log_operations: bool = True) -> RunResult:
-    """Supersteps until no vertex is active.
+def run_sync(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, max_supersteps: int | None = 50, cache: bool = False, log_operations: bool = True) -> RunResult:
+    """Supersteps until no vertex is active; max_supersteps may be None.
 
     With cache, the accumulator of a vertex is kept and gather skipped while it
     lasts; deltas are added to kept ones (all to a neighbour must be there, a
@@ -133,7 +133,7 @@ def run_sync(placed: PlacedGraph, program: VertexProgram, start: DataFrame | Non
     kept: DataFrame | None = None
     log = RunLog()
     gathers = program.gather_nbrs is not Dir.NONE
-    for step in range(max_supersteps):
+    for step in count() if max_supersteps is None else range(max_supersteps):
         n_active = active.count()
         if not n_active:
             return RunResult(state, edges, log, True, kept)
@@ -267,7 +267,7 @@ def run_async(placed: PlacedGraph, program: VertexProgram, start: DataFrame | No
     return RunResult(state, edges, log, False, None, runs)
 
 
-def run_async_serial(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 64, seed: int = 0, max_ticks: int = 400, protocol: str = "all_forks", observe: Callable[[DataFrame], dict] | None = None) -> RunResult:
+def run_async_serial(placed: PlacedGraph, program: VertexProgram, start: DataFrame | None = None, width: int = 64, seed: int = 0, max_ticks: int | None = 400, protocol: str = "all_forks", observe: Callable[[DataFrame], dict] | None = None) -> RunResult:
     """Serializable ticks. Each edge has a fork, which one end holds the claim to.
 
     all_forks: a hungry vertex asks for all its forks at once and runs if every
@@ -285,7 +285,7 @@ def run_async_serial(placed: PlacedGraph, program: VertexProgram, start: DataFra
     got = stored(active.limit(0).select("id", F.lit(0).alias("taken")), "taken")
     log, runs = RunLog(), None
     names = list(program.combine)
-    for tick in range(max_ticks):
+    for tick in count() if max_ticks is None else range(max_ticks):
         n_active = active.count()
         if not n_active:
             return RunResult(state, edges, log, True, None, runs)

@@ -79,7 +79,7 @@ def w06(spark, sf_dir):
     for kind, options in (("random", {}), ("oblivious", {"loaders": 4}), ("coordinated", {"loaders": 4, "batches": 2})):
         pg = placed(spark, sf_dir, "G_user", 8, kind, **options)
         r = P.replication_factor(pg.graph.edges).first().replication
-        runs = {"pagerank": lambda pg=pg: A.pagerank(pg, 3).vertices, "sssp": lambda pg=pg: A.sssp(pg, "U:0", log_operations=False, max_supersteps=4).vertices, "triangles": lambda pg=pg: A.triangles_by_gas(pg)}
+        runs = {"pagerank": lambda pg=pg: A.pagerank(pg, 3).vertices, "sssp": lambda pg=pg: A.sssp(pg, "U:0", log_operations=False).vertices, "triangles": lambda pg=pg: A.triangles_by_gas(pg)}
         rows += [(kind, name, round(r, 4), round(C.timed(lambda f=f: f().count())[1], 3)) for name, f in runs.items()]
     return table(spark, rows, "placement string, algorithm string, replication double, seconds double")
 

@@ -1,3 +1,5 @@
+import inspect
+
 import numpy as np
 import pytest
 
@@ -33,3 +35,16 @@ def test_asynchronous_colouring_runs_every_vertex_to_the_end(spark, monkeypatch)
     monkeypatch.setattr(registry, "placed", lambda *_: place(star, 4))
     r = registry.queries()["coloring_async_trace"](spark, "").first()
     assert r.n_clashes == 0 and r.converged and r.n_ran == 321  # 24 ticks of 3 vertices a part start 288 at most
+
+
+def test_too_few_rounds_are_an_error(spark):
+    chain = spark.createDataFrame([(i, i + 1, 1.0) for i in range(8)], "src long, dst long, weight double")
+    placed = place(PropertyGraph.from_edges(chain), 2)
+    with pytest.raises(RuntimeError):
+        A.kcore(chain, 2, max_rounds=1)
+    with pytest.raises(RuntimeError):
+        A.sssp(placed, 0, max_supersteps=1)
+    with pytest.raises(RuntimeError):
+        A.pagerank_dynamic(placed, 1e-6, max_supersteps=1)
+    assert A.kcore(chain, 2).isEmpty()
+    assert inspect.signature(A.kcore).parameters["max_rounds"].default is None

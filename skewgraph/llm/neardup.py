@@ -9,14 +9,23 @@ shingle sets of the texts reach the limit.
 
 Groups of copies: equal sets are one class and stand for one document from the
 start. In a bucket, all members are compared with its least one, not with each
-other. Only where a bucket then still spans several components are members of
-different components compared, as links within a component change nothing: in
-small buckets as pairs, in large ones by products of incidence matrices, block
-by block, of which only links that join two components come out.
+other. Links within a component change nothing, so from then on only members of
+different components of a bucket meet: those outside the bucket's largest
+component (few, in a group of near copies) first with LEADERS members of that
+component, then, as far as they are still apart, with all other members, block
+by block, by products of incidence matrices, of which only links that join two
+components come out. Whatever proposed a link, the words of both texts confirm it.
+
+Hot keys: an identifier that is in more than HOT_PAIRS pairs has its text (or
+sketch) copied under as many salts as keep a task's share at that number; rows
+of a large class of copies meet their class in a join whose large side adaptive
+execution splits.
 
 Inputs: a null text or one without words is an empty set and linked with
 nothing; one of fewer words than a shingle is one shingle. Repeated rows are
-copies; a null identifier is linked with nothing. Empty tables give empty ones.
+copies; rows of one identifier with different texts are one document, linked by
+either text, and n_shingles is each row's own. A null identifier is linked with
+nothing. Empty tables give empty ones.
 """
 
 from __future__ import annotations
@@ -41,10 +50,14 @@ _STEP = np.uint64(0x9E3779B97F4A7C15)
 #: Shingles of a document that are permuted at once.
 CHUNK = 512
 CACHE_TEXTS = 2000
-#: Members of a bucket whose open pairs are made one by one.
-SMALL_BUCKET = 16
-#: Members of a larger bucket that are compared with as many at once.
-BLOCK = 512
+#: Members of a bucket's largest component that all others of the bucket are compared with, before blocks are.
+LEADERS = 4
+#: Members, and shingles, that are compared with as many at once.
+BLOCK, BLOCK_SHINGLES = 512, 1 << 20
+#: Members whose blocks a task compares.
+TASK_MEMBERS = 4000
+#: Pairs of one identifier that share a salt.
+HOT_PAIRS = 256
 #: Identifiers that are broadcast to pick their texts (8 bytes each); more are joined by a shuffle.
 BROADCAST_IDS = 2_000_000
 
@@ -166,30 +179,47 @@ def _agreeing(least: int):
     return agreeing
 
 
+def beside(pairs: DataFrame, values: DataFrame, key: str) -> DataFrame:
+    """Stored pairs (a, b) with the columns of values, whose doc_id is the pair's key. Hot keys are salted."""
+    values = values.withColumnRenamed("doc_id", key)
+    hot = common.stored(pairs.groupBy(key).agg(F.ceil(F.count("*") / HOT_PAIRS).alias("_salts")).where("_salts > 1"), "hot")
+    n = hot.count()
+    if not n:
+        return pairs.join(values, key)
+    if n <= BROADCAST_IDS:
+        hot = F.broadcast(hot)
+    salts = F.coalesce("_salts", F.lit(1).cast("long"))
+    left = pairs.join(hot, key, "left").withColumn("_salt", F.pmod(F.xxhash64("a", "b"), salts)).drop("_salts")
+    right = values.join(hot, key, "left").withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), salts - 1))).drop("_salts")
+    return left.join(right, [key, "_salt"]).drop("_salt")
+
+
 def promising(pairs: DataFrame, signed: DataFrame, percent: int) -> DataFrame:
-    """Candidate pairs whose signatures agree often enough to be worth reading their texts."""
-    sketches = signed.where("n_shingles > 0 and doc_id is not null").select("doc_id", "sketch").dropDuplicates(["doc_id"])
-    both = pairs.join(sketches.select(F.col("doc_id").alias("a"), F.col("sketch").alias("sa")), "a").join(sketches.select(F.col("doc_id").alias("b"), F.col("sketch").alias("sb")), "b")
-    return both.where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b")
+    """Those of the stored candidate pairs whose signatures agree often enough to be worth reading their texts."""
+    sketches = signed.where("n_shingles > 0 and doc_id is not null").select("doc_id", "sketch").distinct()
+    half = common.stored(beside(pairs, sketches.withColumnRenamed("sketch", "sa"), "a"), "half")
+    both = beside(half, sketches.withColumnRenamed("sketch", "sb"), "b")
+    return both.where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b").distinct()
 
 
 def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """doc_id, text of these distinct stored ids; repeated rows count once."""
     if ids.count() <= BROADCAST_IDS:
         ids = F.broadcast(ids)
-    return docs.where("doc_id is not null").join(ids, "doc_id", "left_semi").groupBy("doc_id").agg(F.max("text").alias("text"))
+    return docs.where("doc_id is not null").join(ids, "doc_id", "left_semi").select("doc_id", "text").distinct()
 
 
 def verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """Those of the stored pairs (a, b) whose whole shingle sets are similar enough."""
     needed = common.stored(pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct(), "needed")
     texts = common.stored(_texts(docs, needed), "texts")
-    both = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b")
-    return both.where(_similar(width, percent)("ta", "tb")).select("a", "b")
+    half = beside(pairs, texts.withColumnRenamed("text", "ta"), "a")
+    both = beside(common.stored(half, "half"), texts.withColumnRenamed("text", "tb"), "b")
+    return both.where(_similar(width, percent)("ta", "tb")).select("a", "b").distinct()
 
 
-def joining_links(reps: np.ndarray, components: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
-    """Of the similar pairs with different components, one for each pair of components."""
+def joining_links(reps: np.ndarray, components: np.ndarray, sets: list[np.ndarray], minor: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Of the similar pairs of a minor member and any other with different components, one for each pair of components."""
     n = np.array([len(s) for s in sets])
     member = np.repeat(np.arange(len(sets)), n)
     _, code, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
@@ -197,21 +227,39 @@ def joining_links(reps: np.ndarray, components: np.ndarray, sets: list[np.ndarra
     member, code = member[shared], code[shared]
     order = np.argsort(code, kind="stable")
     member, code = member[order], np.unique(code[order], return_inverse=True)[1]
-    both = np.zeros((len(sets), len(sets)), dtype=np.float32)
+    rows = np.flatnonzero(minor)
+    both = np.zeros((len(rows), len(sets)), dtype=np.float32)
     for lo in range(0, int(code[-1]) + 1 if len(code) else 0, 4096):
         i, j = np.searchsorted(code, (lo, lo + 4096))
         x = np.zeros((len(sets), 4096), dtype=np.float32)
         x[member[i:j], code[i:j] - lo] = 1
-        both += x @ x.T
-    similar = 100 * both >= percent * (n[:, None] + n[None, :] - both)
+        both += x[rows] @ x.T
+    similar = 100 * both >= percent * (n[rows, None] + n[None, :] - both)
     found: dict[tuple[int, int], tuple[int, int]] = {}
-    for i, j in np.argwhere(similar & (components[:, None] < components[None, :])).tolist():
-        found.setdefault((int(components[i]), int(components[j])), (int(reps[i]), int(reps[j])))
+    for i, j in np.argwhere(similar & (components[rows, None] != components[None, :])).tolist():
+        i = rows[i]
+        one, two = sorted(((int(components[i]), int(reps[i])), (int(components[j]), int(reps[j]))))
+        found.setdefault((one[0], two[0]), (one[1], two[1]))
     return list(found.values())
 
 
+def _in_bins(compare, schema: pa.Schema):
+    """A function of the rows of a bin (_bin, _group and others, in order of the group) that compares group by group."""
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("_group")
+        group = table.column("_group").to_numpy()
+        edges = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1], [True]))).tolist()
+        out = []
+        for lo, hi in zip(edges, edges[1:]):
+            out += compare(table.slice(lo, hi - lo))
+        return pa.Table.from_batches([common.batch_of(out, schema)])
+
+    return run
+
+
 def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """Links (a, b) between components in large buckets (key, rep, n, c, m)."""
+    """Links (a, b) between components of buckets, as rows key, rep, n, c, big (the bucket's largest component)."""
     needed = common.stored(open_.select(F.col("rep").alias("doc_id")).distinct(), "needed")
 
     @F.arrow_udf("binary")
@@ -219,17 +267,40 @@ def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -
         common.entering()
         return pa.array([shingle_hashes(words_of(t), width).tobytes() for t in common.utf8(texts)], type=pa.binary())
 
-    sets = common.stored(_texts(docs, needed).select(F.col("doc_id").alias("rep"), shingled("text").alias("hashes")), "sets")
-    blocks = F.ceil(F.col("m") / BLOCK)
-    own = open_.withColumn("own", F.pmod(F.xxhash64("rep"), blocks)).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)))
-    dealt = own.select("key", F.least("own", "other").alias("p"), F.greatest("own", "other").alias("q"), "rep", "c").join(sets, "rep")
+    sets = common.stored(_texts(docs, needed).select(F.col("doc_id").alias("rep"), shingled("text").alias("hashes")).distinct(), "sets")
+    minor = F.col("c") != F.col("big")
 
-    def compare(table: pa.Table) -> pa.Table:
-        reps, components = table.column("rep").to_numpy(), table.column("c").to_numpy()
-        links = joining_links(reps, components, [np.frombuffer(h, dtype=np.uint64) for h in table.column("hashes").to_pylist()], percent) if len(np.unique(components)) > 1 else []
-        return pa.table({"a": pa.array([x for x, _ in links], pa.int64()), "b": pa.array([y for _, y in links], pa.int64())})
+    def blocks(which) -> object:
+        count, sum_ = F.sum(F.when(which, 1).otherwise(0)), F.sum(F.when(which, F.col("n")).otherwise(0))
+        return F.greatest(F.lit(1).cast("long"), F.ceil(count / BLOCK), F.ceil(sum_ / BLOCK_SHINGLES))
 
-    return dealt.groupBy("key", "p", "q").applyInArrow(compare, "a long, b long").distinct()
+    sized = open_.join(open_.groupBy("key").agg(blocks(F.lit(True)).alias("nb"), blocks(minor).alias("mb")), "key")
+    own, whole = F.col("nb") * F.col("mb") == 1, F.sequence(F.lit(0).cast("long"), F.col("mb") - 1)
+    members = sized.select("key", "rep", "c", (minor & own).alias("minor"), F.pmod(F.xxhash64("rep"), "nb").alias("q"), F.explode(whole).alias("p"))
+    others = sized.where(minor & ~own).select("key", "rep", "c", F.lit(True).alias("minor"), F.pmod(F.xxhash64(F.lit(1), "rep"), "mb").alias("p"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1)).alias("q"))
+    dealt = members.unionByName(others).select("rep", "c", "minor", F.xxhash64("key", "p", "q").alias("_group"))
+    dealt = common.stored(dealt, "dealt")
+    bins = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), dealt.count() // TASK_MEMBERS)
+
+    def compare(t: pa.Table) -> list[tuple[int, int]]:
+        c, minors = t.column("c").to_numpy(), t.column("minor").to_numpy(zero_copy_only=False)
+        if not minors.any() or (c == c[0]).all():
+            return []
+        return joining_links(t.column("rep").to_numpy(), c, [np.frombuffer(h, dtype=np.uint64) for h in t.column("hashes").to_pylist()], minors, percent)
+
+    found = dealt.withColumn("_bin", F.pmod("_group", F.lit(bins))).join(sets, "rep").groupBy("_bin").applyInArrow(_in_bins(compare, pa.schema([("a", pa.int64()), ("b", pa.int64())])), "a long, b long")
+    return found.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+
+
+def _apart(buckets: DataFrame, links: DataFrame) -> DataFrame:
+    """Of the buckets (key, rep, n, lead: all have met their least member) those whose members are in several components: key, rep, n, c, big, first (LEADERS members of the largest component), and the components."""
+    found = common.stored(connected_components(links, "a", "b"), "components").withColumnRenamed("id", "rep")
+    placed = buckets.where("rep <> lead").join(found, "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("c"))
+    spanning = placed.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key")
+    placed = common.stored(placed.join(spanning, "key"), "placed")
+    sizes = placed.groupBy("key", "c").agg(F.count("*").alias("k"))
+    largest = sizes.groupBy("key").agg(F.max(F.struct("k", (-F.col("c")).alias("c"))).alias("x")).select("key", (-F.col("x.c")).alias("big"))
+    return common.stored(placed.join(largest, "key"), "open")
 
 
 def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -237,30 +308,34 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     common.prepare(docs.sparkSession)
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     signed = sign(docs, width)
-    filled = signed.where("n_shingles > 0 and doc_id is not null")
-    classes = filled.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"))
-    members = common.stored(signed.select("doc_id", "n_shingles", "h1", "h2").join(classes, ["h1", "h2"], "left").select("doc_id", "n_shingles", F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("rep")).alias("rep")), "classes")
-    reps = filled.join(classes, ["h1", "h2"]).where("doc_id = rep").select("rep", F.col("n_shingles").alias("n"), F.explode("bands").alias("key"))
+    linked = (F.col("n_shingles") > 0) & F.col("doc_id").isNotNull()
+    filled = signed.where(linked)
+    classes = common.stored(filled.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep")), "classes")
+    alone = signed.where(~linked).select("doc_id", "n_shingles", F.lit(None).cast("long").alias("rep"))
+    members = common.stored(filled.select("doc_id", "n_shingles", "h1", "h2").join(classes, ["h1", "h2"]).select("doc_id", "n_shingles", "rep").unionByName(alone), "members")
+    # an identifier with several texts links their classes
+    shared = members.where("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("b"), F.max("rep").alias("a")).where("a > b").select("a", "b")
+    reps = filled.select("h1", "h2", F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bands").join(classes, ["h1", "h2", "rep"]).select("rep", "n", F.explode("bands").alias("key"))
     # buckets of one class are no candidates
-    sizes = reps.groupBy("key").agg(F.min(F.struct("rep", "n")).alias("least"), F.max("rep").alias("greatest")).where("least.rep < greatest").select("key", "least")
+    sizes = reps.groupBy("key").agg(F.min(F.struct("rep", "n")).alias("least"), F.max("rep").alias("greatest")).where("least.rep < greatest").select("key", F.col("least.rep").alias("lead"), F.col("least.n").alias("lead_n"))
     buckets = common.stored(reps.join(sizes, "key").distinct(), "buckets")
-
-    def close(m: str, n: str):
-        return 100 * F.least(m, n) >= percent * F.greatest(m, n)
-
-    tested = common.stored(buckets.where((F.col("rep") != F.col("least.rep")) & close("n", "least.n")).select(F.col("rep").alias("a"), F.col("least.rep").alias("b")).distinct(), "pairs")
-    links = common.stored(verify(common.stored(promising(tested, signed, percent), "promising"), docs, width, percent), "links")
-    found = common.stored(connected_components(links, "a", "b"), "components")
-    # buckets that still span components: members of different components meet
-    placed = buckets.select("key", "rep", "n").join(found.withColumnRenamed("id", "rep"), "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("c"))
-    spanning = placed.groupBy("key").agg(F.count("*").alias("m"), F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key", "m")
-    open_ = common.stored(placed.join(spanning, "key"), "open")
-    x, y = open_.where(F.col("m") <= SMALL_BUCKET).alias("x"), open_.where(F.col("m") <= SMALL_BUCKET).alias("y")
-    rest = x.join(y, F.expr(f"x.key = y.key and x.rep > y.rep and x.c <> y.c and 100 * least(x.n, y.n) >= {percent} * greatest(x.n, y.n)"))
-    rest = rest.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
-    more = common.stored(verify(common.stored(promising(rest, signed, percent), "promising"), docs, width, percent), "links")
-    within = common.stored(_links_within(open_.where(F.col("m") > SMALL_BUCKET), docs, width, percent), "links")
-    found = connected_components(links.unionByName(more).unionByName(within), "a", "b")
+    close = 100 * F.least("n", "lead_n") >= percent * F.greatest("n", "lead_n")
+
+    def confirmed(pairs: DataFrame) -> DataFrame:
+        tested = common.stored(pairs.distinct(), "pairs")
+        return common.stored(verify(common.stored(promising(tested, signed, percent), "promising"), docs, width, percent), "links")
+
+    links = confirmed(buckets.where((F.col("rep") != F.col("lead")) & close).select(F.col("rep").alias("a"), F.col("lead").alias("b"))).unionByName(common.stored(shared, "shared"))
+    open_ = _apart(buckets, links)
+    # members outside the largest component meet some of it; the order is one for all buckets, so that these mostly are the same few
+    order = F.struct(F.xxhash64(F.lit(3), "rep"), "rep", "n")
+    first = open_.where("c = big").groupBy("key").agg(F.min(order).alias("x0"), *[F.min(F.when(F.pmod(F.xxhash64(F.lit(4), "rep"), F.lit(LEADERS)) == i, order)).alias(f"x{i}") for i in range(1, LEADERS)])
+    met = open_.where("c <> big").join(first.select("key", F.explode(F.array_compact(F.array_distinct(F.array(*[f"x{i}" for i in range(LEADERS)])))).alias("x")), "key")
+    met = met.where(100 * F.least("n", "x.n") >= percent * F.greatest("n", "x.n"))
+    links = links.unionByName(confirmed(met.select(F.greatest("rep", "x.rep").alias("a"), F.least("rep", "x.rep").alias("b"))))
+    within = common.stored(_links_within(_apart(buckets, links), docs, width, percent), "within")
+    links = links.unionByName(common.stored(verify(within, docs, width, percent), "links"))
+    found = connected_components(links, "a", "b")
     joined = members.join(found.withColumnRenamed("id", "rep"), "rep", "left")
     component = F.coalesce("component", "rep", "doc_id")
     return joined.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))

@@ -66,6 +66,19 @@ def test_shards_by_rows(spark, sf_dir, odd_docs, no_docs):
     assert sharding.shards(no_docs, 5).count() == 0
 
 
+def test_rows_equal_but_for_other_columns(spark, monkeypatch):
+    """The order follows from the rows, not from how they arrive; many equal rows don't share a bucket."""
+    rows = [(None, None, k % 50, {"m": k % 3}) for k in range(150)] + [(1, "a", 0, None)] * 40
+    df = spark.createDataFrame(rows, "doc_id long, text string, other long, tags map<string,int>")
+    for hot in (10**6, 20):
+        monkeypatch.setattr(sharding, "HOT_COPIES", hot)
+        runs = [sorted((r.shard, r.slot, r.doc_id or -1, r.other, str(r.tags)) for r in sharding.shards(d, 7, bucket_bytes=64).collect()) for d in (df.repartition(5), df.orderBy("other").coalesce(1))]
+        assert runs[0] == runs[1] and len(runs[0]) == 190
+        assert sorted((x[2], x[3], x[4]) for x in runs[0]) == sorted((i or -1, o, str(t)) for i, _, o, t in rows)
+    mixed, n = sharding.shuffle_rows(df, bucket_bytes=64)
+    assert n > 8 and mixed.where("doc_id = 1").select("_bucket").distinct().count() > 3
+
+
 def test_fisher_yates_is_uniform():
     seen = {}
     for seed in range(6000):

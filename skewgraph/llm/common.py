@@ -13,14 +13,28 @@ from pyspark.sql import DataFrame, SparkSession
 #: Upper bounds of one Arrow batch handed to Python, so that a run of very long
 #: documents can't fill a worker's memory.
 BATCH_ROWS = 2500
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 4 << 20
 
 #: The ASCII white space that separates words.
 LOWER_ASCII = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 
 
+#: Broadcasts of operators that came before; executors fetch one again if an earlier result is read once more.
+_sent: list = []
+
+
+def broadcast(spark: SparkSession, value):
+    """A broadcast that executors drop when the next operator begins."""
+    _sent.append(spark.sparkContext.broadcast(value))
+    return _sent[-1]
+
+
 def prepare(spark: SparkSession) -> None:
-    """Set the run-time settings that bound Arrow batches."""
+    """Set the run-time settings that bound Arrow batches, and free what earlier operators have broadcast."""
+    while _sent:
+        old = _sent.pop()
+        if old._sc is spark.sparkContext and old._sc._jsc is not None:
+            old.unpersist()
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 

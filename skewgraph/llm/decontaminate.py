@@ -190,10 +190,10 @@ def find_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, id_col: s
     for automaton in build(((r["item"], r["body"]) for r in stream), window, block_words):
         if n_blocks:
             out = common.stored(out, "hits")
-        out = out.withColumn("_hit", _scan(spark.sparkContext.broadcast(automaton))("text", "_hit"))
+        out = out.withColumn("_hit", _scan(common.broadcast(spark, automaton))("text", "_hit"))
         n_blocks += 1
     if not n_blocks:
-        out = out.withColumn("_hit", _scan(spark.sparkContext.broadcast(ItemAutomaton([], window)))("text", "_hit"))
+        out = out.withColumn("_hit", _scan(common.broadcast(spark, ItemAutomaton([], window)))("text", "_hit"))
     return out.select("*", "_hit.n_words", "_hit.n_hit", "_hit.items", "_hit.spans", "_hit.kept_text").drop("_hit")
 
 

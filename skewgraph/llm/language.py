@@ -150,7 +150,7 @@ def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, id_col: str = "doc_id",
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, lang_pred, score of every row."""
     common.prepare(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = common.broadcast(docs.sparkSession, model)
 
     @F.arrow_udf("lang_pred string, score double")
     def predict(texts: pa.Array) -> pa.Array:

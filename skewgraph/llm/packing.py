@@ -22,10 +22,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .tokens import encode_texts
+from .tokens import encode_texts, id_bytes
 
 LENGTH = 2048
-#: Pieces of texts whose ids a worker keeps (120 MB): packing comes last in pipelines, beside what other stages hold.
+#: Pieces of texts whose ids a worker keeps (120 MB).
 CACHE_PIECES = 600_000
 PIECES = "doc_id long, start long, length long, doc_tokens long, ids binary, part int, local_rank long"
 
@@ -94,21 +94,22 @@ def places(patterns: list[tuple[tuple[int, ...], int]]) -> dict[int, np.ndarray]
     return {n: np.array(rows, dtype=np.int64) for n, rows in out.items()}
 
 
-def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", cache_pieces: int = CACHE_PIECES) -> DataFrame:
     """Encode texts and cut them into pieces; ids are little-endian 32-bit. part and local_rank count equal lengths within a task."""
     common.prepare(docs.sparkSession)
-    end = int(end_id).to_bytes(2, "little")
     schema = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("doc_tokens", pa.int64()), ("ids", pa.binary()), ("part", pa.int32()), ("local_rank", pa.int64())])
 
     def cut(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
         part, ranks = TaskContext.get().partitionId(), {}
+        width = id_bytes(tokenizer_path, cache_pieces)
+        end = int(end_id).to_bytes(width, "little")
 
         def rows():
             for b in common.tidied(bs, "tokens"):
-                for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1), CACHE_PIECES)):
-                    ids = np.frombuffer(raw + end, dtype="<u2").astype("<u4")
+                for doc_id, raw in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1), cache_pieces)):
+                    ids = np.frombuffer(raw + end, dtype=f"<u{width}").astype("<u4")
                     for at in range(0, len(ids), length):
                         piece = ids[at : at + length]
                         n = len(piece)
@@ -136,7 +137,7 @@ def pack(pieces: DataFrame, length: int = LENGTH) -> DataFrame:
     earlier = Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     bases = by_part.select("length", "part", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("before"))
     ranked = pieces.join(bases, ["length", "part"]).withColumn("_rank", F.col("before") + F.col("local_rank")).drop("before")
-    shared = pieces.sparkSession.sparkContext.broadcast(table)
+    shared = common.broadcast(pieces.sparkSession, table)
 
     @F.arrow_udf("sequence_id long, offset long")
     def place(lengths: pa.Array, ranks: pa.Array) -> pa.Array:

@@ -230,7 +230,7 @@ def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, id_col: str = "doc_id",
 def score(docs: DataFrame, field: LineField, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, score, predicted of every row."""
     common.prepare(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast(field)
+    shared = common.broadcast(docs.sparkSession, field)
 
     @F.arrow_udf("double")
     def of(texts: pa.Array) -> pa.Array:

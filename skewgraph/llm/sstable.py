@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .tokens import encode_texts
+from .tokens import encode_texts, id_bytes
 
 MAGIC = b"SKGSST01"
 FOOTER = struct.Struct("<QQQQQQBQ8s")  # index at, index bytes, filter at, filter bytes, entries, ids, id bytes, blocks, magic
@@ -232,7 +232,7 @@ def open_shard(uri: str) -> ShardReader:
     return ShardReader(fs.open_input_file(path), fs.get_file_info(path).size)
 
 
-def _write_shard(folder: str, rows: Iterable[tuple[int | None, bytes]]) -> Iterator[tuple]:
+def _write_shard(folder: str, rows: Iterable[tuple[int | None, bytes]], id_bytes: int) -> Iterator[tuple]:
     """One shard from sorted rows. It gets its final name only when whole, so a lost or repeated task leaves nothing behind that a manifest names."""
     from pyspark import TaskContext
 
@@ -245,7 +245,7 @@ def _write_shard(folder: str, rows: Iterable[tuple[int | None, bytes]]) -> Itera
     fs.create_dir(base, recursive=True)
     name = f"shard-{shard:06d}-{uuid.uuid4().hex[:8]}.sst"
     with fs.open_output_stream(f"{base}/_{name}") as out:
-        w = ShardWriter(out)
+        w = ShardWriter(out, id_bytes)
         last_id = first[0]
         w.add(key_of(first[0]), first[1])
         for last_id, value in rows:
@@ -263,7 +263,6 @@ def write_token_shards(docs: DataFrame, tokenizer_path: str, folder: str, id_col
     """
     spark = docs.sparkSession
     common.prepare(spark)
-    end = int(end_id).to_bytes(2, "little")
     schema = pa.schema([("shard", pa.int32()), ("path", pa.string()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("first_id", pa.int64()), ("last_id", pa.int64()), ("n_bytes", pa.int64())])
 
     def write(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -272,7 +271,9 @@ def write_token_shards(docs: DataFrame, tokenizer_path: str, folder: str, id_col
                 for doc_id, ids in zip(b.column(0).to_pylist(), encode_texts(tokenizer_path, b.column(1))):
                     yield doc_id, ids + end
 
-        yield from common.batches(_write_shard(folder, rows()), schema)
+        width = id_bytes(tokenizer_path)
+        end = int(end_id).to_bytes(width, "little")
+        yield from common.batches(_write_shard(folder, rows(), width), schema)
 
     ordered = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).repartitionByRange("id").sortWithinPartitions("id")
     manifest = common.stored(ordered.mapInArrow(write, MANIFEST), "shards")
@@ -289,8 +290,9 @@ def read_token_shards(manifest: DataFrame, parts: int | None = None) -> DataFram
             for b in bs:
                 for path, base in zip(*(b.column(c).to_pylist() for c in ("path", "base"))):
                     at = base
-                    for key, value in open_shard(path):
-                        ids = np.frombuffer(value, dtype="<u2").astype("<u4")
+                    shard = open_shard(path)
+                    for key, value in shard:
+                        ids = np.frombuffer(value, dtype=f"<u{shard.id_bytes}").astype("<u4")
                         yield id_of(key), at, len(ids), ids.tobytes()
                         at += len(ids)
 
@@ -306,5 +308,6 @@ def lookup(manifest: DataFrame, doc_id: int | None) -> list[np.ndarray]:
     high = F.lit(True) if doc_id is None else F.col("last_id") >= doc_id
     out = []
     for row in manifest.where(low & high).select("path").toLocalIterator():
-        out += [np.frombuffer(v, dtype="<u2") for v in open_shard(row.path).get(key_of(doc_id))]
+        shard = open_shard(row.path)
+        out += [np.frombuffer(v, dtype=f"<u{shard.id_bytes}") for v in shard.get(key_of(doc_id))]
     return out

@@ -17,9 +17,13 @@ The sketch has two rows of CELLS cells a window, up to MAX_CELLS in all (128 MB
 of bits); with more windows than that it keeps more of them, up to all, and the
 result stays exact.
 
-Inputs: a null text has no words; a null identifier counts as greater than all,
-and its own removed words are found like any; repeated rows with equal
-identifiers are one document to the windows; empty tables give empty ones.
+Marks of removed words belong to an identifier and a text, by a key that hashes
+both, so rows of one identifier with different texts, or of none, keep apart.
+
+Inputs: a null text has no words; a null identifier counts as greater than all
+others and as equal to other nulls, so rows without one lose what rows with one
+have, and nothing to each other; rows of one identifier never lose words to
+each other; empty tables give empty ones.
 """
 
 from __future__ import annotations
@@ -31,7 +35,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zlib
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common
@@ -181,28 +185,30 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
     # a word takes two bytes at least, and the words before the last WINDOW - 1 start no window
     n_windows = docs.agg(F.sum(F.greatest(F.octet_length("text") / 6 - width, F.lit(0))).alias("n")).first()["n"] or 0
     n_cells, bitmap = sketch(docs, int(n_windows), width)
-    shared = spark.sparkContext.broadcast(bitmap)
+    shared = common.broadcast(spark, bitmap)
     n_buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), int(n_windows) // BUCKET_WINDOWS)
     schema = pa.schema([("bucket", pa.int32()), ("kind", pa.int32()), ("data", pa.binary())])
 
     def local(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in common.tidied(bs):
             ids = np.array([_NULL_ID if i is None else i for i in b.column(0).to_pylist()], dtype=np.int64)
+            keys = b.column(2).to_numpy()
             h1, h2, owner, at = windows(common.utf8(b.column(1)), width)
             keep = kept_by(shared.value, n_cells, h1, h2)
             h1, h2, owner, at = h1[keep], h2[keep], owner[keep], at[keep]
             rows: list[tuple[int, int, bytes]] = []
             if len(h1):
-                late, first = _split(h1, h2, ids[owner])
-                rows += [(k, 1, _pack(None, None, doc, starts)) for k, doc, starts in _dealt(ids[owner][late], at[late], n_buckets)]
+                doc, key = ids[owner], keys[owner]
+                late, first = _split(h1, h2, doc)
+                rows += [(k, 1, _pack(None, None, d, t, starts)) for k, d, t, starts in _dealt(doc[late], key[late], at[late], n_buckets)]
                 first = np.sort(first)  # back in the order of the texts, where places are close to each other
-                h1, h2, doc, at = h1[first], h2[first], ids[owner][first], at[first]
+                h1, h2, doc, key, at = h1[first], h2[first], doc[first], key[first], at[first]
                 bucket = (h1 >> np.uint64(40)) % np.uint64(n_buckets)
                 order = np.argsort(bucket, kind="stable")
                 ends = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
                 for k in np.flatnonzero(np.diff(ends)):
                     i = order[ends[k] : ends[k + 1]]
-                    rows.append((int(k), 0, _pack(h1[i], (h2[i] >> np.uint64(32)).astype("<u4"), doc[i], at[i])))
+                    rows.append((int(k), 0, _pack(h1[i], (h2[i] >> np.uint64(32)).astype("<u4"), doc[i], key[i], at[i])))
             yield from common.batches(iter(rows), schema, 100)
 
     def settle(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -217,28 +223,33 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
                     held.append(_unpack(data))
             yield from common.batches(iter(done), schema, 100)
         if held:
-            h1, h2, doc, at = (np.concatenate(x) for x in zip(*held))
+            h1, h2, doc, key, at = (np.concatenate(x) for x in zip(*held))
             held.clear()
             late, _ = _split(h1, h2, doc)
-            yield from common.batches(((k, 1, _pack(None, None, d, starts)) for k, d, starts in _dealt(doc[late], at[late], n_buckets)), schema, 100)
+            yield from common.batches(((k, 1, _pack(None, None, d, t, starts)) for k, d, t, starts in _dealt(doc[late], key[late], at[late], n_buckets)), schema, 100)
 
     def gather(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """All marks of the documents dealt here, as ranges of covered words."""
         held = [_unpack(data)[2:] for b in bs for data in b.column(2).to_pylist()]
         if held:
-            doc, at = (np.concatenate(x) for x in zip(*held))
-            yield from common.batches(_ranges(doc, at, width), out, 1000)
+            doc, key, at = (np.concatenate(x) for x in zip(*held))
+            yield from common.batches(_ranges(doc, key, at, width), out, 1000)
 
-    out = pa.schema([("doc_id", pa.int64()), ("ranges", pa.binary())])
+    out = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("ranges", pa.binary())])
     ddl = "bucket int, kind int, data binary"
-    sent = docs.select("doc_id", "text").mapInArrow(local, ddl).repartitionById(n_buckets, "bucket").mapInArrow(settle, ddl)
-    found = sent.repartitionById(n_buckets, "bucket").mapInArrow(gather, "doc_id long, ranges binary")
-    return found.select(F.when(F.col("doc_id") != _NULL_ID, F.col("doc_id")).alias("doc_id"), "ranges")
+    sent = docs.select("doc_id", "text", row_key()).mapInArrow(local, ddl).repartitionById(n_buckets, "bucket").mapInArrow(settle, ddl)
+    found = sent.repartitionById(n_buckets, "bucket").mapInArrow(gather, "doc_id long, key long, ranges binary")
+    return found.select(F.when(F.col("doc_id") != _NULL_ID, F.col("doc_id")).alias("doc_id"), "key", "ranges")
+
+
+def row_key() -> Column:
+    """What rows with one identifier and one text share."""
+    return F.xxhash64("doc_id", "text").alias("key")
 
 
-def _pack(h1: np.ndarray | None, h2: np.ndarray | None, doc: np.ndarray, at: np.ndarray) -> bytes:
-    """Entries whose equal documents are next to each other: hashes if any, names and counts of documents, and places as gaps."""
-    new = np.flatnonzero(np.concatenate(([True], doc[1:] != doc[:-1])))
+def _pack(h1: np.ndarray | None, h2: np.ndarray | None, doc: np.ndarray, key: np.ndarray, at: np.ndarray) -> bytes:
+    """Entries whose equal documents are next to each other: hashes if any, names, keys and counts of documents, and places as gaps."""
+    new = np.flatnonzero(np.concatenate(([True], (doc[1:] != doc[:-1]) | (key[1:] != key[:-1]))))
     counts = np.diff(np.append(new, len(doc)))
     at = at.astype(np.int64)
     gaps = np.diff(at, prepend=0)
@@ -247,54 +258,55 @@ def _pack(h1: np.ndarray | None, h2: np.ndarray | None, doc: np.ndarray, at: np.
     short = np.where(wide, 0xFFFF, gaps).astype("<u2")
     head = np.array([len(doc), len(new), 0 if h1 is None else 1, int(wide.sum())], dtype="<u4").tobytes()
     hashes = b"" if h1 is None else h1.astype("<u8").tobytes() + h2.astype("<u4").tobytes()
-    return head + hashes + doc[new].astype("<i8").tobytes() + counts.astype("<u4").tobytes() + short.tobytes() + at[wide].astype("<u4").tobytes()
+    return head + hashes + doc[new].astype("<i8").tobytes() + key[new].astype("<i8").tobytes() + counts.astype("<u4").tobytes() + short.tobytes() + at[wide].astype("<u4").tobytes()
 
 
-def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     n, m, hashed, w = np.frombuffer(data, dtype="<u4", count=4).tolist()
     p = 16
     h1 = np.frombuffer(data, dtype="<u8", count=n * hashed, offset=p)
     h2 = np.frombuffer(data, dtype="<u4", count=n * hashed, offset=p + 8 * n * hashed)
     p += 12 * n * hashed
     names = np.frombuffer(data, dtype="<i8", count=m, offset=p)
-    counts = np.frombuffer(data, dtype="<u4", count=m, offset=p + 8 * m)
-    gaps = np.frombuffer(data, dtype="<u2", count=n, offset=p + 12 * m).astype(np.int64)
+    keys = np.frombuffer(data, dtype="<i8", count=m, offset=p + 8 * m)
+    counts = np.frombuffer(data, dtype="<u4", count=m, offset=p + 16 * m)
+    gaps = np.frombuffer(data, dtype="<u2", count=n, offset=p + 20 * m).astype(np.int64)
     new = np.cumsum(counts.astype(np.int64)) - counts
     # a document's first place and places too far on are absolute: they restart the sum
     fixed = np.zeros(n, dtype=bool)
     fixed[new] = True
     wide = gaps == 0xFFFF
-    gaps[wide] = np.frombuffer(data, dtype="<u4", count=w, offset=p + 12 * m + 2 * n)
+    gaps[wide] = np.frombuffer(data, dtype="<u4", count=w, offset=p + 20 * m + 2 * n)
     fixed |= wide
     sums = np.cumsum(gaps)
     starts = np.flatnonzero(fixed)
     base = (sums - gaps)[starts]
     at = sums - base[np.cumsum(fixed) - 1]
-    return h1, h2, np.repeat(names, counts), at
+    return h1, h2, np.repeat(names, counts), np.repeat(keys, counts), at
 
 
-def _dealt(doc: np.ndarray, at: np.ndarray, n: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """Marks by the place of their documents: (place, documents, starts) in order of both."""
-    to = doc % n
-    order = np.lexsort((at, doc, to))
-    to, doc, at = to[order], doc[order], at[order]
+def _dealt(doc: np.ndarray, key: np.ndarray, at: np.ndarray, n: int) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+    """Marks by the place of their documents: (place, documents, keys, starts) in order of these."""
+    to = key % n
+    order = np.lexsort((at, key, doc, to))
+    to, doc, key, at = to[order], doc[order], key[order], at[order]
     edges = np.flatnonzero(np.concatenate(([True], to[1:] != to[:-1], [True]))) if len(to) else np.empty(0, dtype=int)
     for lo, hi in zip(edges[:-1], edges[1:]):
-        yield int(to[lo]), doc[lo:hi], at[lo:hi]
+        yield int(to[lo]), doc[lo:hi], key[lo:hi], at[lo:hi]
 
 
-def _ranges(doc: np.ndarray, at: np.ndarray, width: int) -> Iterator[tuple[int, bytes]]:
-    """(document, pairs of first and last + 1 words that its windows cover)."""
-    order = np.lexsort((at, doc))
-    doc, at = doc[order], at[order]
-    new = np.concatenate(([True], (doc[1:] != doc[:-1]) | (at[1:] > at[:-1] + width)))
+def _ranges(doc: np.ndarray, key: np.ndarray, at: np.ndarray, width: int) -> Iterator[tuple[int, int, bytes]]:
+    """(document, key, pairs of first and last + 1 words that its windows cover)."""
+    order = np.lexsort((at, key, doc))
+    doc, key, at = doc[order], key[order], at[order]
+    other = (doc[1:] != doc[:-1]) | (key[1:] != key[:-1])
+    new = np.concatenate(([True], other | (at[1:] > at[:-1] + width)))
     first = np.flatnonzero(new)
     last = np.append(first[1:], len(doc)) - 1
     pairs = np.stack([at[first], at[last] + width], axis=1).astype("<u4")
-    owner = doc[first]
-    edges = np.flatnonzero(np.concatenate(([True], owner[1:] != owner[:-1], [True])))
+    edges = np.append(np.flatnonzero(np.concatenate(([True], other))[first]), len(first))
     for lo, hi in zip(edges[:-1], edges[1:]):
-        yield int(owner[lo]), pairs[lo:hi].tobytes()
+        yield int(doc[first[lo]]), int(key[first[lo]]), pairs[lo:hi].tobytes()
 
 
 def _split(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -306,10 +318,10 @@ def _split(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray,
     return order[d > least], order[d == least]
 
 
-def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_text (kept words joined by a blank) and the columns of keep."""
+def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = (), changed_only: bool = False) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_text (kept words joined by a blank) and the columns of keep. With changed_only, kept_text is null where no word goes."""
     common.prepare(docs.sparkSession)
-    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *keep)
+    docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *[c for c in keep if c != "text"])
     found = common.stored(repeats(docs, width), "repeats")
     size = found.agg(F.sum(F.length("ranges") + 64).alias("n")).first()["n"] or 0
 
@@ -327,11 +339,11 @@ def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id",
                     last = hi
                 words = left + words[last:]
             removed.append(total[-1] - len(words))
-            kept.append(b" ".join(words).decode())
+            kept.append(None if changed_only and not removed[-1] else b" ".join(words).decode())
         return pa.StructArray.from_arrays([pa.array(total, pa.int64()), pa.array(removed, pa.int64()), pa.array(kept, pa.string())], ["n_words", "n_removed", "kept_text"])
 
-    found = found.withColumnRenamed("doc_id", "_id")
+    found = found.withColumnsRenamed({"doc_id": "_id", "key": "_key"})
     if size <= BROADCAST_BYTES:
         found = F.broadcast(found)
-    joined = docs.join(found.withColumnRenamed("doc_id", "_id"), F.col("doc_id").eqNullSafe(F.col("_id")), "left")
+    joined = docs.withColumn("key", row_key()).join(found, (F.col("key") == F.col("_key")) & F.col("doc_id").eqNullSafe(F.col("_id")), "left")
     return joined.withColumn("_cut", cut.asNondeterministic()("text", "ranges")).select("doc_id", *keep, "_cut.n_words", "_cut.n_removed", "_cut.kept_text")

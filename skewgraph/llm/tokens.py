@@ -41,8 +41,8 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        if self.library.get_vocab_size() > 1 << 16:
-            raise ValueError("vocabularies of over 65,536 ids are not supported")
+        self.id_bytes = 2 if self.library.get_vocab_size() <= 1 << 16 else 4
+        self.kind, self.dtype = ("H" if self.id_bytes == 2 else "I"), f"<u{self.id_bytes}"
         self.keeps_space = len(self.library.encode(" ", add_special_tokens=False).ids) > 0
         self.between = "\n" if self.keeps_space else " \x01 "
         mark = self.library.encode(self.between.strip(" "), add_special_tokens=False).ids
@@ -53,7 +53,7 @@ class PieceEncoder:
         self.cache: dict[str, bytes] = {}
 
     def _whole(self, text: str) -> bytes:
-        return array("H", self.library.encode(text, add_special_tokens=False).ids).tobytes()
+        return array(self.kind, self.library.encode(text, add_special_tokens=False).ids).tobytes()
 
     def _pieces(self, texts: pa.Array) -> pa.ListArray:
         if self.keeps_space:
@@ -92,19 +92,19 @@ class PieceEncoder:
         for at in range(0, len(groups), 20):
             found = self.library.encode_batch_fast([self.between.join(g) for g in groups[at : at + 20]], add_special_tokens=False)
             for group, x in zip(groups[at : at + 20], found):
-                raw = array("H", x.ids).tobytes()
-                ends = np.flatnonzero(np.frombuffer(raw, dtype="<u2") == self.mark)
+                raw = array(self.kind, x.ids).tobytes()
+                ends = np.flatnonzero(np.frombuffer(raw, dtype=self.dtype) == self.mark)
                 if len(ends) != len(group) - 1:
                     out += map(self._whole, group)
                     continue
                 begin = 0
-                for end in [*(ends * 2).tolist(), len(raw)]:
+                for end in [*(ends * self.id_bytes).tolist(), len(raw)]:
                     out.append(raw[begin:end])
-                    begin = end + 2
+                    begin = end + self.id_bytes
         return out
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """The ids of all texts in a row (16-bit), and where each text's begin; nulls are empty."""
+        """The ids of all texts in a row (16 or 32 bits each), and where each text's begin; nulls are empty."""
         texts = pc.fill_null(texts.cast(pa.large_string()), "")
         cut = self._pieces(texts)
         offsets = np.asarray(cut.offsets)
@@ -116,12 +116,12 @@ class PieceEncoder:
             hits = np.concatenate(([0], np.cumsum(odd[codes])))
             uneven |= hits[offsets[1:]] > hits[offsets[:-1]]
         known = self._ids(names)
-        size = np.fromiter(map(len, known), dtype=np.int64, count=len(known)) // 2
-        flat = np.frombuffer(b"".join(known), dtype="<u2")
+        size = np.fromiter(map(len, known), dtype=np.int64, count=len(known)) // self.id_bytes
+        flat = np.frombuffer(b"".join(known), dtype=self.dtype)
         begin = np.cumsum(size) - size
         each = size[codes]
         ends = np.concatenate(([0], np.cumsum(each)))
-        ids = np.empty(ends[-1], dtype="<u2")
+        ids = np.empty(ends[-1], dtype=self.dtype)
         for lo in range(0, len(codes), GATHERED_PIECES):  # in parts, so that the places stay few
             hi = min(lo + GATHERED_PIECES, len(codes))
             at = np.repeat((begin[codes[lo:hi]] - ends[lo:hi] + ends[lo]).astype(np.int32), each[lo:hi])
@@ -129,29 +129,37 @@ class PieceEncoder:
             ids[ends[lo] : ends[hi]] = flat[at]
         bounds = ends[offsets]
         if uneven.any():
-            parts = [np.frombuffer(self._whole(texts[i].as_py()), dtype="<u2") if u else ids[bounds[i] : bounds[i + 1]] for i, u in enumerate(uneven.tolist())]
+            parts = [np.frombuffer(self._whole(texts[i].as_py()), dtype=self.dtype) if u else ids[bounds[i] : bounds[i + 1]] for i, u in enumerate(uneven.tolist())]
             bounds = np.concatenate(([0], np.cumsum([len(p) for p in parts])))
             ids = np.concatenate(parts)
         return ids, bounds
 
 
-_encoders: dict[str, PieceEncoder] = {}
+_encoders: dict[tuple[str, int], PieceEncoder] = {}
 
 
 def encoder(path: str, cache_pieces: int = CACHE_PIECES) -> PieceEncoder:
-    """One encoder for each file and process."""
-    if path not in _encoders:
-        _encoders[path] = PieceEncoder(path, cache_pieces)
+    """The process's encoder for a file and a bound on kept pieces; others are dropped."""
+    if (path, cache_pieces) not in _encoders:
+        _encoders.clear()
+        _encoders[path, cache_pieces] = PieceEncoder(path, cache_pieces)
         common.keeps("tokens", _encoders.clear)
-    return _encoders[path]
+    return _encoders[path, cache_pieces]
+
+
+def id_bytes(path: str, cache_pieces: int = CACHE_PIECES) -> int:
+    """Bytes of an id: 2, or 4 for vocabularies of over 65,536 ids."""
+    common.entering("tokens")
+    return encoder(path, cache_pieces).id_bytes
 
 
 def encode_texts(path: str, texts: pa.Array | list[str | None], cache_pieces: int = CACHE_PIECES) -> list[bytes]:
-    """The ids of each text as little-endian unsigned 16-bit numbers."""
+    """The ids of each text as little-endian unsigned numbers of id_bytes each."""
     if not isinstance(texts, pa.Array):
         texts = pa.array(texts, type=pa.large_string())
     if not len(texts):
         return []
-    ids, bounds = encoder(path, cache_pieces).encode(texts)
-    raw, at = ids.tobytes(), (bounds * 2).tolist()
+    by = encoder(path, cache_pieces)
+    ids, bounds = by.encode(texts)
+    raw, at = ids.tobytes(), (bounds * by.id_bytes).tolist()
     return [raw[a:b] for a, b in zip(at, at[1:])]

@@ -61,6 +61,21 @@ def test_query_is_the_same(spark, sf_dir):
     assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in op3_minhash_near_dedup(spark, sf_dir).collect()} == {i: (n, c, c == i) for i, (n, c) in want.items()}
 
 
+def test_one_identifier_with_different_texts(spark):
+    """Rows of one identifier are one document, linked by either text."""
+    one, two = (" ".join(f"{c}{i}" for i in range(40)) for c in "xy")
+    rows = [(5, one), (5, two), (9, f"{one} z"), (7, f"{two} z"), (8, "other words"), (8, "other words"), (None, one), (None, one)]
+    got = [(r.doc_id, r.n_shingles, r.component_id, r.kept) for r in neardup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 2, 80).collect()]
+    assert sorted(got, key=str) == sorted([(5, 39, 5, True), (5, 39, 5, True), (9, 40, 5, False), (7, 40, 5, False), (8, 1, 8, True), (8, 1, 8, True), (None, 39, None, True), (None, 39, None, True)], key=str)
+
+
+def test_hot_leaders_and_small_blocks(spark, monkeypatch):
+    """Salted joins and many blocks of a bucket find the links of one block."""
+    monkeypatch.setattr(neardup, "HOT_PAIRS", 3)
+    monkeypatch.setattr(neardup, "BLOCK", 7)
+    test_large_open_buckets(spark)
+
+
 def test_large_open_buckets(spark):
     """Two large families a little under the limit from each other: blocks are compared, and one bridge is found."""
     base = " ".join(f"v{i * 31 % 997}" for i in range(150))
@@ -76,14 +91,15 @@ def test_joining_links_are_exact():
     pool = r.integers(0, 2**63, 40).astype(np.uint64)
     sets = [np.unique(r.choice(pool, 25)) for _ in range(60)]
     comp = r.integers(0, 9, 60)
-    want = set()
-    for i in range(60):
-        for j in range(60):
-            both = len(np.intersect1d(sets[i], sets[j]))
-            if comp[i] < comp[j] and 100 * both >= 50 * (len(sets[i]) + len(sets[j]) - both):
-                want.add((comp[i], comp[j]))
-    got = neardup.joining_links(np.arange(60), comp, sets, 50)
-    assert {(comp[a], comp[b]) for a, b in got} == want
+    for minor in (comp != 3, r.integers(0, 2, 60).astype(bool)):
+        want = set()
+        for i in range(60):
+            for j in range(60):
+                both = len(np.intersect1d(sets[i], sets[j]))
+                if (minor[i] or minor[j]) and comp[i] < comp[j] and 100 * both >= 50 * (len(sets[i]) + len(sets[j]) - both):
+                    want.add((comp[i], comp[j]))
+        got = neardup.joining_links(np.arange(60), comp, sets, minor, 50)
+        assert {(comp[a], comp[b]) for a, b in got} == want
 
 
 def test_signatures_estimate_similarity():
@@ -158,7 +174,17 @@ def test_packed_entries_round_trip():
         doc = np.sort(r.integers(0, 8, n))
         at = np.concatenate([np.sort(r.integers(0, int(r.choice([50, 10**6])), (doc == d).sum())) for d in np.unique(doc)])
         h1, h2 = r.integers(0, 2**63, n).astype(np.uint64), r.integers(0, 2**32, n).astype(np.uint32)
-        got = substring._unpack(substring._pack(h1, h2, doc, at))
-        assert all((x == y).all() for x, y in zip(got, (h1, h2, doc, at)))
+        key = doc * 77 - 5
+        got = substring._unpack(substring._pack(h1, h2, doc, key, at))
+        assert all((x == y).all() for x, y in zip(got, (h1, h2, doc, key, at)))
     x = np.sort(r.integers(0, 10**6, 500))
     assert (substring.unpack_ascending(substring.pack_ascending(x)) == x).all()
+
+
+def test_removed_words_of_null_and_shared_identifiers(spark):
+    p, a, b = (" ".join(f"{c}{i}" for i in range(20)) for c in "pab")
+    rows = [(1, p), (None, f"{p} {a}"), (None, b), (None, f"{b} {p}"), (7, f"{a} {p}"), (7, b), (7, f"{a} {p}")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = sorted((r.doc_id or 0, r.n_removed, r.kept_text) for r in substring.remove_repeats(df).collect())
+    # rows without an identifier come after all: 1 has p, 7 has a and b
+    assert got == sorted([(1, 0, p), (0, 40, ""), (0, 20, ""), (0, 40, ""), (7, 20, a), (7, 0, b), (7, 20, a)])

@@ -18,7 +18,6 @@ PLAIN = {}
 def plain(path, texts):
     if path not in PLAIN:
         PLAIN[path] = Tokenizer.from_file(path)
-        PLAIN[path].encode_special_tokens = True
     return [np.asarray(x.ids, dtype="<u2").tobytes() for x in PLAIN[path].encode_batch(list(texts), add_special_tokens=False)]
 
 
@@ -35,6 +34,28 @@ def test_whole_documents(spark, sf_dir, path):
     assert encode_texts(path, texts) == plain(path, texts)
 
 
+def test_large_vocabularies_have_wide_ids(tmp_path, spark):
+    import json
+
+    held = json.load(open(WORDS))
+    n = max(held["model"]["vocab"].values()) + 1
+    for t in held["added_tokens"]:
+        n = max(n, t["id"] + 1)
+    held["added_tokens"].append(dict(held["added_tokens"][-1], id=70_000, content="<|far|>"))
+    held["model"]["vocab"].update({f"\x02{i}": i for i in range(n, 70_001)})
+    held["model"]["vocab"]["<|far|>"] = held["model"]["vocab"].pop("\x0270000")
+    path = str(tmp_path / "large.json")
+    json.dump(held, open(path, "w"))
+    texts = ["a plain text", "with <|far|> in it", "", "two  blanks <|far|>"]
+    want = [Tokenizer.from_file(path).encode(t, add_special_tokens=False).ids for t in texts]
+    assert [np.frombuffer(x, dtype="<u4").tolist() for x in encode_texts(path, texts)] == want and max(want[1]) == 70_000
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    manifest = sstable.write_token_shards(docs, path, f"file://{tmp_path}/shards", end_id=9)
+    got = {r.doc_id: np.frombuffer(r.ids, dtype="<u4").tolist() for r in sstable.read_token_shards(manifest).collect()}
+    assert got == {i: [*ids, 9] for i, ids in enumerate(want)} and sstable.lookup(manifest, 1)[0].tolist() == got[1]
+    assert {r.doc_id: r.doc_tokens for r in packing.cut_documents(docs, path).collect()} == {i: len(ids) + 1 for i, ids in enumerate(want)}
+
+
 def test_shard_round_trip_and_lookup():
     out = io.BytesIO()
     w = sstable.ShardWriter(out, block_bytes=300)

@@ -15,12 +15,14 @@ from skewgraph.llm import common, decontaminate, language, neardup, packing, sub
 LEAST_LANGUAGE_SCORE = 0.4
 #: Documents of which benchmark passages cover this share of the words go whole; others lose the passages.
 MOST_COVERED = 0.5
+#: Pieces of texts whose ids a worker keeps in packing, about 40 MB: executors hold what earlier stages made them grow to.
+CACHE_PIECES = 200_000
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without letters, or of no clear language, go."""
     common.prepare(spark)
-    model = spark.sparkContext.broadcast(language.fit(docs))
+    model = common.broadcast(spark, language.fit(docs))
 
     @F.arrow_udf("boolean")
     def clear(texts):
@@ -47,37 +49,37 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def _with_row(docs: DataFrame) -> DataFrame:
-    """doc_id, text, and the whole row in a struct, so that no column's name clashes with an operator's."""
-    return docs.select("doc_id", "text", F.struct(*docs.columns).alias("_row"))
+    """doc_id, text, and the rest of the row in a struct, so that no column's name clashes with an operator's. The text stands there once."""
+    rest = [c for c in docs.columns if c not in ("doc_id", "text")]
+    return docs.select("doc_id", "text", F.struct(*rest, F.lit(0).alias("_filled")).alias("_row"))
 
 
-def _with_text(found: DataFrame, docs: DataFrame, changed, text) -> DataFrame:
-    """The rows of docs in found, with another text (and n_chars) where changed."""
-    new = found.withColumn("_new", F.when(changed, text)).withColumn("_changed", changed)
-    values = {c: F.col("_row")[c] for c in docs.columns}
-    values["text"] = F.when(F.col("_changed"), F.col("_new")).otherwise(values["text"])
+def _with_text(found: DataFrame, docs: DataFrame, changed) -> DataFrame:
+    """The rows of docs in found, with kept_text (and its length as n_chars) where changed."""
+    values = {c: F.col(c) if c in ("doc_id", "text") else F.col("_row")[c] for c in docs.columns}
+    values["text"] = F.when(changed, F.col("kept_text")).otherwise(F.col("text"))
     if "n_chars" in values:
-        values["n_chars"] = F.when(F.col("_changed"), F.length("_new").cast(docs.schema["n_chars"].dataType)).otherwise(values["n_chars"])
-    return new.select(*[v.alias(c) for c, v in values.items()])
+        values["n_chars"] = F.when(changed, F.length("kept_text").cast(docs.schema["n_chars"].dataType)).otherwise(values["n_chars"])
+    return found.select(*[v.alias(c) for c, v in values.items()])
 
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Words of passages that a lesser document has go; documents with nothing left go whole."""
-    found = substring.remove_repeats(_with_row(docs), keep=("_row",))
+    found = substring.remove_repeats(_with_row(docs), keep=("text", "_row"), changed_only=True)
     left = found.where("n_removed = 0 or n_removed < n_words")
-    return _with_text(left, docs, F.col("n_removed") > 0, F.col("kept_text"))
+    return _with_text(left, docs, F.col("n_removed") > 0)
 
 
 def cut_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Benchmark passages go, and documents that are mostly such passages."""
     found = decontaminate.find_hits(_with_row(docs), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), keep=("_row",))
     left = found.where(F.col("n_hit") <= MOST_COVERED * F.col("n_words"))
-    return _with_text(left, docs, F.col("n_hit") > 0, F.col("kept_text"))
+    return _with_text(left, docs, F.col("n_hit") > 0)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of the documents' ids and their places in sequences."""
-    pieces = packing.cut_documents(docs, common.tokenizer_path("word_bpe_49k.json"), end_id=1)
+    pieces = packing.cut_documents(docs, common.tokenizer_path("word_bpe_49k.json"), end_id=1, cache_pieces=CACHE_PIECES)
     return packing.pack(pieces.withColumn("ids_crc32", F.crc32("ids")).drop("ids")).drop("part", "local_rank")
 
 

@@ -7,10 +7,14 @@ to it. Forward and backward sums give each line's chance to be good; a
 document's chance is the mean over its lines, weighted by their lengths, and a
 logistic curve fitted on the same labels turns it into the score.
 
-Labels are of documents: all lines of a labelled document carry its label in
-training, which reads at most about TRAIN_DOCS labelled documents, taken by a
-hash of the identifier, and at most TRAIN_LINES lines of each (evenly spaced).
-Every document is scored on all its lines.
+Labels are of documents, so those of lines are hidden: training raises the
+likelihood of the documents' labels given the length-weighted chances, and a
+bad document may well have good lines. The gradient of a chance with respect to
+a weight is a covariance under the chain, and comes from a second pass with
+slightly shifted scores. Training reads at most about TRAIN_DOCS labelled
+documents, taken by a hash of the identifier, as far as they have TRAIN_LINES
+lines together, and every line of each; RUN_LINES adjacent lines make a chain.
+Every document is scored on all its lines, as one chain.
 
 Inputs: a null or empty text is one empty line. Without labels of both kinds
 the score is the share of good labels (0.5 if there are none).
@@ -22,14 +26,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
 
-TRAIN_DOCS = 6000
-TRAIN_LINES = 60
-STEPS = 150
+#: Bounds of the sample of labelled documents: their number, and that of all their lines.
+TRAIN_DOCS, TRAIN_LINES = 6000, 400_000
+RUN_LINES = 64
+STEPS = 120
+#: Penalties of weights and of moves: a chain that may not switch labels would label documents, not lines.
+WEIGHT_PENALTY, MOVE_PENALTY = 1e-3, 3e-2
+#: How steeply a document's label follows its chance in training.
+STEEPNESS = 8.0
 GOOD_FROM = 0.7
 
 _SYMBOLS, _UPPER, _DIGITS = b"#$%&*@^~<>{}[]\\=_", bytes(range(65, 91)), b"0123456789"
@@ -137,20 +146,29 @@ class LineField:
         s = features @ self.weights
         return np.stack([np.zeros_like(s), s], axis=1)
 
-    def raw(self, features: np.ndarray, lengths: np.ndarray, counts: np.ndarray) -> np.ndarray:
-        """Length-weighted chance of good lines for each document, in groups of like numbers of lines."""
-        emit, out = self._emit(features), np.empty(len(counts))
+    def chances(self, features: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """The chance of each line to be good, in groups of documents of like numbers of lines."""
+        emit, out = self._emit(features), np.empty(len(features))
         ends = np.cumsum(counts)
         order = np.argsort(counts, kind="stable")
         for at in range(0, len(order), 64):
             group = order[at : at + 64]
             lines = np.concatenate([np.arange(ends[i] - counts[i], ends[i]) for i in group])
-            chance, _, _ = marginals(emit[lines], counts[group], self.move)
-            owner = np.repeat(np.arange(len(group)), counts[group])
-            w = lengths[lines]
-            out[group] = np.bincount(owner, chance[:, 1] * w) / np.bincount(owner, w)
+            out[lines] = marginals(emit[lines], counts[group], self.move)[0][:, 1]
         return out
 
+    def raw(self, features: np.ndarray, lengths: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Length-weighted chance of good lines for each document."""
+        owner = np.repeat(np.arange(len(counts)), counts)
+        return np.bincount(owner, self.chances(features, counts) * lengths) / np.bincount(owner, lengths)
+
+    def lines(self, text: bytes | None) -> np.ndarray:
+        """The chance of each line of a text to be good."""
+        if self.constant is not None:
+            return np.full((text or b"").count(b"\n") + 1, self.constant)
+        features, _, counts = line_features([text])
+        return self.chances(features, counts)
+
     def score(self, texts: list[bytes | None]) -> np.ndarray:
         if self.constant is not None:
             return np.full(len(texts), self.constant)
@@ -164,25 +182,34 @@ class LineField:
         if not len(labels) or labels.min() == labels.max():
             self.constant = float(labels.mean()) if len(labels) else 0.5
             return self
-        y = np.repeat(labels, counts)
-        given_moves = np.zeros((2, 2))
-        for k in (0, 1):
-            given_moves[k, k] = (counts[labels == k] - 1).sum()
-        target = features.T @ (y == 1)
-        order = np.argsort(counts, kind="stable")
-        ends = np.cumsum(counts)
-        groups = [order[at : at + 256] for at in range(0, len(order), 256)]
-        lines = [np.concatenate([np.arange(ends[i] - counts[i], ends[i]) for i in g]) for g in groups]
+        owner = np.repeat(np.arange(len(counts)), counts)
+        weight = lengths / np.bincount(owner, lengths)[owner]
+        runs = np.concatenate([np.minimum(RUN_LINES, n - np.arange(0, n, RUN_LINES)) for n in counts.tolist()])
+        order = np.argsort(runs, kind="stable")
+        ends = np.cumsum(runs)
+        groups = [order[at : at + 1024] for at in range(0, len(order), 1024)]
+        lines = [np.concatenate([np.arange(ends[i] - runs[i], ends[i]) for i in g]) for g in groups]
         held = np.zeros(N_FEATURES + 4)
+        penalty = np.concatenate([np.full(N_FEATURES, WEIGHT_PENALTY), np.full(4, MOVE_PENALTY)])
         mean, square = np.zeros_like(held), np.zeros_like(held)
-        for step in range(1, steps + 1):
-            emit = self._emit(features)
-            good, moves = np.empty(len(features)), np.zeros((2, 2))
+        shift = 1e-4
+
+        def chances(emit: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            good, moves = np.empty(len(emit)), np.zeros((2, 2))
             for g, at in zip(groups, lines):
-                chance, m, _ = marginals(emit[at], counts[g], self.move)
+                chance, m, _ = marginals(emit[at], runs[g], self.move)
                 good[at] = chance[:, 1]
                 moves += m
-            slope = np.concatenate([features.T @ good - target, (moves - given_moves).ravel()]) / len(labels) + 1e-3 * held
+            return good, moves
+
+        for step in range(1, steps + 1):
+            emit = self._emit(features)
+            good, moves = chances(emit)
+            share = np.bincount(owner, good * weight)
+            pull = STEEPNESS * (1 / (1 + np.exp(-STEEPNESS * (share - 0.5))) - labels)
+            emit[:, 1] += shift * pull[owner] * weight
+            good_there, moves_there = chances(emit)
+            slope = np.concatenate([features.T @ (good_there - good), (moves_there - moves).ravel()]) / (shift * len(labels)) + penalty * held
             mean, square = 0.9 * mean + 0.1 * slope, 0.99 * square + 0.01 * slope**2
             held = held - 0.1 * (mean / (1 - 0.9**step)) / (np.sqrt(square / (1 - 0.99**step)) + 1e-8)
             self.weights, self.move = held[:N_FEATURES], held[N_FEATURES:].reshape(2, 2)
@@ -206,20 +233,21 @@ def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, id_col: str = "doc_id",
     total = rows.select("id").count()
     if total > max_docs:
         rows = rows.where(F.pmod(F.xxhash64("id", F.lit(10)), F.lit(1 << 31)) < int(max_docs / total * (1 << 31)))
-    schema = pa.schema([("id", pa.int64()), ("label", pa.int32()), ("lines", pa.int32()), ("features", pa.binary()), ("lengths", pa.binary())])
+    # whole documents, in order of a hash, as far as the bound on lines goes; the window is over the sample only
+    sizes = rows.select("id", F.xxhash64("id", F.lit(11)).alias("h"), F.coalesce(F.regexp_count("text", F.lit("\n")), F.lit(0)).cast("long").alias("n"))
+    taken = sizes.groupBy("id").agg(F.min("h").alias("h"), F.sum(F.col("n") + 1).alias("n")).withColumn("all", F.sum("n").over(Window.orderBy("h", "id").rowsBetween(Window.unboundedPreceding, 0))).where(F.col("all") <= TRAIN_LINES)
+    rows = rows.join(F.broadcast(taken.select(F.col("id").alias("_id"))), F.col("id").eqNullSafe(F.col("_id")), "left_semi")
+    schema = pa.schema([("id", pa.string()), ("label", pa.int32()), ("lines", pa.int32()), ("features", pa.binary()), ("lengths", pa.binary())])
 
     def measured(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in bs:
             out = []
             for i, t, y in zip(b.column(0).to_pylist(), common.utf8(b.column(1)), b.column(2).to_pylist()):
                 f, n, _ = line_features([t])
-                if len(n) > TRAIN_LINES:
-                    at = np.linspace(0, len(n) - 1, TRAIN_LINES).astype(int)
-                    f, n = f[at], n[at]
                 out.append((i, y, len(n), np.packbits(f.astype(bool), axis=1).tobytes(), n.astype("<f8").tobytes()))
             yield common.batch_of(out, schema)
 
-    got = rows.mapInArrow(measured, "id long, label int, lines int, features binary, lengths binary").orderBy("id", "label", "lengths").collect()
+    got = rows.withColumn("id", F.col("id").cast("string")).mapInArrow(measured, "id string, label int, lines int, features binary, lengths binary").orderBy("id", "label", "lengths").collect()
     if not got:
         return LineField().fit(np.zeros((0, N_FEATURES)), np.zeros(0), np.zeros(0, dtype=int), np.zeros(0))
     width = -(-N_FEATURES // 8)
@@ -227,6 +255,20 @@ def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, id_col: str = "doc_id",
     return LineField().fit(features, np.concatenate([np.frombuffer(r.lengths, dtype="<f8") for r in got]), np.array([r.lines for r in got]), np.array([r.label for r in got], dtype=float))
 
 
+def label_lines(docs: DataFrame, field: LineField, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, line (from 0), chance (of being good) and good (at 0.5 or more) of every line."""
+    common.prepare(docs.sparkSession)
+    shared = common.broadcast(docs.sparkSession, field)
+
+    @F.arrow_udf("array<double>")
+    def of(texts: pa.Array) -> pa.Array:
+        common.entering()
+        return pa.array([shared.value.lines(t).tolist() for t in common.utf8(texts)], type=pa.list_(pa.float64()))
+
+    held = docs.select(F.col(id_col).alias("doc_id"), of(F.col(text_col).cast("string")).alias("chances"))
+    return held.select("doc_id", F.posexplode("chances").alias("line", "chance")).withColumn("good", F.col("chance") >= 0.5)
+
+
 def score(docs: DataFrame, field: LineField, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, score, predicted of every row."""
     common.prepare(docs.sparkSession)

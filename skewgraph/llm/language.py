@@ -6,9 +6,12 @@ them is known. A document's log likelihoods are the sums over its words, and
 the score is the posterior share of the best language, where the sums are
 scaled to EVIDENCE words so that long texts don't all score exactly 1.
 
-The model is fitted on at most about TRAIN_DOCS labelled documents, taken by a
-hash of the identifier, and holds at most MAX_WORDS words and MAX_GRAMS n-grams
-at any size of the corpus. Every document is scored whole.
+The model is fitted on about TRAIN_DOCS labelled documents, shared out evenly
+between the languages (LANGUAGE_DOCS of each at most, LEAST_DOCS at least, where
+there are so many), taken by a hash of the identifier. It knows every language,
+and every word and n-gram of these documents that stands there MIN_COUNT times;
+each language has a frequency of its own for each. So the sample bounds the
+model at any size of the corpus. Every document is scored whole.
 
 Inputs: a text that is null or has no letter gets `und` and score 0, as do all
 texts if nothing is labelled. Ties go to the language that sorts first.
@@ -27,10 +30,10 @@ from pyspark.sql import functions as F
 
 from . import common
 
-TRAIN_DOCS = 20_000
-MAX_WORDS = 60_000
-MAX_GRAMS = 60_000
-MAX_LANGUAGES = 64
+#: Labelled documents of the sample: in all, and of one language at most and at least.
+TRAIN_DOCS, LANGUAGE_DOCS, LEAST_DOCS = 20_000, 1000, 50
+#: Terms that the sample has less often are as good as unseen.
+MIN_COUNT = 2
 GRAM = 5
 EVIDENCE = 40
 CACHE_WORDS = 100_000
@@ -130,21 +133,23 @@ def _count(df: DataFrame, kind: str) -> DataFrame:
     return df.mapInArrow(count, "lang string, term string, n long").groupBy("lang", "term").agg(F.sum("n").alias("n"))
 
 
-def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> LanguageModel:
+def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, language_docs: int = LANGUAGE_DOCS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_count: int = MIN_COUNT) -> LanguageModel:
     """Fit on about max_docs rows with a language and a text."""
-    common.prepare(labelled.sparkSession)
+    spark = labelled.sparkSession
+    common.prepare(spark)
     rows = labelled.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where("lang is not null and text is not null")
-    sizes = labelled.select(F.col(lang_col).alias("lang")).where("lang is not null").groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).collect()
-    total = sum(r["count"] for r in sizes)
-    if total > max_docs:
-        bound = int(max_docs / total * (1 << 31))
-        rows = rows.where(F.pmod(F.xxhash64("id", F.lit(2)), F.lit(1 << 31)) < bound)
+    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    each = max(LEAST_DOCS, min(language_docs, max_docs // max(1, len(sizes))))
+    if any(n > each for n in sizes.values()):
+        bounds = spark.createDataFrame([(lang, min(1 << 31, int(each / n * (1 << 31)))) for lang, n in sizes.items()], "lang string, bound long")
+        rows = rows.join(F.broadcast(bounds), "lang").where(F.pmod(F.xxhash64("id", F.lit(2)), F.lit(1 << 31)) < F.col("bound"))
     counted = common.stored(_count(rows.select("lang", "text"), "words"), "words")
 
-    def top(df: DataFrame, k: int) -> dict[tuple[str, str], int]:
-        return {(r.lang, r.term): r.n for r in df.orderBy(F.desc("n"), "lang", "term").limit(k).collect()}
+    def known(df: DataFrame) -> dict[tuple[str, str], int]:
+        often = df.groupBy("term").agg(F.sum("n").alias("all")).where(F.col("all") >= min_count).select("term")
+        return {(r.lang, r.term): r.n for r in df.join(often, "term").collect()}
 
-    return LanguageModel([r.lang for r in sizes], top(counted, MAX_WORDS), top(_count(counted, "grams"), MAX_GRAMS))
+    return LanguageModel(list(sizes), known(counted), known(common.stored(_count(counted, "grams"), "grams")))
 
 
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

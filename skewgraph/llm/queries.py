@@ -18,9 +18,9 @@ def op1_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = common.documents(spark, sf_dir)
-    held_out = language.remainder("doc_id", 5) == 0
+    held_out = F.coalesce(language.remainder("doc_id", 5) == 0, F.lit(False))
     model = language.fit(docs.where(~held_out))
-    return language.identify(docs, model).select("doc_id", F.coalesce(language.remainder("doc_id", 5) == 0, F.lit(False)).alias("held_out"), "lang_pred", "score")
+    return language.identify(docs, model).select("doc_id", held_out.alias("held_out"), "lang_pred", "score")
 
 
 def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -63,7 +63,7 @@ def op10_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     held_out = F.coalesce(language.remainder("doc_id", 4) == 2, F.lit(False))
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where("quality is not null").select("doc_id", "quality")
     field = quality.fit(docs.where(~held_out).select("doc_id", "text").join(labels, "doc_id"))
-    return quality.score(docs, field).select("doc_id", F.coalesce(language.remainder("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "score", "predicted")
+    return quality.score(docs, field).select("doc_id", held_out.alias("held_out"), "score", "predicted")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {

@@ -44,6 +44,72 @@ def test_unseen_words_back_off_to_ngrams():
     assert m.predict("Hellos")[0] == "a" and m.predict("mondes")[0] == "b" and m.predict("hello monde")[1] == pytest.approx(0.5)
 
 
+def plain_tables(words, grams, languages):
+    """Of words and of each length of n-grams: counts, terms, and what a language's smoothed counts add up to."""
+    for table in (words, *({k: n for k, n in grams.items() if len(k[1]) == level} for level in range(1, 6))):
+        terms = {t for _, t in table}
+        yield table, terms, {x: sum(table.get((x, t), 0) + 0.5 for t in terms) + 1 for x in languages}
+
+
+def test_every_score_against_a_plain_loop(spark):
+    """Words first, then the longest n-grams of which any is known, for every occurrence."""
+    rows = [(r.doc_id, r.text, r.lang) for r in common.documents(spark, "/root/testdata/sf0.001").collect()]
+    held = [r for r in rows if r[0] % 3 == 0][:40]
+    learnt = spark.createDataFrame([r for r in rows if r[0] % 3], "doc_id long, text string, lang string")
+    model = language.fit(learnt)
+    words, grams = {}, {}
+    for _, text, lang in (r for r in rows if r[0] % 3 and r[1] is not None and r[2] is not None):
+        for w in language.words_of(text.lower()):
+            words[lang, w] = words.get((lang, w), 0) + 1
+    for (lang, w), n in words.items():
+        for k in range(1, 6):
+            for g in language.grams(w, k):
+                grams[lang, g] = grams.get((lang, g), 0) + n
+    languages = sorted({lang for lang, _ in words})
+
+    def often(table):
+        total = {}
+        for (_, t), n in table.items():
+            total[t] = total.get(t, 0) + n
+        return {k: n for k, n in table.items() if total[k[1]] >= language.MIN_COUNT}
+
+    (words, vocabulary, whole), *levels = plain_tables(often(words), often(grams), languages)
+    for doc_id, text, _ in held:
+        if text is None:
+            continue
+        sums, n_words = dict.fromkeys(languages, 0.0), 0
+        for w in language.words_of(text.lower()):
+            n_words += 1
+            for x in languages:
+                if w in vocabulary:
+                    sums[x] += np.log((words.get((x, w), 0) + 0.5) / whole[x])
+                    continue
+                for level in range(5, 0, -1):
+                    table, terms, total = levels[level - 1]
+                    known = [g for g in language.grams(w, level) if g in terms]
+                    if known:
+                        sums[x] += np.mean([np.log((table.get((x, g), 0) + 0.5) / total[x]) for g in known])
+                        break
+        lang, score = model.predict(text)
+        if not n_words:
+            assert (lang, score) == ("und", 0.0)
+            continue
+        scaled = np.array([sums[x] for x in languages]) * min(1.0, language.EVIDENCE / n_words)
+        share = np.exp(scaled - scaled.max())
+        assert lang == languages[int(share.argmax())] and score == pytest.approx(1 / share.sum(), abs=2e-3)
+
+
+def spelt(n):
+    return "big" + "".join("abcdefghij"[int(c)] for c in f"{n:04d}")
+
+
+def test_small_languages_keep_their_words(spark):
+    """A language with few and rare words stands beside one with many; none is left out."""
+    rows = [(i, " ".join(spelt((i * 40 + k) % 3000) for k in range(40)), "aa") for i in range(600)] + [(1000 + i, f"klein{'abcde'[i % 5]} wort{'fgh'[i % 3]}", f"l{i // 6:03d}") for i in range(420)]
+    model = language.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert len(model.languages) == 71 and {"kleina", "worth", spelt(7)} <= set(model.words)
+
+
 # -- sharding --------------------------------------------------------------
 
 
@@ -256,6 +322,27 @@ def test_quality_held_out_accuracy(spark):
     assert all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.7) for r in rows)
 
 
+def test_planted_bad_lines_are_found(spark):
+    """Lines of bad documents inside good ones get lower chances than the lines around them."""
+    sf = "/root/testdata/sf0.01"
+    labels = spark.read.parquet(f"{sf}/labels.parquet").where("quality is not null")
+    docs = common.documents(spark, sf).join(labels.select("doc_id", "quality"), "doc_id")
+    field = quality.fit(docs.where("doc_id % 4 <> 2"))
+    held = docs.where("doc_id % 4 = 2 and text is not null").collect()
+    bad = [x for r in held if not r.quality for x in r.text.split("\n")]
+    rng, rows, truth = np.random.default_rng(0), [], {}
+    for r in held:
+        own = r.text.split("\n")
+        if r.quality and len(own) > 3:
+            k, j = rng.integers(1, len(own)), rng.integers(0, len(bad) - 3)
+            rows.append((r.doc_id, "\n".join(own[:k] + bad[j : j + 3] + own[k:])))
+            truth.update({(r.doc_id, i): k <= i < k + 3 for i in range(len(own) + 3)})
+    got = {(r.doc_id, r.line): r.chance for r in quality.label_lines(spark.createDataFrame(rows, "doc_id long, text string"), field).collect()}
+    planted, own = (np.array([got[k] for k, x in truth.items() if x == y]) for y in (True, False))
+    assert set(got) == set(truth) and (own[:, None] > planted[None, :]).mean() > 0.85 and (own >= 0.5).mean() > 0.95
+    assert abs(field.move).max() < 0.5  # no chain that never switches
+
+
 def test_marginals_against_enumeration():
     r = np.random.default_rng(0)
     counts = np.array([1, 3, 4])

@@ -20,7 +20,7 @@ CACHE_PIECES = 200_000
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without letters, or of no clear language, go."""
+    """Documents without letters, or of no clear language, go. Where no row has a language there is none to tell, and all with letters stay."""
     common.prepare(spark)
     model = common.broadcast(spark, language.fit(docs))
 
@@ -29,7 +29,10 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
         import pyarrow as pa
 
         common.entering()
-        return pa.array([name != "und" and score >= LEAST_LANGUAGE_SCORE for name, score in map(model.value.predict, texts.to_pylist())], type=pa.bool_())
+        known = model.value
+        if not known.languages:
+            return pa.array([bool(t) and bool(language.words_of(t)) for t in texts.to_pylist()], type=pa.bool_())
+        return pa.array([name != "und" and score >= LEAST_LANGUAGE_SCORE for name, score in map(known.predict, texts.to_pylist())], type=pa.bool_())
 
     return docs.where(clear("text"))
 

@@ -7,16 +7,22 @@ words makes its words hits; so does a whole item of fewer words. Words outside
 the items' vocabulary only reset the automaton, so the stretches between them
 are taken at once, and those too short for any window are left out.
 
-Items are dealt into blocks of at most BLOCK_WORDS words, one automaton each;
-every document passes all blocks. So memory is bounded and the test set may be
-of any size; copies of an item share the automaton's states.
+Items are dealt into blocks of at most BLOCK_WORDS words (or one longer item),
+one automaton each. An automaton has at most two states and three transitions
+for a word, about 350 bytes in all, so a worker holds about 50 MB whatever the
+number of items; copies of an item share the automaton's states. Where items
+fill several blocks, each block's hits are found by a scan of its own, only
+rows that are hit are written, and they are put together by identifier and
+text at the end.
 
 Inputs: nulls have no words; an item without words marks nothing; identical
-items are all counted; extra columns are ignored.
+items are all counted; extra columns are ignored; rows of one identifier, or of
+none, are judged each by its own text.
 """
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -27,7 +33,9 @@ from pyspark.sql import functions as F
 from . import common
 
 WINDOW = 10
-BLOCK_WORDS = 400_000
+BLOCK_WORDS = 150_000
+#: Rows that several blocks hit which are broadcast to the documents (about 1 KB each); more are joined by a shuffle.
+BROADCAST_ROWS = 20_000
 #: An upper-case letter becomes its lower case; any other ASCII character but digits and letters becomes a blank.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c > 127 else 32 for c in range(256))
 
@@ -121,6 +129,16 @@ class ItemAutomaton:
             if self.longest[self.link[s]] >= self.window:
                 self.at_window[s] = self.at_window[self.link[s]]
         self.least = min([min(n, self.window) for n in lengths], default=self.window)
+        self._compact()
+
+    def _compact(self) -> None:
+        """One table of transitions, and plain arrays, in place of many small objects."""
+        self.width = max(1, len(self.vocabulary))
+        self.step = {s * self.width + c: to for s, edges in enumerate(self.next) for c, to in edges.items()}
+        kept = set(self.at_window)
+        self.state_items = {s: tuple(sorted(found)) for s, found in self.state_items.items() if s in kept}
+        self.link, self.longest, self.short_at, self.at_window = (array("i", x) for x in (self.link, self.longest, self.short_at, self.at_window))
+        del self.next
 
     def scan(self, words: list[bytes], hit: np.ndarray) -> set[int]:
         """Mark hit words; the items with occurring windows."""
@@ -134,18 +152,19 @@ class ItemAutomaton:
         return found
 
     def _stream(self, codes: list[int], base: int, hit: np.ndarray, found: set[int]) -> None:
-        nxt, link, longest, short_at, window = self.next, self.link, self.longest, self.short_at, self.window
+        step, width, link, longest, short_at, window = self.step.get, self.width, self.link, self.longest, self.short_at, self.window
         state = length = 0
         for i, c in enumerate(codes):
-            while state and c not in nxt[state]:
+            to = step(state * width + c)
+            while to is None and state:
                 state = link[state]
                 length = longest[state]
-            if c in nxt[state]:
-                state = nxt[state][c]
-                length += 1
-            else:
+                to = step(state * width + c)
+            if to is None:
                 length = 0
                 continue
+            state = to
+            length += 1
             if length >= window:
                 hit[base + i - window + 1 : base + i + 1] = True
                 found.update(self.state_items[self.at_window[state]])  # the items that hold the last `window` words
@@ -179,21 +198,29 @@ HIT = "n_words long, n_hit long, items array<string>, spans array<array<int>>, k
 def find_hits(docs: DataFrame, items: DataFrame, window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text", keep: tuple[str, ...] = (), block_words: int = BLOCK_WORDS) -> DataFrame:
     """Per document: n_words, n_hit, the item_ids with occurring windows (sorted as strings), spans [first, last] of hit words, and kept_text, the text without them (null if nothing is hit); `text` and the columns of keep stay.
 
-    Items reach the driver as a stream. Where they fill several blocks, the
-    documents pass one block after the other, each adding to what was found.
+    Items reach the driver as a stream, a block at a time.
     """
     spark = docs.sparkSession
     common.prepare(spark)
     stream = items.select(F.col(item_id_col).cast("string").alias("item"), F.col(item_text_col).cast("string").alias("body")).where("body is not null").orderBy("item", "body").toLocalIterator()
-    out = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), *keep).withColumn("_hit", F.lit(None).cast(f"struct<{HIT.replace(' ', ':').replace(',:', ',')}>"))
-    n_blocks = 0
-    for automaton in build(((r["item"], r["body"]) for r in stream), window, block_words):
-        if n_blocks:
-            out = common.stored(out, "hits")
-        out = out.withColumn("_hit", _scan(common.broadcast(spark, automaton))("text", "_hit"))
-        n_blocks += 1
-    if not n_blocks:
-        out = out.withColumn("_hit", _scan(common.broadcast(spark, ItemAutomaton([], window)))("text", "_hit"))
+    docs = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), *keep)
+    blocks = build(((r["item"], r["body"]) for r in stream), window, block_words)
+    ahead, before, nothing = next(blocks, ItemAutomaton([], window)), None, F.lit(None).cast(f"struct<{HIT.replace(' ', ':').replace(',:', ',')}>")
+    while (following := next(blocks, None)) is not None:
+        part = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("_key")).withColumn("_hit", _scan(common.broadcast(spark, ahead))("text", nothing))
+        part = common.stored(part.where("_hit.n_hit > 0").select("doc_id", "_key", "_hit.items", "_hit.spans").distinct(), "hits")
+        before, ahead = part if before is None else before.unionByName(part), following
+    scan = _scan(common.broadcast(spark, ahead))
+    if before is None:
+        out = docs.withColumn("_hit", scan("text", nothing))
+    else:
+        merged = before.groupBy(F.col("doc_id").alias("_id"), "_key").agg(F.array_distinct(F.flatten(F.collect_list("items"))).alias("_items"), F.flatten(F.collect_list("spans")).alias("_spans"))
+        merged = common.stored(merged, "merged")
+        if merged.count() <= BROADCAST_ROWS:
+            merged = F.broadcast(merged)
+        on = (F.xxhash64("doc_id", "text") == F.col("_key")) & F.col("doc_id").eqNullSafe(F.col("_id"))
+        known = F.when(F.col("_items").isNotNull(), F.struct(F.lit(None).cast("long").alias("n_words"), F.lit(None).cast("long").alias("n_hit"), F.col("_items").alias("items"), F.col("_spans").alias("spans"), F.lit(None).cast("string").alias("kept_text")))
+        out = docs.join(merged, on, "left").withColumn("_hit", scan("text", known)).select(*docs.columns, "_hit")
     return out.select("*", "_hit.n_words", "_hit.n_hit", "_hit.items", "_hit.spans", "_hit.kept_text").drop("_hit")
 
 

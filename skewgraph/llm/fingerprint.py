@@ -80,10 +80,8 @@ class Draws:
         self.r[rows], self.lnc[rows], self.b[rows] = r, lnc, b
         self.value1[rows] = lnc - r * (1 - b)
 
-    def fingerprint(self, at: np.ndarray, weights: np.ndarray) -> bytes:
-        """16 bits of each sample of the terms at these rows."""
-        if not len(at):
-            return EMPTY
+    def least(self, at: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """For each sample the least value of the terms at these rows, and 16 bits of the hash of its term and step."""
         single = weights == 1
         one, many = at[single], at[~single]
         columns = np.arange(SAMPLES)
@@ -100,7 +98,21 @@ class Draws:
             k = v.argmin(axis=0)
             less = v[k, columns] < best
             term, step = np.where(less, many[k], term), np.where(less, t[k, columns].astype(np.int64), step)
-        return mix64(mix64(self.hashes[term] + step.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) + _K).astype(np.uint16).tobytes()
+            best = np.where(less, v[k, columns], best)
+        return best, mix64(mix64(self.hashes[term] + step.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) + _K).astype(np.uint16)
+
+
+def _of_many(counted: Counter) -> bytes:
+    """The fingerprint of a text of any number of terms: the draws of HELD_TERMS of them are held at a time."""
+    names, weights = list(counted), np.fromiter(counted.values(), dtype=np.int64, count=len(counted))
+    best, print_ = np.full(SAMPLES, np.inf, dtype=np.float32), np.zeros(SAMPLES, dtype=np.uint16)
+    for lo in range(0, len(names), HELD_TERMS):
+        some = names[lo : lo + HELD_TERMS]
+        draws = Draws(np.fromiter(map(xxhash.xxh3_64_intdigest, some), dtype=np.uint64, count=len(some)))
+        value, bits = draws.least(np.arange(len(some)), weights[lo : lo + HELD_TERMS])
+        less = value < best
+        best, print_ = np.where(less, value, best), np.where(less, bits, print_)
+    return print_.tobytes()
 
 
 def fingerprints(texts: list[str | None]) -> list[bytes]:
@@ -115,9 +127,11 @@ def fingerprints(texts: list[str | None]) -> list[bytes]:
         if names:
             draws = Draws(np.fromiter(map(xxhash.xxh3_64_intdigest, names), dtype=np.uint64, count=len(names)))
         for c in group:
-            if c:
+            if len(c) > HELD_TERMS:
+                out.append(_of_many(c))
+            elif c:
                 at = np.fromiter(map(place.__getitem__, c), dtype=np.int64, count=len(c))
-                out.append(draws.fingerprint(at, np.fromiter(c.values(), dtype=np.int64, count=len(c))))
+                out.append(draws.least(at, np.fromiter(c.values(), dtype=np.int64, count=len(c)))[1].tobytes())
             else:
                 out.append(EMPTY)
         group.clear()
@@ -126,7 +140,8 @@ def fingerprints(texts: list[str | None]) -> list[bytes]:
     for text in texts:
         counted = terms_of(text)
         group.append(counted)
-        seen.update(counted)
+        if len(counted) <= HELD_TERMS:
+            seen.update(counted)
         if len(seen) >= HELD_TERMS:
             flush()
     flush()

@@ -269,6 +269,10 @@ def test_odd_documents_and_no_items(spark, odd_docs, no_docs):
     assert len(rows) == odd_docs.count() and {r.doc_id for r in rows if r.n_hit} == {1, 2}
     assert {r.n_hit for r in decontaminate.find_hits(odd_docs, items.limit(0)).collect()} == {0}
     assert decontaminate.find_hits(no_docs, items).count() == 0
+    two = items.unionByName(spark.createDataFrame([(2, "which nobody asked for but which has to stay")], "item_id long, text string"))
+    several = decontaminate.find_hits(odd_docs, two, window=5, block_words=10).collect()  # a block for each item; equal and null identifiers
+    assert sorted((r.doc_id or 0, r.n_hit, tuple(r["items"])) for r in several) == sorted((r.doc_id or 0, r.n_hit, tuple(r["items"])) for r in decontaminate.find_hits(odd_docs, two, window=5).collect())
+    assert len(several) == odd_docs.count() and sorted(r.doc_id or 0 for r in several if r.n_hit) == [0, 1, 2, 2]
 
 
 # -- fingerprints --------------------------------------------------------------
@@ -304,6 +308,35 @@ def test_fingerprints_of_odd_texts(odd_docs, no_docs):
     assert fingerprint.fingerprint_column(odd_docs, name="fp").select("fp").distinct().count() < odd_docs.count()
 
 
+def test_texts_of_more_terms_than_are_held(monkeypatch):
+    """Chunks of a text's terms give the samples that all terms at once give."""
+    texts = [" ".join(f"t{k * i % 977}" for k in range(700)) for i in (1, 2, 3)]
+    whole = fingerprint.fingerprints(texts)
+    monkeypatch.setattr(fingerprint, "HELD_TERMS", 50)
+    assert fingerprint.fingerprints(texts) == whole
+
+
+def test_samples_against_the_definition():
+    """Each sample is the term and step of the least ln c - r (t - b + 1), computed term by term."""
+    counted = fingerprint.terms_of("a a a b c c d e e e e e f " * 3 + "g h i")
+    names = list(counted)
+    hashes = np.array([fingerprint.xxhash.xxh3_64_intdigest(n) for n in names], dtype=np.uint64)
+    draws = fingerprint.Draws(hashes)
+    want = []
+    for k in range(fingerprint.SAMPLES):
+        found = []
+        for i, n in enumerate(names):
+            r, b, lnc = float(draws.r[i, k]), float(draws.b[i, k]), float(draws.lnc[i, k])
+            t = np.floor(np.float32(np.log(counted[n])) / np.float32(r) + np.float32(b))
+            found.append((lnc - r * (t - b + 1), i, int(t)))
+        _, i, t = min(found)
+        with np.errstate(over="ignore"):
+            x = fingerprint.mix64(hashes[i : i + 1] + np.uint64(t) * np.uint64(0xD6E8FEB86659FD93) if t >= 0 else hashes[i : i + 1] - np.uint64(-t) * np.uint64(0xD6E8FEB86659FD93))
+            want.append(int(fingerprint.mix64(x + fingerprint._K[k])[0]) & 0xFFFF)
+    got = np.frombuffer(fingerprint.fingerprints([" ".join(x for n in names for x in [n.decode()] * counted[n])])[0], dtype="<u2").tolist()
+    assert sum(a == b for a, b in zip(got, want)) >= fingerprint.SAMPLES - 1  # 32-bit rounding may part a tie
+
+
 def test_weights_count():
     a, b = "x " * 8 + "y", "x " * 4 + "y z"
     many = [(fingerprint.fingerprints([a.replace("x", f"x{k}").replace("y", f"y{k}"), b.replace("x", f"x{k}").replace("y", f"y{k}").replace("z", f"z{k}")])) for k in range(60)]

@@ -204,6 +204,26 @@ def test_repairs_are_the_cheapest(spark, monkeypatch):
     assert len(got) == len(want)
 
 
+def test_one_turn_number_in_many_runs(spark, monkeypatch):
+    """Equal and null turn numbers are cut into runs like any; places count on, and costs are those of the whole."""
+    monkeypatch.setattr(chat, "RUN", 3)
+    names = ["assistant", "system", "tool", "user"]
+    rows = [(1, None, names[k % 4], f"t{k:02d}") for k in range(14)] + [(1, 5, names[k % 3], "same") for k in range(20)] + [(1, 6, "user", "u")] + [(2, 7, "user", "x")] * 9
+    got = {}
+    for r in chat.repair(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(3)).collect():
+        got.setdefault((r.conv_id, r.turn), []).append(r)
+    for (conv, turn), v in got.items():
+        assert sorted(r.place for r in v) == list(range(sum(x[:2] == (conv, turn) for x in rows)))
+    for conv in (1, 2):
+        v = sorted((r for k, x in got.items() if k[0] == conv for r in x), key=lambda r: (r.turn is not None, r.turn or 0, r.place))
+        roles = [chat.role_code(r.role_in) for r in v]
+        turns = [(chat.ROLES.index(r.inserted) if r.inserted else -1, chat.ROLES.index(r.role_out), r.merged) for r in v]
+        assert [r.role_in for r in v] == [x[2] for x in sorted((x for x in rows if x[0] == conv), key=lambda x: (x[1] is not None, x[1] or 0, x[2], x[3]))]
+        whole = chat.run_costs(roles)[chat.START] + np.array([chat.END[s] for s in range(4)])
+        assert {r.conversation_cost for r in v} == {int(whole.min())} == {replay(turns, roles)}
+        assert re.fullmatch(r"(<\|system\|>\n[^<]*<\|end\|>\n)?(<\|user\|>\n[^<]*<\|end\|>\n<\|assistant\|>\n[^<]*<\|end\|>\n)+", "".join(r.rendered for r in v))
+
+
 def test_odd_conversations(spark):
     kind = "conv_id long, turn long, role string, text string"
     df = spark.createDataFrame([(1, None, None, None), (1, 0, "USER ", "a"), (1, 0, "user", "a"), (1, 0, "user", "a"), (None, 3, "assistant", "b")], kind)

@@ -12,7 +12,7 @@ from .engine import RunResult, run, run_sync
 from .graph import Dir, PropertyGraph, degrees
 from .placement import PlacedGraph
 from .program import Scatter, VertexProgram
-from .storage import stored
+from .storage import discard, stored
 
 #: Fixed values of the rank equation.
 BASE, DAMPING = 0.15, 0.85
@@ -47,7 +47,7 @@ def pagerank(placed: PlacedGraph, iterations: int = 10, cache: bool = False, log
     """A fixed number of iterations of all vertices."""
     ready = with_out_degree(placed)
     program = pagerank_program()
-    program.scatter = lambda me, old, edge, nbr: Scatter(activate=F.lit(True), delta={"total": me("change")})
+    program.scatter = lambda me, old, edge, nbr: Scatter(activate=F.lit(True), delta="group")
     if cache:
         return run_sync(ready, program, max_supersteps=iterations, cache=True, log_operations=log_operations)
     return _all_active(ready, program, iterations)
@@ -55,12 +55,13 @@ def pagerank(placed: PlacedGraph, iterations: int = 10, cache: bool = False, log
 
 def _all_active(placed: PlacedGraph, program: VertexProgram, iterations: int) -> RunResult:
     """All vertices run in each superstep, so nothing needs scattering: gather and apply. The state is written in each, as two branches of the next read it."""
-    from .engine import RunLog, _Stage, initial_state
+    from .engine import RunLog, _plain, _Stage, initial_state
 
     stage = _Stage(placed, program)
     state = initial_state(placed, program)
     for _ in range(iterations):
-        state = stored(stage.applied(state, stage.gathered(stage.edges, state)), "state")
+        before, state = state, stored(_plain(stage.applied(state, stage.gathered(stage.edges, state))), "state")
+        discard(before)
     return RunResult(state, stage.edges, RunLog(), False)
 
 
@@ -125,8 +126,7 @@ def sssp_program(source: object, direction: str = "directed", weighted: bool = T
     sources = list(source) if isinstance(source, (list, tuple, set)) else [source]
 
     def scatter(me, old, edge, nbr):
-        through = me("dist") + length(edge)
-        return Scatter(activate=(me("dist") < old("dist")) & (through < nbr("dist")), delta={"dist": F.when(me("dist") <= old("dist"), through)})
+        return Scatter(activate=(me("dist") < old("dist")) & (me("dist") + length(edge) < nbr("dist")), delta="monotone")
 
     return VertexProgram(
         "sssp", init=lambda v: {"dist": F.when(v("id").isin(sources), 0.0).otherwise(far)},

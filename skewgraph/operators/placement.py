@@ -8,18 +8,31 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .graph import PropertyGraph, degrees
-from .storage import stored
+from .storage import bucketed, homes, stored
 
 
 @dataclass(frozen=True)
 class PlacedGraph:
-    """A graph whose edges have `part`, and routing: id, part, is_master, one row for each replica."""
+    """A graph whose edges have `part` (and, laid out by place(), HOME, which stands for the part in a bucketed table), and routing: id, part, is_master, one row for each replica."""
 
     graph: PropertyGraph
     routing: DataFrame
     p: int
 
 
+#: The column by which edges are bucketed; programs and measures don't see it.
+HOME = "_home"
+
+
+def home_of(spark: SparkSession, p: int) -> Column:
+    return F.array(*[F.lit(k).cast("int") for k in homes(spark, p)])[F.col("part")]
+
+
+def lay_out(edges: DataFrame, p: int) -> DataFrame:
+    """Edges with part as a table with a bucket for each part."""
+    return bucketed(edges.withColumn(HOME, home_of(edges.sparkSession, p)), p, HOME, "edges")
+
+
 def md5_32(x: Column) -> Column:
     """The first 32 bits of MD5 as a number; the same in any SQL dialect."""
     return F.conv(F.substring(F.md5(x.cast("string")), 1, 8), 16, 10).cast("long")
@@ -91,7 +104,7 @@ def place(graph: PropertyGraph, p: int, strategy: str = "random", **options) ->
         placed = (vertex_cut_random if strategy == "random" else vertex_cut_grid)(graph, p, **options)
     else:
         placed = {"oblivious": greedy.vertex_cut_oblivious, "coordinated": greedy.vertex_cut_coordinated, "sequential": greedy.vertex_cut_greedy}[strategy](graph, p, **options)
-    laid = stored(placed.edges.repartitionById(p, "part"), "placed")
+    laid = lay_out(placed.edges, p)
     return PlacedGraph(PropertyGraph(graph.vertices, laid), stored(build_routing(laid), "routing"), p)
 
 

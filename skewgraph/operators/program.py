@@ -26,22 +26,32 @@ ALGEBRA: dict[str, tuple[Callable, Callable, Callable]] = {
     "and": (F.bool_and, F.bool_and, lambda a, b: a & b),
     "or": (F.bool_or, F.bool_or, lambda a, b: a | b),
     "bit_or": (F.bit_or, F.bit_or, lambda a, b: a.bitwiseOR(b)),
+    "bit_xor": (F.bit_xor, F.bit_xor, lambda a, b: a.bitwiseXOR(b)),
     "union_set": (F.collect_set, lambda c: F.array_sort(F.array_distinct(F.flatten(F.collect_list(c)))), F.array_union),
     "concat": (F.collect_list, lambda c: F.flatten(F.collect_list(c)), F.concat),
 }
 #: Algebras with an inverse, where a change of a gathered value can be added to what was summed.
-GROUPS = {"sum": lambda new, old: new - old, "count": lambda new, old: new - old}
+GROUPS = {"sum": lambda new, old: new - old, "count": lambda new, old: new - old, "bit_xor": lambda new, old: new.bitwiseXOR(old)}
+#: Idempotent algebras: a value that has not receded may be added as it is.
+MONOTONE = {"min": lambda new, old: F.when(new <= old, new), "max": lambda new, old: F.when(new >= old, new)}
 #: Accumulators that grow with the degree.
 LINEAR = {"union_set", "concat"}
 
 
 @dataclass
 class Scatter:
-    """What scatter returns: who to activate, new edge columns, and the neighbour's change of accumulator (None clears it)."""
+    """What scatter returns: whether to activate the neighbour and the vertex itself, new edge columns, and the neighbour's change of accumulator.
+
+    delta: columns (null clears the neighbour's accumulator); None, which always
+    clears; "group", the difference of what the neighbour gathers now and before,
+    where the algebra has inverses; "monotone", what it gathers now, where least
+    or greatest values have not receded.
+    """
 
     activate: Column | None = None
     edge: dict[str, Column] = field(default_factory=dict)
-    delta: dict[str, Column] | None = None
+    delta: dict[str, Column] | str | None = None
+    activate_me: Column | None = None
 
 
 @dataclass
@@ -73,6 +83,14 @@ class VertexProgram:
     def group_delta(self) -> bool:
         return bool(self.combine) and all(a in GROUPS for a in self.combine.values())
 
+    def derived_delta(self, kind: str) -> dict[str, Column]:
+        """The neighbour's change of accumulator from its gather function, applied to this vertex's new and old values."""
+        now, before = (self.gather(access("nb_"), access("ed_"), access(side)) for side in ("me_", "old_"))
+        allowed = GROUPS if kind == "group" else MONOTONE
+        if kind not in ("group", "monotone") or (bad := {a for a in self.combine.values() if a not in allowed}):
+            raise ValueError(f"no {kind} delta for {sorted(bad) if kind in ('group', 'monotone') else kind}")
+        return {c: allowed[a](now[c], before[c]) for c, a in self.combine.items()}
+
 
 def access(prefix: str) -> Access:
     return lambda name: F.col(f"{prefix}{name}")

@@ -17,7 +17,46 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """Write df as Parquet and read it back with its own schema."""
     path = f"{shared_root(df.sparkSession)}/{name}-{uuid.uuid4().hex[:12]}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    return out
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Delete tables that stored() wrote and nothing will read again; others are left alone."""
+    for t in tables:
+        if (path := getattr(t, "_stored_at", None)) is not None:
+            spark = t.sparkSession
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+            t._stored_at = None
+
+
+def bucketed(df: DataFrame, n: int, column: str, name: str, there: bool = False) -> DataFrame:
+    """Write df in n buckets by an integer column, one file each, and read it back: joins and sums by that column and others move no row of it. there: rows are dealt so already."""
+    spark = df.sparkSession
+    # a join may cluster by some of its keys, here by the bucket column alone
+    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
+    table = f"skewgraph_{name}_{uuid.uuid4().hex[:12]}"
+    (df if there else df.repartition(n, column)).write.bucketBy(n, column).option("path", f"{shared_root(spark)}/{table}").saveAsTable(table)
+    return spark.table(table)
+
+
+_homes: dict[int, list[int]] = {}
+
+
+def homes(spark: SparkSession, n: int) -> list[int]:
+    """For each of n buckets the least number from 0 that Spark's hash puts there, so that n machines fill n buckets evenly."""
+    if n not in _homes:
+        found: dict[int, int] = {}
+        at = 0
+        while len(found) < n:
+            rows = spark.range(at, at + 64 * n).select(F.col("id").cast("int").alias("k")).groupBy(F.pmod(F.hash("k"), F.lit(n)).alias("b")).agg(F.min("k").alias("k")).collect()
+            for r in rows:
+                found[r["b"]] = min(found.get(r["b"], r["k"]), r["k"])
+            at += 64 * n
+        _homes[n] = [found[b] for b in range(n)]
+    return _homes[n]
 
 
 def lead_by_range(df: DataFrame, order: list[str], columns: list[str]) -> DataFrame:

@@ -57,6 +57,71 @@ def test_cache_saves_gathers_and_stays_true(spark, placed):
     assert engine.audit_cache(A.with_out_degree(placed), program, cached).isEmpty()
 
 
+def test_edges_do_not_move(spark, placed):
+    """With broadcasts off, no exchange stands above the scan of the edges; states and sums are exchanged."""
+    held = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        ready = A.with_out_degree(placed)
+        for program in (A.pagerank_program(1e-3), A.sssp_program("e"), A.components_program(), A.coloring_program()):
+            stage = engine._Stage(ready, program)
+            state = engine.stored(engine.initial_state(ready, program), "state")
+            rows, s = stage.scattered(stage.edges, state, state, state)
+            for df in (stage.gathered(stage.edges, state), stage.gathered(stage.edges, state, state.select("id")), stage.signalled(rows, s)):
+                lines = df._jdf.queryExecution().executedPlan().toString().split("\n")
+                depth = [len(x) - len(x.lstrip(" :+-")) for x in lines]
+                scans = [i for i, x in enumerate(lines) if "Scan" in x and "Bucketed: true" in x]
+                assert scans and not any("skewgraph_edges" in x and "Bucketed: false" in x for x in lines)
+                for i in scans:
+                    over, at = [], depth[i]
+                    for j in range(i - 1, -1, -1):
+                        if depth[j] < at:
+                            over.append(lines[j])
+                            at = depth[j]
+                    moved = [x for x in over if "Exchange" in x]
+                    # the one exchange is that of the parts' sums, above a sum by part
+                    assert len(moved) == 1 and "hashpartitioning(id" in moved[0] and any("_home" in x and "Aggregate" in x for x in over[: over.index(moved[0])])
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", held)
+
+
+def test_deltas_derived_from_gather(spark, placed):
+    for eps in (1e-5,):
+        program = A.pagerank_program(eps)
+        program.scatter = lambda me, old, edge, nbr: Scatter(activate=F.abs(me("change")) > eps, delta="group")
+        r = engine.run_sync(A.with_out_degree(placed), program, max_supersteps=None, cache=True)
+        assert r.converged and engine.audit_cache(A.with_out_degree(placed), program, r, digits=3).isEmpty()
+        assert {k: round(v, 3) for k, v in ranks(r.vertices).items()} == {k: round(v, 3) for k, v in exact_ranks(80).items()}
+    bad = A.coloring_program()
+    bad.scatter = lambda me, old, edge, nbr: Scatter(delta="group")
+    with pytest.raises(ValueError):
+        engine.run_sync(placed, bad, max_supersteps=1, cache=True)
+
+
+def test_a_vertex_activates_itself(spark, placed):
+    """Three rounds without a word to the neighbours."""
+    program = VertexProgram(
+        "count", init=lambda v: {"x": F.lit(0)}, apply=lambda me, acc: {"x": me("x") + 1}, scatter_nbrs=Dir.ALL,
+        scatter=lambda me, old, edge, nbr: Scatter(activate_me=me("x") < 3),
+    )
+    start = spark.createDataFrame([("a",), ("d",)], "id string")
+    for run in (engine.run_sync, engine.run_async, engine.run_async_serial):
+        r = run(placed, program, start=start)
+        assert r.converged and {x.id: x.x for x in r.vertices.collect()} == {"a": 3, "b": 0, "c": 0, "d": 3, "e": 0}
+
+
+@pytest.mark.parametrize("policy", ["random", "fifo", lambda me: F.abs(me("change"))])
+def test_asynchronous_caching(spark, placed, policy):
+    """Kept accumulators change with the deltas, and calls of gather are saved."""
+    ready, program = A.with_out_degree(placed), A.pagerank_program(1e-3)
+    plain = engine.run_async(ready, program, width=1, max_ticks=None, policy=policy)
+    cached = engine.run_async(ready, program, width=1, max_ticks=None, policy=policy, cache=True)
+    want = exact_ranks(100)
+    for r in (plain, cached):
+        assert r.converged and all(abs(v - want[k]) < 0.05 for k, v in ranks(r.vertices).items())
+    assert cost.cache_gain(plain, cached) > 0.3 and engine.audit_cache(ready, program, cached, digits=6).isEmpty()
+
+
 def test_missing_delta_clears_the_cache(spark, placed):
     program = A.pagerank_program(1e-9)
     program.scatter = lambda me, old, edge, nbr: Scatter(activate=F.lit(True), delta={"total": F.when(F.col("id") != "a", me("change"))})

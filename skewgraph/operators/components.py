@@ -8,10 +8,12 @@ no group is gathered in one place. Rounds end in a table of the shared folder.
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .storage import stored
+from .storage import discard, stored
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
@@ -26,20 +28,24 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
 
 
-def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int | None = None) -> DataFrame:
     """id, component (least id reachable) of every vertex that has an edge to another.
 
     Loops and edges with a null end link nothing. An empty table gives an empty one.
+    Rounds go on until nothing changes; a given max_rounds that is too small raises an error.
     """
     greater, lesser = F.greatest(src, dst).cast("long"), F.least(src, dst).cast("long")
     current = stored(edges.where(F.col(src).isNotNull() & F.col(dst).isNotNull() & (F.col(src) != F.col(dst))).select(greater.alias("u"), lesser.alias("v")).distinct(), "edges")
     before = None
-    for _ in range(max_rounds):
+    for done in count():
         mark = current.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if before == mark:
             break
+        if done == max_rounds:
+            raise RuntimeError(f"components have not converged in {max_rounds} rounds")
         before = mark
-        current = stored(_small_star(_large_star(current)), "edges")
+        spent, current = current, stored(_small_star(_large_star(current)), "edges")
+        discard(spent)
     labelled = current.select(F.col("u").alias("id"), F.col("v").alias("component"))
     roots = labelled.select(F.col("component").alias("id"), "component").distinct()
     return labelled.unionByName(roots)

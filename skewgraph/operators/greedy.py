@@ -7,7 +7,9 @@ then any at all, and takes the least loaded of those. One loader over all edges
 is the sequential method; loaders that know nothing of each other are the
 oblivious one; loaders that exchange what they know after every batch are the
 coordinated one. A cap on loads (slack times the mean) may be enforced; the
-edge then goes to the least loaded machine.
+edge then goes to the machine with most room. Loaders that share machines share
+the room that is left: each gets whole places in proportion to its edges, which
+add up to the room, so no batch can overfill a machine.
 """
 
 from __future__ import annotations
@@ -24,8 +26,9 @@ from .storage import stored
 
 
 class Loader:
-    def __init__(self, p: int, cap: float | None = None) -> None:
-        self.p, self.cap = p, cap
+    def __init__(self, p: int, limits: list[float] | None = None, scale: int = 1) -> None:
+        """limits: the load that each machine may reach here; scale: loaders that see equal shares of each vertex's edges."""
+        self.p, self.limits, self.scale = p, limits, scale
         self.machines: dict[object, int] = {}
         self.seen: dict[object, int] = {}
         self.loads = [0] * p
@@ -42,8 +45,8 @@ class Loader:
         wanted = self._candidates(a, b, left_src, left_dst)
         loads = self.loads
         best = min((m for m in range(self.p) if wanted >> m & 1), key=loads.__getitem__)
-        if self.cap is not None and loads[best] + 1 > self.cap:
-            best = min(range(self.p), key=loads.__getitem__)
+        if self.limits is not None and loads[best] + 1 > self.limits[best]:
+            best = max(range(self.p), key=lambda m: self.limits[m] - loads[m])
         bit = 1 << best
         self.machines[src], self.machines[dst] = a | bit, b | bit
         loads[best] += 1
@@ -55,7 +58,7 @@ class Loader:
         for src, dst, ds, dd in edges:
             s, d = self.seen.get(src, 0), self.seen.get(dst, 0)
             self.seen[src], self.seen[dst] = s + 1, d + 1
-            out.append(self.put(src, dst, ds - s, dd - d) if mode == "remaining" else self.put(src, dst, -s, -d))
+            out.append(self.put(src, dst, ds - self.scale * s, dd - self.scale * d) if mode == "remaining" else self.put(src, dst, -s, -d))
         return out
 
 
@@ -74,7 +77,7 @@ def _assign(edges: DataFrame, p: int, mode: str, cap_total: int | None, slack: f
     cap = None if slack is None else max(1.0, slack * cap_total / p / loaders)
 
     def run(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        loader = Loader(p, cap)
+        loader = Loader(p, None if cap is None else [cap] * p, loaders)
         for b in bs:
             t = pa.Table.from_batches([b])
             rows = list(zip(*(t.column(c).to_pylist() for c in ("src", "dst", "_ds", "_dd"))))
@@ -101,15 +104,25 @@ def vertex_cut_oblivious(graph: PropertyGraph, p: int, loaders: int = 8, mode: s
 
 
 def machine_bits(placed: DataFrame, p: int, known: DataFrame | None = None) -> DataFrame:
-    """id, machines: the machines of each vertex as the bits of numbers of 62 each, added to what is known."""
+    """id, machines (of each vertex, as the bits of numbers of 62 each) and seen (its edges placed), added to what is known."""
     words = -(-p // 62)
     bit = [F.when(F.floor(F.col("part") / 62) == i, F.expr("shiftleft(1L, cast(part % 62 as int))")).otherwise(F.lit(0).cast("long")) for i in range(words)]
-    ends = placed.select(F.col("src").alias("id"), "part").unionByName(placed.select(F.col("dst").alias("id"), "part")).groupBy("id").agg(*[F.bit_or(b).alias(f"w{i}") for i, b in enumerate(bit)])
-    ends = ends.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"))
+    ends = placed.select(F.col("src").alias("id"), "part").unionByName(placed.select(F.col("dst").alias("id"), "part")).groupBy("id").agg(*[F.bit_or(b).alias(f"w{i}") for i, b in enumerate(bit)], F.count("*").alias("seen"))
+    ends = ends.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"), "seen")
     if known is None:
         return ends
-    both = ends.unionByName(known).groupBy("id").agg(*[F.bit_or(F.col("machines")[i]).alias(f"w{i}") for i in range(words)])
-    return both.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"))
+    both = ends.unionByName(known).groupBy("id").agg(*[F.bit_or(F.col("machines")[i]).alias(f"w{i}") for i in range(words)], F.sum("seen").alias("seen"))
+    return both.select("id", F.array(*[f"w{i}" for i in range(words)]).alias("machines"), "seen")
+
+
+def room_shares(room: list[int], counts: list[int]) -> list[list[int]]:
+    """For each loader the places that it gets on each machine: in proportion to its edges, whole, and adding up to the machine's room."""
+    total, at, out = max(1, sum(counts)), 0, []
+    for n in counts:
+        # machines round at evenly spread offsets, so that a loader's places add up to its share as well
+        out.append([int(r * (at + n) / total + m / len(room)) - int(r * at / total + m / len(room)) for m, r in enumerate(room)])
+        at += n
+    return out
 
 
 def loads_of(placed: DataFrame, p: int) -> list[int]:
@@ -126,28 +139,34 @@ def place_batch(batch: DataFrame, p: int, known: DataFrame | None, loads: list[i
     """
     names = batch.columns
     if known is None:
-        batch = batch.withColumn("_sm", F.lit(None).cast("array<long>")).withColumn("_dm", F.lit(None).cast("array<long>"))
+        batch = batch.withColumns({c: F.lit(None).cast("array<long>") for c in ("_sm", "_dm")} | {c: F.lit(0).cast("long") for c in ("_sn", "_dn")})
     else:
-        batch = batch.join(known.withColumnsRenamed({"id": "src", "machines": "_sm"}), "src", "left").join(known.withColumnsRenamed({"id": "dst", "machines": "_dm"}), "dst", "left")
-    batch = batch.select(*names, "_sm", "_dm")
+        batch = batch.join(known.withColumnsRenamed({"id": "src", "machines": "_sm", "seen": "_sn"}), "src", "left").join(known.withColumnsRenamed({"id": "dst", "machines": "_dm", "seen": "_dn"}), "dst", "left")
+    batch = batch.select(*names, "_sm", "_dm", "_sn", "_dn")
     schema = StructType([*batch.schema.fields, StructField("part", IntegerType())])
-    shared = batch.sparkSession.sparkContext.broadcast(list(loads))
+    per = {r["_loader"]: r["n"] for r in batch.groupBy("_loader").agg(F.count("*").alias("n")).collect()}
+    n_loaders = max(per, default=0) + 1
+    shares = None if cap is None else room_shares([max(0, int(cap) - x) for x in loads], [per.get(k, 0) for k in range(n_loaders)])
+    shared = batch.sparkSession.sparkContext.broadcast((list(loads), shares))
 
     def run(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        loader = Loader(p, cap)
-        loader.loads = list(shared.value)
+        from pyspark import TaskContext
+
+        held, share = shared.value
+        loader = Loader(p, None if share is None else [a + b for a, b in zip(held, share[TaskContext.get().partitionId()])], n_loaders)
+        loader.loads = list(held)
         for b in bs:
             t = pa.Table.from_batches([b])
-            for c, m in (("src", "_sm"), ("dst", "_dm")):
-                for v, bits in zip(t.column(c).to_pylist(), t.column(m).to_pylist()):
+            for c, m, n in (("src", "_sm", "_sn"), ("dst", "_dm", "_dn")):
+                for v, bits, seen in zip(*(t.column(x).to_pylist() for x in (c, m, n))):
                     if bits and v not in loader.machines:
                         loader.machines[v] = sum(w << 62 * i for i, w in enumerate(bits))
+                        loader.seen[v] = seen / n_loaders  # the scale counts what all loaders have seen
             rows = list(zip(*(t.column(c).to_pylist() for c in ("src", "dst", "_ds", "_dd"))))
             yield from t.append_column("part", pa.array(loader.take(rows, mode), pa.int32())).to_batches()
 
-    n_loaders = (batch.agg(F.max("_loader")).first()[0] or 0) + 1
     dealt = batch.repartitionById(int(n_loaders), "_loader").sortWithinPartitions(*edge_order())
-    return stored(dealt.mapInArrow(run, schema).drop("_sm", "_dm"), "batch")
+    return stored(dealt.mapInArrow(run, schema).drop("_sm", "_dm", "_sn", "_dn"), "batch")
 
 
 def vertex_cut_coordinated(graph: PropertyGraph, p: int, loaders: int = 8, batches: int = 4, mode: str = "remaining", slack: float | None = None) -> PropertyGraph:

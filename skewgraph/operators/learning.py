@@ -20,9 +20,11 @@ class Factors:
 
 def _start(ids: DataFrame, d: int, seed: int) -> DataFrame:
     """Reproducible start vectors from hashes of the ids."""
-    unit = F.shiftrightunsigned(F.xxhash64("id", F.lit(seed)), 11)
-    parts = [(F.pmod(F.xxhash64(F.col("id"), F.lit(seed), F.lit(k)), F.lit(1 << 20)) / float(1 << 20) - 0.5) * 0.2 + 0.5 for k in range(d)]
-    return ids.withColumn("_u", unit).select("id", F.array(*parts).alias("factor"))
+    return ids.select("id", _start_vector(F.col("id"), d, seed).alias("factor"))
+
+
+def _start_vector(key, d: int, seed: int):
+    return F.array(*[(F.pmod(F.xxhash64(key, F.lit(seed), F.lit(k)), F.lit(1 << 20)) / float(1 << 20) - 0.5) * 0.2 + 0.5 for k in range(d)])
 
 
 def normal_equations(ratings: DataFrame, fixed: DataFrame, d: int) -> DataFrame:
@@ -33,10 +35,9 @@ def normal_equations(ratings: DataFrame, fixed: DataFrame, d: int) -> DataFrame:
     return j.groupBy("id").agg(*terms, F.count("*").alias("n"))
 
 
-def solve(sums: DataFrame, d: int, ridge: float, by_degree: bool = False) -> DataFrame:
-    """id, factor: (A + ridge I) x = b for each row, a batch at a time."""
+def _solver(d: int, ridge: float, by_degree: bool):
+    """(A + ridge I) x = b for each row of sums, a batch at a time."""
     upper = [(i, k) for i in range(d) for k in range(i, d)]
-    columns = [f"a{i}_{k}" for i, k in upper] + [f"b{i}" for i in range(d)] + ["n"]
 
     @F.pandas_udf("array<double>")
     def solved(*cols):
@@ -51,7 +52,13 @@ def solve(sums: DataFrame, d: int, ridge: float, by_degree: bool = False) -> Dat
         x = np.linalg.solve(a, b[:, :, None])[:, :, 0] if len(m) else b
         return pd.Series(list(x))
 
-    return sums.select("id", solved(*columns).alias("factor"))
+    return solved
+
+
+def solve(sums: DataFrame, d: int, ridge: float, by_degree: bool = False) -> DataFrame:
+    """id, factor of each row of normal equations."""
+    columns = [f"a{i}_{k}" for i in range(d) for k in range(i, d)] + [f"b{i}" for i in range(d)] + ["n"]
+    return sums.select("id", _solver(d, ridge, by_degree)(*columns).alias("factor"))
 
 
 def als(edges: DataFrame, d: int = 4, ridge: float = 0.1, sweeps: int = 5, seed: int = 1, by_degree: bool = False, trace: bool = False) -> Factors:
@@ -68,6 +75,28 @@ def als(edges: DataFrame, d: int = 4, ridge: float = 0.1, sweeps: int = 5, seed:
     return Factors(left, right, errors)
 
 
+def als_program(d: int, ridge: float = 0.1, eps: float = 1e-2, seed: int = 1):
+    """One vertex's least squares given its neighbours' factors, for any engine: gather sums outer products, apply solves, and a neighbour is activated while the factor moves by over eps."""
+    from .graph import Dir
+    from .program import Scatter, VertexProgram
+
+    upper = [(i, k) for i in range(d) for k in range(i, d)]
+    sums = [f"a{i}_{k}" for i, k in upper] + [f"b{i}" for i in range(d)] + ["n"]
+
+    def gather(me, edge, nbr):
+        f = nbr("factor")
+        return {f"a{i}_{k}": f[i] * f[k] for i, k in upper} | {f"b{i}": f[i] * edge("weight") for i in range(d)} | {"n": F.lit(1.0)}
+
+    def moved(me, old):
+        return F.aggregate(F.zip_with(me("factor"), old("factor"), lambda a, b: F.abs(a - b)), F.lit(0.0), lambda t, x: F.greatest(t, x))
+
+    return VertexProgram(
+        "als", init=lambda v: {"factor": _start_vector(v("id"), d, seed)}, gather_nbrs=Dir.ALL, gather=gather, combine=dict.fromkeys(sums, "sum"),
+        apply=lambda me, acc: {"factor": F.when(acc("n") > 0, _solver(d, ridge, False)(*[F.coalesce(acc(c), F.lit(0.0)) for c in sums])).otherwise(me("factor"))},
+        scatter_nbrs=Dir.ALL, scatter=lambda me, old, edge, nbr: Scatter(activate=moved(me, old) > eps),
+    )
+
+
 def predictions(edges: DataFrame, left: DataFrame, right: DataFrame) -> DataFrame:
     j = edges.join(left.withColumnsRenamed({"id": "src", "factor": "fl"}), "src").join(right.withColumnsRenamed({"id": "dst", "factor": "fr"}), "dst")
     return j.withColumn("predicted", F.aggregate(F.zip_with("fl", "fr", lambda a, b: a * b), F.lit(0.0), lambda t, v: t + v))

@@ -271,9 +271,32 @@ def q_fanin(spark, sf_dir):
     return degrees(synthetic.zipf_fanin(spark, V, 2.0).edges).groupBy("out_degree").agg(F.count("*").alias("n_vertices"))
 
 
-@query("zipf_density_vs_theory", S.zipf([8], ALPHAS, V) + " select alpha, round(h1 / h, 6) as expected_density from g")
+@query("zipf_density_vs_theory", S.zipf([8], ALPHAS, V) + " select alpha, round(h1 / h, 6) as expected_density, true as observed_near from g")
 def q_zipf_density(spark, sf_dir):
-    return rounded(P.zipf_norms(spark, ALPHAS, V).select("alpha", (F.col("h1") / F.col("h")).alias("expected_density")))
+    """Edges a vertex of generated graphs, beside what the law gives; heavy tails are wide, so near means within a third."""
+    out = None
+    for alpha in ALPHAS:
+        e = synthetic.zipf_fanout(spark, V, alpha).edges.agg((F.count("*") / V).alias("observed"))
+        row = P.zipf_norms(spark, [alpha], V).select("alpha", (F.col("h1") / F.col("h")).alias("expected_density")).join(e)
+        row = row.select("alpha", "expected_density", (F.abs(F.col("observed") / F.col("expected_density") - 1) < 1 / 3).alias("observed_near"))
+        out = row if out is None else out.unionByName(row)
+    return rounded(out)
+
+
+_CUTS = {"sequential": lambda g, p: G.vertex_cut_greedy(g, p, slack=1.1), "oblivious": lambda g, p: G.vertex_cut_oblivious(g, p, 4, slack=1.1), "coordinated": lambda g, p: G.vertex_cut_coordinated(g, p, 4, 3, slack=1.1)}
+
+
+@query("greedy_guarantees", " union all ".join(f"(select '{k}' as placement, n.* from ({S.graph('G_link')} select count(*) as n_edges, count(distinct src || '|' || dst) as n_pairs, true as fewer_than_random, true as within_cap from e) n)" for k in _CUTS))
+def q_guarantees(spark, sf_dir):
+    """Each greedy cut keeps every edge once, needs fewer replicas than random placement and fills no machine over its cap."""
+    g, p, out = graph(spark, sf_dir, "G_link"), 8, None
+    random = P.replication_factor(P.vertex_cut_random(g, p).edges).select(F.col("replication").alias("r"))
+    for kind, cut in _CUTS.items():
+        e = stored(cut(g, p).edges, "placed")
+        row = e.agg(F.count("*").alias("n_edges"), F.countDistinct("src", "dst").alias("n_pairs")).join(P.replication_factor(e).select("replication")).join(random).join(P.imbalance(e, p).select("max_load", F.col("n_edges").alias("n")))
+        row = row.select(F.lit(kind).alias("placement"), "n_edges", "n_pairs", (F.col("replication") <= F.col("r")).alias("fewer_than_random"), (F.col("max_load") <= 1.1 * F.col("n") / p + 1).alias("within_cap"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 # -- PageRank ----------------------------------------------------------------
@@ -474,12 +497,29 @@ def q_components(spark, sf_dir):
     return A.components(graph(spark, sf_dir, "G_link").edges)
 
 
-@query("kcore")
+_CORE, _PEELINGS = 5, 40
+
+
+def _core_sql() -> str:
+    out = S.graph("G_link") + ", k0 as materialized (select distinct least(src, dst) as a, greatest(src, dst) as b from e where src <> dst)"
+    for i in range(1, _PEELINGS + 1):
+        out += f", d{i} as materialized (select id, count(*) as n from (select a as id from k{i - 1} union all select b from k{i - 1}) group by id), k{i} as materialized (select a, b from k{i - 1} join d{i} x on x.id = a and x.n >= {_CORE} join d{i} y on y.id = b and y.n >= {_CORE})"
+    return out + f" select id, count(*) as core_degree from (select a as id from k{_PEELINGS} union all select b from k{_PEELINGS}) group by id"
+
+
+@query("kcore", _core_sql())
 def q_kcore(spark, sf_dir):
-    return A.kcore(graph(spark, sf_dir, "G_user").edges, 60)
+    return A.kcore(graph(spark, sf_dir, "G_link").edges, _CORE)
+
+
+def _labels_sql(rounds: int) -> str:
+    out = S.graph("G_link") + ", ends as (select src as id, dst as nbr from e where src <> dst union all select dst, src from e where src <> dst), l0 as (select id, id as label from v)"
+    for i in range(1, rounds + 1):
+        out += f", t{i} as (select ends.id, label, count(*) as n from ends join l{i - 1} x on x.id = ends.nbr group by ends.id, label), m{i} as (select id, label from t{i} qualify row_number() over (partition by id order by n desc, label) = 1), l{i} as materialized (select x.id, coalesce(m.label, x.label) as label from l{i - 1} x left join m{i} m on m.id = x.id)"
+    return out + f" select id, label from l{rounds}"
 
 
-@query("label_propagation")
+@query("label_propagation", _labels_sql(4))
 def q_labels(spark, sf_dir):
     return A.label_propagation(placed(spark, sf_dir, "G_link"), 4)
 

@@ -169,11 +169,28 @@ def w14(spark, sf_dir):
 
 @query("w15_async_throughput")
 def w15(spark, sf_dir):
-    """User operations of asynchronous PageRank per tick."""
-    pg = placed(spark, sf_dir, "G_star")
-    r = A.pagerank_dynamic(pg, 1e-2, engine="async", width=200, max_ticks=12)
-    rows = [(x["tick"], int(x["gather"]), int(x["apply"]), int(x["scatter"])) for x in r.log.rows]
-    return table(spark, rows, "tick int, gather long, apply long, scatter long")
+    """User operations of asynchronous PageRank per tick, with and without kept accumulators, until no vertex is wanted."""
+    rows = []
+    for machines in (2,):
+        pg = placed(spark, sf_dir, "G_star", machines)
+        width = pg.graph.vertices.count()
+        for cache in (False, True):
+            r, s = C.timed(lambda pg=pg, cache=cache, width=width: A.pagerank_dynamic(pg, 1e-2, engine="async", width=width, max_ticks=None, cache=cache))
+            rows += [(machines, cache, x["tick"], int(x["gather"]), int(x["apply"]), int(x["scatter"]), r.converged, round(sum(C.operations(r).values()) / s, 1)) for x in r.log.rows]
+    return table(spark, rows, "machines int, cache boolean, tick int, gather long, apply long, scatter long, converged boolean, operations_per_second double")
+
+
+@query("als_engines")
+def als_engines(spark, sf_dir):
+    """Error and operations of least squares on the asynchronous and the serializable engine in their first six ticks, for several numbers of dimensions."""
+    pg = placed(spark, sf_dir, "G_star", 2)
+    width, rows = pg.graph.vertices.count(), []
+    for d in (2, 5):
+        for name in ("async", "async_serial"):
+            r, s = C.timed(lambda d=d, name=name: E.run(pg, L.als_program(d, 0.1, 0.1), name, width=width, max_ticks=6))
+            n = C.operations(r)
+            rows.append((d, name, len(r.log.rows), r.converged, sum(n.values()), round(sum(n.values()) / s, 1), round(L.als_rmse(pg.graph.edges, r.vertices, r.vertices).first().rmse, 6)))
+    return table(spark, rows, "d int, engine string, ticks int, converged boolean, operations long, operations_per_second double, rmse double")
 
 
 @query("w16_coloring_engines")

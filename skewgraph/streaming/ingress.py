@@ -125,24 +125,27 @@ def run_to_parquet(df: DataFrame, path: str, checkpoint: str, mode: str = "appen
 def coordinated_batches(edges: DataFrame, p: int, path: str, checkpoint: str, loaders: int = 4) -> StreamingQuery:
     """Coordinated greedy over micro-batches: loaders start each batch from the machines that all earlier ones gave.
 
-    After a restart, that table is made again from what has been written.
+    A batch owns the folder of its number and overwrites it, so one that is
+    played again leaves its edges once. After a restart, the loaders' table is
+    made again from what earlier batches have written.
     """
     from ..operators import greedy
     from ..operators.storage import stored
 
-    held: dict[str, object] = {}
+    held: dict[str, object] = {"after": None}
 
     def place(batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession
-        if "loads" not in held:
-            written = spark.read.parquet(path) if number else None
+        if held["after"] != number - 1:
+            written = spark.read.parquet(path).where(F.col("batch") < number) if number else None
             held["known"] = None if written is None else stored(greedy.machine_bits(written, p), "machines")
             held["loads"] = [0] * p if written is None else greedy.loads_of(written, p)
         fresh = batch.select("src", "dst").distinct().withColumns({"_ds": F.lit(0), "_dd": F.lit(0), "_loader": F.pmod(F.xxhash64(F.lit(7), "src", "dst"), F.lit(loaders)).cast("int")})
-        done = greedy.place_batch(fresh, p, held["known"], held["loads"]).select("src", "dst", "part", F.lit(number).alias("batch"))
-        done.write.mode("append").parquet(path)
+        done = greedy.place_batch(fresh, p, held["known"], held["loads"]).select("src", "dst", "part")
+        done.write.mode("overwrite").parquet(f"{path}/batch={number}")
         held["known"] = stored(greedy.machine_bits(done, p, held["known"]), "machines")
         held["loads"] = [a + b for a, b in zip(held["loads"], greedy.loads_of(done, p))]
+        held["after"] = number
 
     q = edges.writeStream.foreachBatch(place).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()

@@ -28,3 +28,30 @@ def test_lda_keeps_tokens_and_finds_planted_topics(spark):
     by = {(x.k, x.t): x["count"] for x in one.groupBy(F.substring("term", 1, 1).alias("k"), "t").count().collect()}
     best = {k: max(by.get((k, 0), 0), by.get((k, 1), 0)) for k in "xy"}
     assert sum(best.values()) > 0.8 * 800
+
+
+def test_als_on_the_engines(spark):
+    """One vertex's least squares as a vertex-program: a superstep of all vertices is a step from the factors before it, and the asynchronous engines come to a like error."""
+    import numpy as np
+
+    from skewgraph.operators import engine
+    from skewgraph.operators.graph import PropertyGraph
+    from skewgraph.operators.placement import place
+
+    r = np.random.default_rng(3)
+    rows = [(f"u{i}", f"v{j}", float(r.integers(1, 6))) for i in range(6) for j in range(5) if r.random() < 0.8]
+    g = PropertyGraph.from_edges(spark.createDataFrame(rows, "src string, dst string, weight double"))
+    pg, program = place(g, 2), L.als_program(2, 0.1, 0.05)
+    start = {x.id: np.array(x.factor) for x in engine.initial_state(pg, program).collect()}
+    once = {x.id: np.array(x.factor) for x in engine.run_sync(pg, program, max_supersteps=1).vertices.collect()}
+    for v in start:
+        f = np.array([start[b if a == v else a] for a, b, _ in rows if v in (a, b)])
+        y = np.array([w for a, b, w in rows if v in (a, b)])
+        assert np.allclose(once[v], np.linalg.solve(f.T @ f + 0.1 * np.eye(2), f.T @ y))
+
+    def error(result):
+        x = result.vertices
+        return L.als_rmse(g.edges, x, x).first().rmse
+
+    serial = engine.run_async_serial(pg, program, max_ticks=60)
+    assert error(serial) < 1.3

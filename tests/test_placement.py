@@ -102,6 +102,31 @@ def test_cap_on_loads(spark):
     assert placement.imbalance(e, 8).first().imbalance <= 1.1 + 8 / g.edges.count()
 
 
+@pytest.mark.parametrize("loaders", [1, 4, 16])
+def test_cap_is_shared_by_loaders(spark, loaders):
+    g = random_graph(spark, 300, 6000)
+    n, p, slack = g.edges.count(), 16, 1.05
+    e = greedy.vertex_cut_coordinated(g, p, loaders, 3, slack=slack).edges
+    assert e.count() == n and placement.imbalance(e, p).first().imbalance <= slack + p / n
+
+
+def test_room_shares_add_up():
+    for room, counts in (([7, 0, 5, 100], [3, 9, 0, 1]), ([10] * 32, [20] * 16), ([1, 2], [0])):
+        shares = greedy.room_shares(room, counts)
+        assert sum(counts) == 0 or [sum(x[m] for x in shares) for m in range(len(room))] == room
+        assert all(abs(sum(x) - sum(room) * n / max(1, sum(counts))) <= 2 for x, n in zip(shares, counts))
+
+
+def test_loaders_remember_what_earlier_batches_placed(spark):
+    """machine_bits carries the edges seen, so that remaining ones are counted over all batches."""
+    g = random_graph(spark, 60, 400)
+    e = placement.vertex_cut_random(g, 4).edges
+    first, second = e.where("part < 2"), e.where("part >= 2")
+    both = greedy.machine_bits(second, 4, greedy.machine_bits(first, 4))
+    want = {r.id: r.degree for r in degrees(e).collect()}
+    assert {r.id: r.seen for r in both.collect()} == want
+
+
 def test_four_cases_of_a_loader():
     x = greedy.Loader(4)
     assert x.put("a", "b", 1, 1) == 0  # neither is known: the least loaded

@@ -13,7 +13,10 @@ from pyspark.sql import DataFrame, SparkSession
 #: Upper bounds of one Arrow batch handed to Python, so that a run of very long
 #: documents can't fill a worker's memory.
 BATCH_ROWS = 2500
-BATCH_BYTES = 4 << 20
+BATCH_BYTES = 2 << 20
+#: Rows that a Parquet scan decodes at once, and bytes of a row group: texts are long, and large arrays make an executor's heap grow for good.
+SCAN_ROWS = 512
+GROUP_BYTES = 16 << 20
 
 #: The ASCII white space that separates words.
 LOWER_ASCII = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
@@ -30,13 +33,14 @@ def broadcast(spark: SparkSession, value):
 
 
 def prepare(spark: SparkSession) -> None:
-    """Set the run-time settings that bound Arrow batches, and free what earlier operators have broadcast."""
+    """Set the run-time settings that bound batches, and free what earlier operators have broadcast."""
     while _sent:
         old = _sent.pop()
         if old._sc is spark.sparkContext and old._sc._jsc is not None:
             old.unpersist()
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    spark.conf.set("spark.sql.parquet.columnarReaderBatchSize", str(SCAN_ROWS))
 
 
 def shared_dir(spark: SparkSession, name: str) -> str:
@@ -57,7 +61,7 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """Write a table to the shared folder and read it back: lineage ends here."""
     spark = df.sparkSession
     path = shared_dir(spark, name)
-    df.write.parquet(path)
+    df.write.option("parquet.block.size", GROUP_BYTES).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

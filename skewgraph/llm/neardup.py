@@ -195,11 +195,11 @@ def beside(pairs: DataFrame, values: DataFrame, key: str) -> DataFrame:
 
 
 def promising(pairs: DataFrame, signed: DataFrame, percent: int) -> DataFrame:
-    """Those of the stored candidate pairs whose signatures agree often enough to be worth reading their texts."""
-    sketches = signed.where("n_shingles > 0 and doc_id is not null").select("doc_id", "sketch").distinct()
-    half = common.stored(beside(pairs, sketches.withColumnRenamed("sketch", "sa"), "a"), "half")
-    both = beside(half, sketches.withColumnRenamed("sketch", "sb"), "b")
-    return both.where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b").distinct()
+    """Those of the stored candidate pairs whose sizes and signatures are like enough to be worth reading their texts."""
+    sketches = signed.where("n_shingles > 0 and doc_id is not null").select("doc_id", "n_shingles", "sketch").distinct()
+    half = common.stored(beside(pairs, sketches.withColumnsRenamed({"sketch": "sa", "n_shingles": "na"}), "a"), "half")
+    both = beside(half, sketches.withColumnsRenamed({"sketch": "sb", "n_shingles": "nb"}), "b")
+    return both.where(100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")).where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b").distinct()
 
 
 def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -317,21 +317,19 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     shared = members.where("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("b"), F.max("rep").alias("a")).where("a > b").select("a", "b")
     reps = filled.select("h1", "h2", F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bands").join(classes, ["h1", "h2", "rep"]).select("rep", "n", F.explode("bands").alias("key"))
     # buckets of one class are no candidates
-    sizes = reps.groupBy("key").agg(F.min(F.struct("rep", "n")).alias("least"), F.max("rep").alias("greatest")).where("least.rep < greatest").select("key", F.col("least.rep").alias("lead"), F.col("least.n").alias("lead_n"))
+    sizes = reps.groupBy("key").agg(F.min("rep").alias("lead"), F.max("rep").alias("greatest")).where("lead < greatest").drop("greatest")
     buckets = common.stored(reps.join(sizes, "key").distinct(), "buckets")
-    close = 100 * F.least("n", "lead_n") >= percent * F.greatest("n", "lead_n")
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         tested = common.stored(pairs.distinct(), "pairs")
         return common.stored(verify(common.stored(promising(tested, signed, percent), "promising"), docs, width, percent), "links")
 
-    links = confirmed(buckets.where((F.col("rep") != F.col("lead")) & close).select(F.col("rep").alias("a"), F.col("lead").alias("b"))).unionByName(common.stored(shared, "shared"))
+    links = confirmed(buckets.where("rep <> lead").select(F.col("rep").alias("a"), F.col("lead").alias("b"))).unionByName(common.stored(shared, "shared"))
     open_ = _apart(buckets, links)
     # members outside the largest component meet some of it; the order is one for all buckets, so that these mostly are the same few
-    order = F.struct(F.xxhash64(F.lit(3), "rep"), "rep", "n")
+    order = F.struct(F.xxhash64(F.lit(3), "rep"), "rep")
     first = open_.where("c = big").groupBy("key").agg(F.min(order).alias("x0"), *[F.min(F.when(F.pmod(F.xxhash64(F.lit(4), "rep"), F.lit(LEADERS)) == i, order)).alias(f"x{i}") for i in range(1, LEADERS)])
     met = open_.where("c <> big").join(first.select("key", F.explode(F.array_compact(F.array_distinct(F.array(*[f"x{i}" for i in range(LEADERS)])))).alias("x")), "key")
-    met = met.where(100 * F.least("n", "x.n") >= percent * F.greatest("n", "x.n"))
     links = links.unionByName(confirmed(met.select(F.greatest("rep", "x.rep").alias("a"), F.least("rep", "x.rep").alias("b"))))
     within = common.stored(_links_within(_apart(buckets, links), docs, width, percent), "within")
     links = links.unionByName(common.stored(verify(within, docs, width, percent), "links"))

@@ -46,7 +46,7 @@ MAX_CELLS = 1 << 30
 CELLS = 2.5
 SEGMENT = 1 << 22
 #: Cells that a partition holds before it sends them.
-HELD = 3_000_000
+HELD = 2_000_000
 #: Bytes of text that are split into words at once.
 SPLIT_BYTES = 1 << 20
 #: Windows of which a bucket of the exact pass holds the kept ones.
@@ -69,14 +69,18 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 def windows(texts: list[bytes | None], width: int = WINDOW) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Of the texts' windows, in order: two hashes, the text's place in the list, the first word's place in the text."""
-    parts, lo, size = [], 0, 0
+    return tuple(np.concatenate(x) for x in zip(*([*_in_parts(texts, width)] or [_windows([], width)])))
+
+
+def _in_parts(texts: list[bytes | None], width: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """The same for some of the texts after the other, so that little is held at once."""
+    lo = size = 0
     for hi, text in enumerate(texts, 1):
         size += len(text or b"")
         if size >= SPLIT_BYTES or hi == len(texts):
             h1, h2, owner, at = _windows(texts[lo:hi], width)
-            parts.append((h1, h2, owner + lo, at))
+            yield h1, h2, owner + lo, at
             lo, size = hi, 0
-    return tuple(np.concatenate(x) for x in zip(*(parts or [_windows([], width)])))
 
 
 def _windows(texts: list[bytes | None], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -144,13 +148,13 @@ def sketch(docs: DataFrame, n_windows: int, width: int = WINDOW) -> tuple[int, n
 
         size = 0
         for b in common.tidied(bs):
-            h1, h2, _, _ = windows(common.utf8(b.column(0)), width)
-            if len(h1):
-                held.append(cells(h1, h2, n_cells))
-                size += len(h1)
-            if size >= HELD:
-                yield from common.batches(send(), schema, 16)
-                held, size = [], 0
+            for h1, h2, _, _ in _in_parts(common.utf8(b.column(0)), width):
+                if len(h1):
+                    held.append(cells(h1, h2, n_cells))
+                    size += len(h1)
+                if size >= HELD:
+                    yield from common.batches(send(), schema, 16)
+                    held, size = [], 0
         if held:
             yield from common.batches(send(), schema, 16)
 
@@ -193,9 +197,8 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
         for b in common.tidied(bs):
             ids = np.array([_NULL_ID if i is None else i for i in b.column(0).to_pylist()], dtype=np.int64)
             keys = b.column(2).to_numpy()
-            h1, h2, owner, at = windows(common.utf8(b.column(1)), width)
-            keep = kept_by(shared.value, n_cells, h1, h2)
-            h1, h2, owner, at = h1[keep], h2[keep], owner[keep], at[keep]
+            kept = [tuple(x[kept_by(shared.value, n_cells, part[0], part[1])] for x in part) for part in _in_parts(common.utf8(b.column(1)), width)]
+            h1, h2, owner, at = (np.concatenate(x) for x in zip(*(kept or [_windows([], width)])))
             rows: list[tuple[int, int, bytes]] = []
             if len(h1):
                 doc, key = ids[owner], keys[owner]

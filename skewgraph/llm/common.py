@@ -32,14 +32,14 @@ def broadcast(spark: SparkSession, value):
     return _sent[-1]
 
 
-def prepare(spark: SparkSession) -> None:
+def prepare(spark: SparkSession, batch_bytes: int = BATCH_BYTES) -> None:
     """Set the run-time settings that bound batches, and free what earlier operators have broadcast."""
     while _sent:
         old = _sent.pop()
         if old._sc is spark.sparkContext and old._sc._jsc is not None:
             old.unpersist()
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
-    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(batch_bytes))
     spark.conf.set("spark.sql.parquet.columnarReaderBatchSize", str(SCAN_ROWS))
 
 

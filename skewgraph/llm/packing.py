@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .tokens import encode_texts, id_bytes
+from .tokens import ENCODED_BYTES, encode_texts, id_bytes
 
 LENGTH = 2048
 #: Pieces of texts whose ids a worker keeps (120 MB).
@@ -94,9 +94,9 @@ def places(patterns: list[tuple[tuple[int, ...], int]]) -> dict[int, np.ndarray]
     return {n: np.array(rows, dtype=np.int64) for n, rows in out.items()}
 
 
-def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", cache_pieces: int = CACHE_PIECES) -> DataFrame:
+def cut_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 1, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", cache_pieces: int = CACHE_PIECES, batch_bytes: int = ENCODED_BYTES) -> DataFrame:
     """Encode texts and cut them into pieces; ids are little-endian 32-bit. part and local_rank count equal lengths within a task."""
-    common.prepare(docs.sparkSession)
+    common.prepare(docs.sparkSession, batch_bytes)
     schema = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("doc_tokens", pa.int64()), ("ids", pa.binary()), ("part", pa.int32()), ("local_rank", pa.int64())])
 
     def cut(bs: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .tokens import encode_texts, id_bytes
+from .tokens import ENCODED_BYTES, encode_texts, id_bytes
 
 MAGIC = b"SKGSST01"
 FOOTER = struct.Struct("<QQQQQQBQ8s")  # index at, index bytes, filter at, filter bytes, entries, ids, id bytes, blocks, magic
@@ -262,7 +262,7 @@ def write_token_shards(docs: DataFrame, tokenizer_path: str, folder: str, id_col
     number of ids in the shards before it.
     """
     spark = docs.sparkSession
-    common.prepare(spark)
+    common.prepare(spark, ENCODED_BYTES)
     schema = pa.schema([("shard", pa.int32()), ("path", pa.string()), ("n_docs", pa.int64()), ("n_ids", pa.int64()), ("first_id", pa.int64()), ("last_id", pa.int64()), ("n_bytes", pa.int64())])
 
     def write(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -24,6 +24,8 @@ from . import common
 
 #: Pieces whose ids are kept in a worker; about 260 MB at most.
 CACHE_PIECES = 1_200_000
+#: Bytes of text that are encoded at once: a batch's distinct pieces are looked up once.
+ENCODED_BYTES = 8 << 20
 #: Pieces that the library gets as one text.
 JOINED_PIECES = 100
 #: Pieces whose ids are put in place at once.

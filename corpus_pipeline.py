@@ -82,7 +82,7 @@ def cut_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of the documents' ids and their places in sequences."""
-    pieces = packing.cut_documents(docs, common.tokenizer_path("word_bpe_49k.json"), end_id=1, cache_pieces=CACHE_PIECES)
+    pieces = packing.cut_documents(docs, common.tokenizer_path("word_bpe_49k.json"), end_id=1, cache_pieces=CACHE_PIECES, batch_bytes=common.BATCH_BYTES)
     return packing.pack(pieces.withColumn("ids_crc32", F.crc32("ids")).drop("ids")).drop("part", "local_rank")
 
 

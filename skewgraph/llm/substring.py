@@ -35,7 +35,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zlib
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common
@@ -46,9 +46,11 @@ MAX_CELLS = 1 << 30
 CELLS = 2.5
 SEGMENT = 1 << 22
 #: Cells that a partition holds before it sends them.
-HELD = 2_000_000
+HELD = 3_000_000
 #: Bytes of text that are split into words at once.
 SPLIT_BYTES = 1 << 20
+#: Bytes of text whose own repeats are settled before anything is sent.
+SETTLED_BYTES = 8 << 20
 #: Windows of which a bucket of the exact pass holds the kept ones.
 BUCKET_WINDOWS = 4_000_000
 #: Ranges of removed words that are broadcast to the documents; more are joined by a shuffle.
@@ -184,7 +186,7 @@ def kept_by(bitmap: np.ndarray, n_cells: int, h1: np.ndarray, h2: np.ndarray) ->
 
 
 def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
-    """doc_id and ranges of words (binary, 32-bit pairs of first and last + 1) covered by windows that also start in a lesser document."""
+    """doc_id, key (of the given rows) and ranges of words (binary, 32-bit pairs of first and last + 1) covered by windows that also start in a lesser document."""
     spark = docs.sparkSession
     # a word takes two bytes at least, and the words before the last WINDOW - 1 start no window
     n_windows = docs.agg(F.sum(F.greatest(F.octet_length("text") / 6 - width, F.lit(0))).alias("n")).first()["n"] or 0
@@ -240,14 +242,15 @@ def repeats(docs: DataFrame, width: int = WINDOW) -> DataFrame:
 
     out = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("ranges", pa.binary())])
     ddl = "bucket int, kind int, data binary"
-    sent = docs.select("doc_id", "text", row_key()).mapInArrow(local, ddl).repartitionById(n_buckets, "bucket").mapInArrow(settle, ddl)
+    sent = docs.select("doc_id", "text", "key").mapInArrow(local, ddl).repartitionById(n_buckets, "bucket").mapInArrow(settle, ddl)
     found = sent.repartitionById(n_buckets, "bucket").mapInArrow(gather, "doc_id long, key long, ranges binary")
     return found.select(F.when(F.col("doc_id") != _NULL_ID, F.col("doc_id")).alias("doc_id"), "key", "ranges")
 
 
-def row_key() -> Column:
-    """What rows with one identifier and one text share."""
-    return F.xxhash64("doc_id", "text").alias("key")
+def with_key(docs: DataFrame) -> DataFrame:
+    """Rows with key, which rows of one identifier share if they have one text; 0 where no identifier is null or stands in two rows, so that it takes no room."""
+    plain = docs.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1 or doc_id is null").isEmpty()
+    return docs.withColumn("key", F.lit(0).cast("long") if plain else F.xxhash64("doc_id", "text"))
 
 
 def _pack(h1: np.ndarray | None, h2: np.ndarray | None, doc: np.ndarray, key: np.ndarray, at: np.ndarray) -> bytes:
@@ -290,7 +293,7 @@ def _unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray
 
 def _dealt(doc: np.ndarray, key: np.ndarray, at: np.ndarray, n: int) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
     """Marks by the place of their documents: (place, documents, keys, starts) in order of these."""
-    to = key % n
+    to = (doc ^ key) % n
     order = np.lexsort((at, key, doc, to))
     to, doc, key, at = to[order], doc[order], key[order], at[order]
     edges = np.flatnonzero(np.concatenate(([True], to[1:] != to[:-1], [True]))) if len(to) else np.empty(0, dtype=int)
@@ -321,10 +324,11 @@ def _split(h1: np.ndarray, h2: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray,
     return order[d > least], order[d == least]
 
 
-def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = (), changed_only: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = (), changed_only: bool = False, batch_bytes: int = SETTLED_BYTES) -> DataFrame:
     """doc_id, n_words, n_removed, kept_text (kept words joined by a blank) and the columns of keep. With changed_only, kept_text is null where no word goes."""
-    common.prepare(docs.sparkSession)
+    common.prepare(docs.sparkSession, batch_bytes)
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *[c for c in keep if c != "text"])
+    docs = with_key(docs)
     found = common.stored(repeats(docs, width), "repeats")
     size = found.agg(F.sum(F.length("ranges") + 64).alias("n")).first()["n"] or 0
 
@@ -348,5 +352,5 @@ def remove_repeats(docs: DataFrame, width: int = WINDOW, id_col: str = "doc_id",
     found = found.withColumnsRenamed({"doc_id": "_id", "key": "_key"})
     if size <= BROADCAST_BYTES:
         found = F.broadcast(found)
-    joined = docs.withColumn("key", row_key()).join(found, (F.col("key") == F.col("_key")) & F.col("doc_id").eqNullSafe(F.col("_id")), "left")
+    joined = docs.join(found, (F.col("key") == F.col("_key")) & F.col("doc_id").eqNullSafe(F.col("_id")), "left")
     return joined.withColumn("_cut", cut.asNondeterministic()("text", "ranges")).select("doc_id", *keep, "_cut.n_words", "_cut.n_removed", "_cut.kept_text")

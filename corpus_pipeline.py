@@ -68,7 +68,7 @@ def _with_text(found: DataFrame, docs: DataFrame, changed) -> DataFrame:
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Words of passages that a lesser document has go; documents with nothing left go whole."""
-    found = substring.remove_repeats(_with_row(docs), keep=("text", "_row"), changed_only=True)
+    found = substring.remove_repeats(_with_row(docs), keep=("text", "_row"), changed_only=True, batch_bytes=common.BATCH_BYTES)
     left = found.where("n_removed = 0 or n_removed < n_words")
     return _with_text(left, docs, F.col("n_removed") > 0)
 

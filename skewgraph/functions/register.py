@@ -7,12 +7,16 @@ from collections.abc import Iterator
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import udtf
 
+from ..operators.placement import ZIPF_HEAD
+
+_AREA = f"if(alpha = 1, ln((v - 1) / {ZIPF_HEAD}), (power(v - 1, 1 - alpha) - power({ZIPF_HEAD}, 1 - alpha)) / (1 - alpha))"
+
 #: name, arguments, result type, body.
 SCALARS = (
     ("expected_replicas", "deg double, p double", "double", "p * (1 - power(1 - 1 / p, deg))"),
     ("edge_part", "src string, dst string, p int", "int", "cast(pmod(cast(conv(substr(md5(concat_ws('|', src, dst)), 1, 8), 16, 10) as bigint), p) as int)"),
     ("least_absent", "taken array<int>", "int", "array_min(array_except(sequence(0, size(taken)), taken))"),
-    ("zipf_norm", "v int, alpha double", "double", "aggregate(sequence(1, v - 1), cast(0 as double), (a, d) -> a + power(d, -alpha))"),
+    ("zipf_norm", "v int, alpha double", "double", f"aggregate(sequence(1, least(v - 1, {ZIPF_HEAD})), cast(0 as double), (a, d) -> a + power(d, -alpha)) + if(v - 1 <= {ZIPF_HEAD}, 0, {_AREA} + (power(v - 1, -alpha) - power({ZIPF_HEAD}, -alpha)) / 2 - alpha * (power(v - 1, -alpha - 1) - power({ZIPF_HEAD}, -alpha - 1)) / 12)"),
 )
 
 
@@ -22,10 +26,12 @@ class ExpectedReplicationTable:
 
     def eval(self, p_min: int, p_max: int, alpha: float, v: int) -> Iterator[tuple]:
         alpha = float(alpha)  # literals come as decimals
-        h = sum(d**-alpha for d in range(1, v))
+        from ..sources.synthetic import zipf_norm
+
+        h = zipf_norm(v, alpha)
         p = p_min
         while p <= p_max:
-            yield p, alpha, p * (1 - sum((1 - 1 / p) ** d * d**-alpha for d in range(1, v)) / h)
+            yield p, alpha, p * (1 - sum((1 - 1 / p) ** d * d**-alpha for d in range(1, min(v, max(ZIPF_HEAD, 40 * p)))) / h)
             p *= 2
 
 

@@ -183,19 +183,39 @@ def expected_replication(degree_table: DataFrame, p: int) -> DataFrame:
     return degree_table.agg(F.avg(expected_replicas(F.col("degree"), p)).alias("expected"))
 
 
+#: Degrees up to which sums over a Zipf law are taken term by term; beyond it they follow the integral.
+ZIPF_HEAD = 10_000
+
+
+def _zipf_tail(exponent: Column, n: int, last: int) -> Column:
+    """Sum of d^-exponent for d from n + 1 to last by Euler-Maclaurin; 0 where n reaches last."""
+    if last <= n:
+        return F.lit(0.0)
+    lo, hi = F.lit(float(n)), F.lit(float(last))
+    area = F.when(exponent == 1, F.log(hi / lo)).otherwise((F.pow(hi, 1 - exponent) - F.pow(lo, 1 - exponent)) / (1 - exponent))
+    return area + (F.pow(hi, -exponent) - F.pow(lo, -exponent)) / 2 - exponent * (F.pow(hi, -exponent - 1) - F.pow(lo, -exponent - 1)) / 12
+
+
 def zipf_norms(spark: SparkSession, alphas: list[float], v: int) -> DataFrame:
     """alpha, h: sum of d^-alpha below v, and h1: that of d^(1 - alpha)."""
+    n = min(v - 1, ZIPF_HEAD)
     a = spark.createDataFrame([(float(x),) for x in alphas], "alpha double")
-    d = spark.range(1, v).select(F.col("id").cast("double").alias("d"))
-    return d.join(F.broadcast(a)).groupBy("alpha").agg(F.sum(F.pow("d", -F.col("alpha"))).alias("h"), F.sum(F.pow("d", 1 - F.col("alpha"))).alias("h1"))
+    d = spark.range(1, n + 1).select(F.col("id").cast("double").alias("d"))
+    head = d.join(F.broadcast(a)).groupBy("alpha").agg(F.sum(F.pow("d", -F.col("alpha"))).alias("h"), F.sum(F.pow("d", 1 - F.col("alpha"))).alias("h1"))
+    return head.select("alpha", (F.col("h") + _zipf_tail(F.col("alpha"), n, v - 1)).alias("h"), (F.col("h1") + _zipf_tail(F.col("alpha") - 1, n, v - 1)).alias("h1"))
 
 
 def replication_curve(spark: SparkSession, ps: list[int], alphas: list[float], v: int) -> DataFrame:
-    """alpha, p, replication (expected machines of a vertex under a Zipf law), cut_per_vertex (expected cut edges of a hashed edge-cut) and their ratio."""
+    """alpha, p, replication (expected machines of a vertex under a Zipf law), cut_per_vertex (expected cut edges of a hashed edge-cut) and their ratio.
+
+    A vertex of more than 40 p edges misses a machine with a chance below 1e-17, so the sum of chances ends there.
+    """
+    m = min(v - 1, max(ZIPF_HEAD, 40 * max(ps)))
     n = spark.createDataFrame([(x,) for x in ps], "p int")
     a = spark.createDataFrame([(float(x),) for x in alphas], "alpha double")
-    d = spark.range(1, v).select(F.col("id").cast("double").alias("d"))
-    g = d.join(F.broadcast(a.join(n))).groupBy("alpha", "p").agg(F.sum(F.pow("d", -F.col("alpha"))).alias("h"), F.sum(F.pow("d", 1 - F.col("alpha"))).alias("h1"), F.sum(F.pow(1 - 1 / F.col("p"), "d") * F.pow("d", -F.col("alpha"))).alias("miss"))
+    d = spark.range(1, m + 1).select(F.col("id").cast("double").alias("d"))
+    miss = d.join(F.broadcast(a.join(n))).groupBy("alpha", "p").agg(F.sum(F.pow(1 - 1 / F.col("p"), "d") * F.pow("d", -F.col("alpha"))).alias("miss"))
+    g = miss.join(F.broadcast(zipf_norms(spark, alphas, v)), "alpha")
     return g.select("alpha", "p", (F.col("p") * (1 - F.col("miss") / F.col("h"))).alias("replication"), ((1 - 1 / F.col("p")) * F.col("h1") / F.col("h")).alias("cut_per_vertex")).withColumn("ratio", F.col("cut_per_vertex") / F.col("replication"))
 
 

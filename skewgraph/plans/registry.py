@@ -206,6 +206,15 @@ def q_ratio(spark, sf_dir):
     return rounded(P.replication_curve(spark, PS, ALPHAS, V).select("alpha", "p", "ratio"))
 
 
+V_LARGE = 10_000_000
+
+
+@query("w03_w04_large_curves", S.zipf_large(PS, ALPHAS, V_LARGE) + " select alpha, p, round(p * (1 - miss / h), 5) as replication, round((1 - 1.0::double / p) * h1 / h, 5) as cut_per_vertex, round((1 - 1.0::double / p) * h1 / h / (p * (1 - miss / h)), 5) as ratio from g join n using (alpha)")
+def q_large_curves(spark, sf_dir):
+    """Expected replication of hashed vertex-cuts and cost of hashed edge-cuts on the largest synthetic graphs' degree laws."""
+    return rounded(P.replication_curve(spark, PS, ALPHAS, V_LARGE), 5)
+
+
 @query("theory_replication_from_degrees", S.graph("G_trade") + ", p as (select unnest([8, 16, 32, 48, 64]) as p) select p, round(avg(p * (1 - pow(1 - 1.0::double / p, degree))), 6) as expected from dg, p group by p")
 def q_from_degrees(spark, sf_dir):
     d = stored(degrees(graph(spark, sf_dir, "G_trade").edges), "degrees")

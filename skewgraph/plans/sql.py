@@ -55,3 +55,12 @@ def zipf(ps: list[int], alphas: list[float], v: int) -> str:
     return f"""with p as (select unnest([{', '.join(map(str, ps))}]) as p), a as (select unnest([{', '.join(f'{x}::double' for x in alphas)}]) as alpha),
     d as (select range::double as d from range(1, {v})),
     g as (select alpha, p, sum(pow(d, -alpha)) as h, sum(pow(d, 1 - alpha)) as h1, sum(pow(1 - 1.0::double / p, d) * pow(d, -alpha)) as miss from d, a, p group by alpha, p)"""
+
+
+def zipf_large(ps: list[int], alphas: list[float], v: int) -> str:
+    """n (alpha, h, h1) summed over every degree below v, and g (alpha, p, miss) over those whose chances are not 0 in a double."""
+    few = min(v, 745 * max(ps))
+    return f"""with p as (select unnest([{', '.join(map(str, ps))}]) as p), a as (select unnest([{', '.join(f'{x}::double' for x in alphas)}]) as alpha),
+    d as (select range::double as d from range(1, {v})),
+    n as (select alpha, sum(pow(d, -alpha)) as h, sum(pow(d, 1 - alpha)) as h1 from d, a group by alpha),
+    g as (select alpha, p, sum(pow(1 - 1.0::double / p, d) * pow(d, -alpha)) as miss from d, a, p where d < {few} group by alpha, p)"""

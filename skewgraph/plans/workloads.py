@@ -20,7 +20,7 @@ from ..operators.graph import PropertyGraph, degree_histogram, top_share
 from ..operators.storage import shared_root, stored
 from ..sources import synthetic, tables
 from . import sql as S
-from .registry import graph, placed, query, rounded
+from .registry import ALPHAS, graph, placed, query, rounded
 
 FIVE = ("G_doc", "G_trade", "G_link", "G_user", "G_ps")
 
@@ -74,20 +74,21 @@ def w05(spark, sf_dir):
 
 @query("w06_runtime_by_placement")
 def w06(spark, sf_dir):
-    """Seconds of algorithms under three placements, beside the replication factor."""
+    """Seconds of algorithms under three placements, beside the replication factor and the slope of a line through each algorithm's points."""
     rows = []
     for kind, options in (("random", {}), ("oblivious", {"loaders": 4}), ("coordinated", {"loaders": 4, "batches": 2})):
         pg = placed(spark, sf_dir, "G_user", 8, kind, **options)
         r = P.replication_factor(pg.graph.edges).first().replication
         runs = {"pagerank": lambda pg=pg: A.pagerank(pg, 3).vertices, "sssp": lambda pg=pg: A.sssp(pg, "U:0", log_operations=False).vertices, "triangles": lambda pg=pg: A.triangles_by_gas(pg)}
         rows += [(kind, name, round(r, 4), round(C.timed(lambda f=f: f().count())[1], 3)) for name, f in runs.items()]
-    return table(spark, rows, "placement string, algorithm string, replication double, seconds double")
+    t = table(spark, rows, "placement string, algorithm string, replication double, seconds double")
+    return t.join(t.groupBy("algorithm").agg(F.round(F.regr_slope("seconds", "replication"), 4).alias("slope")), "algorithm")
 
 
 @query("w07_replication_and_load_time")
 def w07(spark, sf_dir):
     rows = []
-    g = graph(spark, sf_dir, "G_link")
+    g = graph(spark, sf_dir, "G_doc")
     for p in (8, 16, 32, 48, 64):
         for kind, cut in (("random", lambda: P.vertex_cut_random(g, p)), ("oblivious", lambda: G.vertex_cut_oblivious(g, p, 4)), ("coordinated", lambda: G.vertex_cut_coordinated(g, p, 4, 2))):
             e, s = C.timed(lambda cut=cut: stored(cut().edges, "placed"))
@@ -95,8 +96,10 @@ def w07(spark, sf_dir):
     return table(spark, rows, "p int, placement string, replication double, seconds double")
 
 
-def _synthetic(spark, v: int = 3000):
-    for alpha in (1.8, 2.0, 2.2):
+def _synthetic(spark, sf_dir, alphas=ALPHAS):
+    """Fan-out and fan-in graphs of each exponent, with a vertex for each order of the table."""
+    v = spark.read.parquet(f"{sf_dir}/orders.parquet").count()
+    for alpha in alphas:
         g = synthetic.zipf_fanout(spark, v, alpha)
         g = PropertyGraph(g.vertices, stored(g.edges, "zipf"))
         yield alpha, "out", g
@@ -107,7 +110,7 @@ def _synthetic(spark, v: int = 3000):
 def w09(spark, sf_dir):
     """Work deviation over 64 workers: messaging on fan-out, scope on fan-in, edge-factored on neither."""
     rows = []
-    for alpha, side, g in _synthetic(spark):
+    for alpha, side, g in _synthetic(spark, sf_dir):
         owners, e = C.three_ways(g, 64)
         rows.append(C.work_imbalance(C.work_by_machine(g, owners, e, 64)).select(F.lit(alpha).alias("alpha"), F.lit(side).alias("fan"), "abstraction", "work_stddev"))
     return rounded(union(rows))
@@ -116,7 +119,7 @@ def w09(spark, sf_dir):
 @query("w10_communication_synthetic")
 def w10(spark, sf_dir):
     rows = []
-    for alpha, side, g in _synthetic(spark):
+    for alpha, side, g in _synthetic(spark, sf_dir):
         owners, e = C.three_ways(g, 8)
         rows.append(C.comm_bytes(C.comm_rows(g, owners, e)).select(F.lit(alpha).alias("alpha"), F.lit(side).alias("fan"), "abstraction", "n_bytes"))
     return union(rows)
@@ -126,22 +129,26 @@ def w10(spark, sf_dir):
 def w11(spark, sf_dir):
     """Seconds per iteration of the three abstractions, random and greedy placement."""
     rows = []
-    for alpha, side, g in _synthetic(spark, 2000):
-        if alpha == 2.0:
-            cut = P.edge_cut_random(g, 8)
-            runs = {"messaging": lambda: B.messaging_pagerank(cut, 2), "scope": lambda: B.scope_pagerank(cut, 2), "gas": lambda pg=P.place(g, 8): A.pagerank(pg, 2).vertices, "gas greedy": lambda pg=P.place(g, 8, "coordinated", loaders=4, batches=2): A.pagerank(pg, 2).vertices}
-            rows += [(side, name, round(seconds(f()) / 2, 4)) for name, f in runs.items()]
-    return table(spark, rows, "fan string, abstraction string, seconds double")
+    for alpha, side, g in _synthetic(spark, sf_dir, (1.8, 2.2)):
+        cut = P.edge_cut_random(g, 8)
+        runs = {"messaging": lambda: B.messaging_pagerank(cut, 2), "scope": lambda: B.scope_pagerank(cut, 2), "gas": lambda pg=P.place(g, 8): A.pagerank(pg, 2).vertices, "gas greedy": lambda pg=P.place(g, 8, "coordinated", loaders=4, batches=2): A.pagerank(pg, 2).vertices}
+        rows += [(alpha, side, name, round(seconds(f()) / 2, 4)) for name, f in runs.items()]
+    return table(spark, rows, "alpha double, fan string, abstraction string, seconds double")
 
 
 @query("w12_iteration_by_machines")
 def w12(spark, sf_dir):
+    """Seconds of placing and of an iteration by machines and placement, and the iterations after which a slower placement has paid for itself."""
     rows = []
-    for p in (4, 16):
-        for kind in ("random", "oblivious"):
-            pg = placed(spark, sf_dir, "G_link", p, kind)
-            rows.append((p, kind, round(C.timed(lambda pg=pg: A.pagerank(pg, 1).vertices.count())[1], 3)))
-    return table(spark, rows, "p int, placement string, seconds double")
+    g = graph(spark, sf_dir, "G_doc")
+    for p in (4, 8, 16):
+        loads, steps = {}, {}
+        for kind, options in (("random", {}), ("oblivious", {"loaders": 4}), ("coordinated", {"loaders": 4, "batches": 2})):
+            pg, loads[kind] = C.timed(lambda kind=kind, options=options: P.place(g, p, kind, **options))
+            steps[kind] = C.timed(lambda pg=pg: A.pagerank(pg, 1).vertices.count())[1]
+            gain = C.break_even(max(0.0, loads[kind] - loads["random"]), steps["random"] - steps[kind])
+            rows.append((p, kind, round(loads[kind], 3), round(steps[kind], 3), 0.0 if kind == "random" else round(gain, 1)))
+    return table(spark, rows, "p int, placement string, load_seconds double, seconds double, break_even double")
 
 
 @query("w13_cache_per_iteration")
@@ -202,22 +209,22 @@ def w16(spark, sf_dir):
         pg = P.place(PropertyGraph(g.vertices, stored(g.edges, "zipf")), machines)
         for name, options in (("async", {"width": 8, "max_ticks": 14}), ("async_serial", {"width": 200, "max_ticks": 30})):
             r = A.greedy_coloring(pg, name, **options)
-            rows.append((machines, name, len(r.log.rows), sum(C.operations(r).values()), A.coloring_clashes(pg.graph.edges, r.vertices).first()[0], r.vertices.select("color").distinct().count()))
-    return table(spark, rows, "machines int, engine string, ticks int, operations long, n_clashes long, n_colors long")
+            rows.append((machines, name, len(r.log.rows), r.converged, sum(C.operations(r).values()), A.coloring_clashes(pg.graph.edges, r.vertices).first()[0], r.vertices.select("color").distinct().count()))
+    return table(spark, rows, "machines int, engine string, ticks int, converged boolean, operations long, n_clashes long, n_colors long")
 
 
 @query("w17_conflict_free_share")
 def w17(spark, sf_dir):
-    """Share of edges without a clash after each tick, and the tail that each engine spends on the last edges."""
+    """Share of edges without a clash after each tick, and the tail that each engine spends on the last edges; null where the run did not end."""
     g = synthetic.power_law_symmetric(spark, 60, 1)
     pg = P.place(PropertyGraph(g.vertices, stored(g.edges, "zipf")), 2)
     rows = []
     for name, options in (("async", {"width": 8, "max_ticks": 10}), ("async_serial", {"width": 200, "max_ticks": 10})):
         r = A.greedy_coloring(pg, name, observe=lambda state: {"healthy": C.coloring_health(pg.graph.edges, state).first()[0]}, **options)
         shares = [x["healthy"] for x in r.log.rows]
-        tail = C.tail_share(list(range(len(shares))), shares)
-        rows += [(name, k, round(h, 6), int(x["apply"]), round(tail, 6)) for k, (h, x) in enumerate(zip(shares, r.log.rows))]
-    return table(spark, rows, "engine string, tick int, healthy double, applied long, tail_share double")
+        tail = round(C.tail_share(list(range(len(shares))), shares), 6) if r.converged else None
+        rows += [(name, r.converged, k, round(h, 6), int(x["apply"]), tail) for k, (h, x) in enumerate(zip(shares, r.log.rows))]
+    return table(spark, rows, "engine string, converged boolean, tick int, healthy double, applied long, tail_share double")
 
 
 @query("w18_als_dimensions")

@@ -134,3 +134,29 @@ def test_four_cases_of_a_loader():
     assert x.put("a", "e", 5, 1) == 0  # one is known
     assert x.put("a", "c", 5, 1) == 0  # both, apart: where the busier end is
     assert x.put("a", "c", 1, 5) == 0  # both on machine 0 now
+
+
+def test_sums_over_large_zipf_laws_equal_those_term_by_term(spark):
+    import numpy as np
+
+    v, p = 300_000, 64
+    d = np.arange(1, v, dtype=float)
+    for alpha in (1.0, 1.8, 2.2):
+        h, h1, miss = (d**-alpha).sum(), (d ** (1 - alpha)).sum(), ((1 - 1 / p) ** d * d**-alpha).sum()
+        r = placement.zipf_norms(spark, [alpha], v).first()
+        assert abs(r.h / h - 1) < 1e-9 and abs(r.h1 / h1 - 1) < 1e-9
+        c = placement.replication_curve(spark, [p], [alpha], v).first()
+        assert abs(c.replication / (p * (1 - miss / h)) - 1) < 1e-9 and abs(c.cut_per_vertex / ((1 - 1 / p) * h1 / h) - 1) < 1e-9
+
+
+def test_sql_functions_sum_large_zipf_laws(spark):
+    import numpy as np
+
+    from skewgraph.functions.register import register
+
+    register(spark)
+    d = np.arange(1, 300_000, dtype=float)
+    r = spark.sql("select zipf_norm(300000, 1.0) a, zipf_norm(300000, 1.8) b, zipf_norm(10000, 1.8) c").first()
+    assert abs(r.a / (1 / d).sum() - 1) < 1e-9 and abs(r.b / (d**-1.8).sum() - 1) < 1e-9 and abs(r.c / (d[:9999] ** -1.8).sum() - 1) < 1e-9
+    t = spark.sql("select * from expected_replication_table(8, 8, 1.8, 300000)").first()
+    assert abs(t.replication / (8 * (1 - ((7 / 8) ** d * d**-1.8).sum() / (d**-1.8).sum())) - 1) < 1e-9

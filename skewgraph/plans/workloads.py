@@ -6,6 +6,8 @@ compare their shapes, not their values.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -36,8 +38,9 @@ def table(spark, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-def seconds(df: DataFrame) -> float:
-    return C.timed(lambda: df.write.format("noop").mode("overwrite").save())[1]
+def seconds(f: Callable[[], DataFrame]) -> float:
+    """Of all supersteps: f runs them before it returns."""
+    return C.timed(lambda: f().write.format("noop").mode("overwrite").save())[1]
 
 
 def _sides(name: str) -> str:
@@ -132,7 +135,7 @@ def w11(spark, sf_dir):
     for alpha, side, g in _synthetic(spark, sf_dir, (1.8, 2.2)):
         cut = P.edge_cut_random(g, 8)
         runs = {"messaging": lambda: B.messaging_pagerank(cut, 2), "scope": lambda: B.scope_pagerank(cut, 2), "gas": lambda pg=P.place(g, 8): A.pagerank(pg, 2).vertices, "gas greedy": lambda pg=P.place(g, 8, "coordinated", loaders=4, batches=2): A.pagerank(pg, 2).vertices}
-        rows += [(alpha, side, name, round(seconds(f()) / 2, 4)) for name, f in runs.items()]
+        rows += [(alpha, side, name, round(seconds(f) / 2, 4)) for name, f in runs.items()]
     return table(spark, rows, "alpha double, fan string, abstraction string, seconds double")
 
 

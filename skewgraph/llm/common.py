@@ -17,6 +17,8 @@ BATCH_BYTES = 2 << 20
 #: Rows that a Parquet scan decodes at once, and bytes of a row group: texts are long, and large arrays make an executor's heap grow for good.
 SCAN_ROWS = 512
 GROUP_BYTES = 16 << 20
+#: Rows of a table of known size that a task takes at least: small tables needn't have a task and a file for each shuffle partition.
+TASK_ROWS = 4096
 
 #: The ASCII white space that separates words.
 LOWER_ASCII = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
@@ -57,9 +59,19 @@ def shared_dir(spark: SparkSession, name: str) -> str:
     return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
 
 
-def stored(df: DataFrame, name: str) -> DataFrame:
-    """Write a table to the shared folder and read it back: lineage ends here."""
+def gathered(df: DataFrame, rows: int, task_rows: int = TASK_ROWS) -> DataFrame:
+    """df, of at most so many rows, in no more tasks than they are worth; large tables keep their partitions.
+
+    Not for what a Python function makes of a sort-merge join: its sorts keep their memory until the task ends.
+    """
+    return df.coalesce(max(1, -(-rows // task_rows)))
+
+
+def stored(df: DataFrame, name: str, rows: int | None = None, task_rows: int = TASK_ROWS) -> DataFrame:
+    """Write a table to the shared folder and read it back: lineage ends here. rows: a bound on its rows, where one is known."""
     spark = df.sparkSession
+    if rows is not None:
+        df = gathered(df, rows, task_rows)
     path = shared_dir(spark, name)
     df.write.option("parquet.block.size", GROUP_BYTES).parquet(path)
     return spark.read.schema(df.schema).parquet(path)

@@ -21,6 +21,9 @@ sketch) copied under as many salts as keep a task's share at that number; rows
 of a large class of copies meet their class in a join whose large side adaptive
 execution splits.
 
+Small tables: bounds on rows are known as the operator goes, and a table of few
+rows is written by few tasks. Components of few links take one task.
+
 Inputs: a null text or one without words is an empty set and linked with
 nothing; one of fewer words than a shingle is one shingle. Repeated rows are
 copies; rows of one identifier with different texts are one document, linked by
@@ -60,6 +63,10 @@ TASK_MEMBERS = 4000
 HOT_PAIRS = 256
 #: Identifiers that are broadcast to pick their texts (8 bytes each); more are joined by a shuffle.
 BROADCAST_IDS = 2_000_000
+#: Links whose components one task finds; more take rounds of star contractions.
+LOCAL_LINKS = 500_000
+#: Rows with texts, and documents with their bands, that a task takes at least.
+TASK_TEXTS, TASK_BANDS = 1024, 1024
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -179,10 +186,10 @@ def _agreeing(least: int):
     return agreeing
 
 
-def beside(pairs: DataFrame, values: DataFrame, key: str) -> DataFrame:
-    """Stored pairs (a, b) with the columns of values, whose doc_id is the pair's key. Hot keys are salted."""
+def beside(pairs: DataFrame, rows: int, values: DataFrame, key: str) -> DataFrame:
+    """Stored pairs (a, b), so many rows, with the columns of values, whose doc_id is the pair's key. Hot keys are salted."""
     values = values.withColumnRenamed("doc_id", key)
-    hot = common.stored(pairs.groupBy(key).agg(F.ceil(F.count("*") / HOT_PAIRS).alias("_salts")).where("_salts > 1"), "hot")
+    hot = common.stored(pairs.groupBy(key).agg(F.ceil(F.count("*") / HOT_PAIRS).alias("_salts")).where("_salts > 1"), "hot", rows // HOT_PAIRS)
     n = hot.count()
     if not n:
         return pairs.join(values, key)
@@ -195,27 +202,35 @@ def beside(pairs: DataFrame, values: DataFrame, key: str) -> DataFrame:
 
 
 def promising(pairs: DataFrame, signed: DataFrame, percent: int) -> DataFrame:
-    """Those of the stored candidate pairs whose sizes and signatures are like enough to be worth reading their texts."""
+    """Those of the stored candidate pairs whose sizes and signatures are like enough to be worth reading their texts; stored."""
+    n = pairs.count()
+    if not n:
+        return pairs
     sketches = signed.where("n_shingles > 0 and doc_id is not null").select("doc_id", "n_shingles", "sketch").distinct()
-    half = common.stored(beside(pairs, sketches.withColumnsRenamed({"sketch": "sa", "n_shingles": "na"}), "a"), "half")
-    both = beside(half, sketches.withColumnsRenamed({"sketch": "sb", "n_shingles": "nb"}), "b")
-    return both.where(100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")).where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b").distinct()
+    half = common.stored(beside(pairs, n, sketches.withColumnsRenamed({"sketch": "sa", "n_shingles": "na"}), "a"), "half", n)
+    both = beside(half, n, sketches.withColumnsRenamed({"sketch": "sb", "n_shingles": "nb"}), "b")
+    found = both.where(100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")).where(_agreeing(least_agreeing(percent))("sa", "sb")).select("a", "b").distinct()
+    return common.stored(found, "promising", n)
 
 
-def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """doc_id, text of these distinct stored ids; repeated rows count once."""
-    if ids.count() <= BROADCAST_IDS:
+def _texts(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
+    """doc_id, text of these n distinct stored ids; repeated rows count once."""
+    if n <= BROADCAST_IDS:
         ids = F.broadcast(ids)
     return docs.where("doc_id is not null").join(ids, "doc_id", "left_semi").select("doc_id", "text").distinct()
 
 
 def verify(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """Those of the stored pairs (a, b) whose whole shingle sets are similar enough."""
-    needed = common.stored(pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct(), "needed")
-    texts = common.stored(_texts(docs, needed), "texts")
-    half = beside(pairs, texts.withColumnRenamed("text", "ta"), "a")
-    both = beside(common.stored(half, "half"), texts.withColumnRenamed("text", "tb"), "b")
-    return both.where(_similar(width, percent)("ta", "tb")).select("a", "b").distinct()
+    """Those of the stored pairs (a, b) whose whole shingle sets are similar enough; stored."""
+    n = pairs.count()
+    if not n:
+        return pairs
+    needed = common.stored(pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct(), "needed", 2 * n)
+    ids = needed.count()
+    texts = common.stored(_texts(docs, needed, ids), "texts", ids, TASK_TEXTS)
+    half = common.stored(beside(pairs, n, texts.withColumnRenamed("text", "ta"), "a"), "half", n, TASK_TEXTS)
+    both = beside(half, n, texts.withColumnRenamed("text", "tb"), "b")
+    return common.stored(both.where(_similar(width, percent)("ta", "tb")).select("a", "b").distinct(), "links", n)
 
 
 def joining_links(reps: np.ndarray, components: np.ndarray, sets: list[np.ndarray], minor: np.ndarray, percent: int) -> list[tuple[int, int]]:
@@ -260,14 +275,16 @@ def _in_bins(compare, schema: pa.Schema):
 
 def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """Links (a, b) between components of buckets, as rows key, rep, n, c, big (the bucket's largest component)."""
-    needed = common.stored(open_.select(F.col("rep").alias("doc_id")).distinct(), "needed")
+    rows = open_.count()
+    needed = common.stored(open_.select(F.col("rep").alias("doc_id")).distinct(), "needed", rows)
+    ids = needed.count()
 
     @F.arrow_udf("binary")
     def shingled(texts: pa.Array) -> pa.Array:
         common.entering()
         return pa.array([shingle_hashes(words_of(t), width).tobytes() for t in common.utf8(texts)], type=pa.binary())
 
-    sets = common.stored(_texts(docs, needed).select(F.col("doc_id").alias("rep"), shingled("text").alias("hashes")).distinct(), "sets")
+    sets = common.stored(_texts(docs, needed, ids).select(F.col("doc_id").alias("rep"), shingled("text").alias("hashes")).distinct(), "sets", ids, TASK_TEXTS)
     minor = F.col("c") != F.col("big")
 
     def blocks(which) -> object:
@@ -279,7 +296,7 @@ def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -
     members = sized.select("key", "rep", "c", (minor & own).alias("minor"), F.pmod(F.xxhash64("rep"), "nb").alias("q"), F.explode(whole).alias("p"))
     others = sized.where(minor & ~own).select("key", "rep", "c", F.lit(True).alias("minor"), F.pmod(F.xxhash64(F.lit(1), "rep"), "mb").alias("p"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1)).alias("q"))
     dealt = members.unionByName(others).select("rep", "c", "minor", F.xxhash64("key", "p", "q").alias("_group"))
-    dealt = common.stored(dealt, "dealt")
+    dealt = common.stored(dealt, "dealt", rows)
     bins = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), dealt.count() // TASK_MEMBERS)
 
     def compare(t: pa.Table) -> list[tuple[int, int]]:
@@ -292,15 +309,13 @@ def _links_within(open_: DataFrame, docs: DataFrame, width: int, percent: int) -
     return found.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
 
-def _apart(buckets: DataFrame, links: DataFrame) -> DataFrame:
-    """Of the buckets (key, rep, n, lead: all have met their least member) those whose members are in several components: key, rep, n, c, big, first (LEADERS members of the largest component), and the components."""
-    found = common.stored(connected_components(links, "a", "b"), "components").withColumnRenamed("id", "rep")
-    placed = buckets.where("rep <> lead").join(found, "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("c"))
-    spanning = placed.groupBy("key").agg(F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1").select("key")
-    placed = common.stored(placed.join(spanning, "key"), "placed")
-    sizes = placed.groupBy("key", "c").agg(F.count("*").alias("k"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("k", (-F.col("c")).alias("c"))).alias("x")).select("key", (-F.col("x.c")).alias("big"))
-    return common.stored(placed.join(largest, "key"), "open")
+def _apart(buckets: DataFrame, rows: int, links: DataFrame) -> DataFrame:
+    """Of the so many rows of buckets (key, rep, n, lead: all have met their least member) those whose members are in several components: key, rep, n, c, big (the bucket's largest component)."""
+    found = common.stored(connected_components(links, "a", "b", local_edges=LOCAL_LINKS), "components").withColumnRenamed("id", "rep")
+    placed = common.stored(buckets.where("rep <> lead").join(found, "rep", "left").select("key", "rep", "n", F.coalesce("component", "rep").alias("c")), "placed", rows)
+    largest = placed.groupBy("key", "c").agg(F.count("*").alias("k")).groupBy("key").agg(F.max(F.struct("k", (-F.col("c")).alias("c"))).alias("x"), F.count("*").alias("components"))
+    spanning = largest.where("components > 1").select("key", (-F.col("x.c")).alias("big"))
+    return common.stored(placed.join(spanning, "key"), "open", rows)
 
 
 def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -308,32 +323,37 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     common.prepare(docs.sparkSession)
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     signed = sign(docs, width)
+    rows = signed.count()
     linked = (F.col("n_shingles") > 0) & F.col("doc_id").isNotNull()
     filled = signed.where(linked)
-    classes = common.stored(filled.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep")), "classes")
+    classes = common.stored(filled.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep")), "classes", rows)
     alone = signed.where(~linked).select("doc_id", "n_shingles", F.lit(None).cast("long").alias("rep"))
-    members = common.stored(filled.select("doc_id", "n_shingles", "h1", "h2").join(classes, ["h1", "h2"]).select("doc_id", "n_shingles", "rep").unionByName(alone), "members")
+    own = common.gathered(filled.select("doc_id", "n_shingles", "h1", "h2").join(classes, ["h1", "h2"]).select("doc_id", "n_shingles", "rep"), rows)
+    members = common.stored(own.unionByName(alone), "members")
     # an identifier with several texts links their classes
     shared = members.where("rep is not null").groupBy("doc_id").agg(F.min("rep").alias("b"), F.max("rep").alias("a")).where("a > b").select("a", "b")
     reps = filled.select("h1", "h2", F.col("doc_id").alias("rep"), F.col("n_shingles").alias("n"), "bands").join(classes, ["h1", "h2", "rep"]).select("rep", "n", F.explode("bands").alias("key"))
     # buckets of one class are no candidates
     sizes = reps.groupBy("key").agg(F.min("rep").alias("lead"), F.max("rep").alias("greatest")).where("lead < greatest").drop("greatest")
-    buckets = common.stored(reps.join(sizes, "key").distinct(), "buckets")
-
-    def confirmed(pairs: DataFrame) -> DataFrame:
-        tested = common.stored(pairs.distinct(), "pairs")
-        return common.stored(verify(common.stored(promising(tested, signed, percent), "promising"), docs, width, percent), "links")
-
-    links = confirmed(buckets.where("rep <> lead").select(F.col("rep").alias("a"), F.col("lead").alias("b"))).unionByName(common.stored(shared, "shared"))
-    open_ = _apart(buckets, links)
-    # members outside the largest component meet some of it; the order is one for all buckets, so that these mostly are the same few
-    order = F.struct(F.xxhash64(F.lit(3), "rep"), "rep")
-    first = open_.where("c = big").groupBy("key").agg(F.min(order).alias("x0"), *[F.min(F.when(F.pmod(F.xxhash64(F.lit(4), "rep"), F.lit(LEADERS)) == i, order)).alias(f"x{i}") for i in range(1, LEADERS)])
-    met = open_.where("c <> big").join(first.select("key", F.explode(F.array_compact(F.array_distinct(F.array(*[f"x{i}" for i in range(LEADERS)])))).alias("x")), "key")
-    links = links.unionByName(confirmed(met.select(F.greatest("rep", "x.rep").alias("a"), F.least("rep", "x.rep").alias("b"))))
-    within = common.stored(_links_within(_apart(buckets, links), docs, width, percent), "within")
-    links = links.unionByName(common.stored(verify(within, docs, width, percent), "links"))
-    found = connected_components(links, "a", "b")
-    joined = members.join(found.withColumnRenamed("id", "rep"), "rep", "left")
+    buckets = common.stored(reps.join(sizes, "key").distinct(), "buckets", rows, TASK_BANDS)
+    n = buckets.count()
+
+    def confirmed(pairs: DataFrame, most: int) -> DataFrame:
+        return verify(promising(common.stored(pairs.distinct(), "pairs", most), signed, percent), docs, width, percent)
+
+    links = confirmed(buckets.where("rep <> lead").select(F.col("rep").alias("a"), F.col("lead").alias("b")), n).unionByName(common.stored(shared, "shared", rows))
+    open_ = _apart(buckets, n, links)
+    if apart := open_.count():
+        # members outside the largest component meet some of it; the order is one for all buckets, so that these mostly are the same few
+        order = F.struct(F.xxhash64(F.lit(3), "rep"), "rep")
+        first = open_.where("c = big").groupBy("key").agg(F.min(order).alias("x0"), *[F.min(F.when(F.pmod(F.xxhash64(F.lit(4), "rep"), F.lit(LEADERS)) == i, order)).alias(f"x{i}") for i in range(1, LEADERS)])
+        met = open_.where("c <> big").join(first.select("key", F.explode(F.array_compact(F.array_distinct(F.array(*[f"x{i}" for i in range(LEADERS)])))).alias("x")), "key")
+        links = links.unionByName(confirmed(met.select(F.greatest("rep", "x.rep").alias("a"), F.least("rep", "x.rep").alias("b")), LEADERS * apart))
+        open_ = _apart(buckets, n, links)
+        if apart := open_.count():
+            within = common.stored(_links_within(open_, docs, width, percent), "within", apart)
+            links = links.unionByName(verify(within, docs, width, percent))
+    found = connected_components(links, "a", "b", local_edges=LOCAL_LINKS)
+    joined = common.gathered(members.join(found.withColumnRenamed("id", "rep"), "rep", "left"), rows)
     component = F.coalesce("component", "rep", "doc_id")
     return joined.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))

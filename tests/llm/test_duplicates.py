@@ -6,6 +6,7 @@ import numpy as np
 
 from skewgraph.llm import common, neardup, substring
 from skewgraph.llm.queries import op3_minhash_near_dedup, op5_substring_dedup
+from skewgraph.operators.components import connected_components, least_reachable
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -188,3 +189,43 @@ def test_removed_words_of_null_and_shared_identifiers(spark):
     got = sorted((r.doc_id or 0, r.n_removed, r.kept_text) for r in substring.remove_repeats(df).collect())
     # rows without an identifier come after all: 1 has p, 7 has a and b
     assert got == sorted([(1, 0, p), (0, 40, ""), (0, 20, ""), (0, 40, ""), (7, 20, a), (7, 0, b), (7, 20, a)])
+
+
+def test_small_tables_take_few_tasks(spark, monkeypatch):
+    """However many shuffle partitions there are, few rows are written by few tasks and few links need no rounds, with the results of the rounds."""
+    docs = [(k, near(k, " ".join(f"v{i * 31 % 997}" for i in range(80)), 0.02 * (k % 4))) for k in range(24)] + [(90, None), (91, "other")]
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    monkeypatch.setattr(neardup, "LOCAL_LINKS", 0)
+    rounds = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.near_duplicates(df, 2, 80).collect()}
+    monkeypatch.undo()
+    files, stored = {}, common.stored
+
+    def counted(df, name, *a, **b):
+        out = stored(df, name, *a, **b)
+        files.setdefault(name, []).append(len(out.inputFiles()))
+        return out
+
+    before = spark.conf.get("spark.sql.shuffle.partitions"), spark.conf.get("spark.sql.adaptive.coalescePartitions.enabled")
+    spark.conf.set("spark.sql.shuffle.partitions", "40")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    monkeypatch.setattr(common, "stored", counted)
+    try:
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in neardup.near_duplicates(df, 2, 80).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before[0])
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", before[1])
+    assert got == rounds == {i: x if x[0] else (0, i) for i, x in brute_components(docs, 2, 80).items()}
+    assert {name: max(n) for name, n in files.items() if name in ("classes", "buckets", "pairs", "promising", "texts", "links", "components", "placed", "open")} == dict.fromkeys(files.keys() & {"classes", "buckets", "pairs", "promising", "texts", "links", "components", "placed", "open"}, 1)
+
+
+def test_components_in_one_task(spark):
+    r = np.random.default_rng(7)
+    for n, m in ((40, 25), (300, 280), (1, 1)):
+        edges = [(int(a) * 5 - 90, int(b) * 5 - 90) for a, b in r.integers(0, n, (m, 2))] + [(None, 3), (3, 3), (10**15, -4)]
+        df = spark.createDataFrame(edges, "a long, b long").repartition(4)
+        want = sorted(connected_components(df, "a", "b").collect())
+        assert sorted(connected_components(df, "a", "b", local_edges=1000).collect()) == want
+    path = np.arange(5000)
+    ids, least = least_reachable(path[1:], path[:-1])
+    assert (ids == path).all() and not least.any()
+    assert connected_components(df.limit(0), "a", "b", local_edges=9).count() == 0

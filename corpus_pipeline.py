@@ -40,10 +40,11 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The least document of each group of near duplicates stays, once if its row repeats."""
     found = common.stored(neardup.near_duplicates(docs), "neardup")
-    gone = common.stored(found.where("not kept and doc_id is not null").select("doc_id").distinct(), "gone")
+    rows = found.count()
+    gone = common.stored(found.where("not kept and doc_id is not null").select("doc_id").distinct(), "gone", rows)
     if gone.count() <= neardup.BROADCAST_IDS:  # else the join shuffles both sides
         gone = F.broadcast(gone)
-    repeated = common.stored(found.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"), "repeated")
+    repeated = common.stored(found.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"), "repeated", rows)
     left = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
     if repeated.isEmpty():
         return left

@@ -102,10 +102,11 @@ def entering(owner: str = "") -> None:
     for name in others:
         _kept.pop(name)()
     if others:
-        _trim()
+        trim()
 
 
-def _trim() -> None:
+def trim() -> None:
+    """Give memory that this process no longer uses back to the machine."""
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
@@ -119,7 +120,7 @@ def tidied(parts: Iterator[pa.RecordBatch], owner: str = "") -> Iterator[pa.Reco
     try:
         yield from parts
     finally:
-        _trim()
+        trim()
 
 
 def utf8(column: pa.Array) -> list[bytes | None]:

@@ -20,6 +20,7 @@ texts if nothing is labelled. Ties go to the language that sorts first.
 from __future__ import annotations
 
 import re
+import sys
 from collections import Counter
 from collections.abc import Iterator
 
@@ -147,9 +148,17 @@ def fit(labelled: DataFrame, max_docs: int = TRAIN_DOCS, language_docs: int = LA
 
     def known(df: DataFrame) -> dict[tuple[str, str], int]:
         often = df.groupBy("term").agg(F.sum("n").alias("all")).where(F.col("all") >= min_count).select("term")
-        return {(r.lang, r.term): r.n for r in df.join(often, "term").collect()}
-
-    return LanguageModel(list(sizes), known(counted), known(common.stored(_count(counted, "grams"), "grams")))
+        # columns, as an object for each row would take the driver several times the memory
+        got = df.join(often, "term").select("lang", "term", "n").toArrow()
+        out = {}
+        for b in got.to_batches():
+            langs = map(sys.intern, b.column(0).to_pylist())
+            out.update(zip(zip(langs, b.column(1).to_pylist()), b.column(2).to_pylist()))
+        return out
+
+    model = LanguageModel(list(sizes), known(counted), known(common.stored(_count(counted, "grams"), "grams")))
+    common.trim()
+    return model
 
 
 def identify(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -50,3 +50,41 @@ def test_run_and_odd_inputs(spark, sf_dir, odd_docs, no_docs):
             out = common.stored(stage(spark, out, sf_dir), name)
             assert out.columns == table.columns
         P.STAGES[-1][1](spark, out, sf_dir).count()
+
+
+def test_the_driver_gets_no_row_for_each_term(spark, sf_dir, monkeypatch):
+    """The counts of a fit reach the driver as columns; only rows for each language are collected."""
+    from skewgraph.llm import language
+
+    docs = common.documents(spark, sf_dir).limit(60)
+    rows, kind = [], type(docs)
+    collect = kind.collect
+    monkeypatch.setattr(kind, "collect", lambda self: rows.append(len(got := collect(self))) or got)
+    model = language.fit(docs)
+    assert len(model.words) > 20 and max(rows) <= len(model.languages)
+
+
+def test_near_duplicate_stage_writes_few_files(spark, monkeypatch):
+    """Few documents are few tasks for the driver to keep, however many shuffle partitions there are."""
+    import corpus_pipeline as P
+
+    docs = spark.createDataFrame([(i, " ".join(f"w{(i // 2) * 50 + k}" for k in range(20))) for i in range(30)] + [(4, "once more")], "doc_id long, text string")
+    files, stored = {}, common.stored
+
+    def counted(df, name, *a, **b):
+        out = stored(df, name, *a, **b)
+        files[name] = len(out.inputFiles())
+        return out
+
+    settings = {"spark.sql.shuffle.partitions": "40", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in settings}
+    monkeypatch.setattr(common, "stored", counted)
+    try:
+        for k, v in settings.items():
+            spark.conf.set(k, v)
+        left = sorted(r.doc_id for r in P.drop_near_duplicates(spark, docs, "").collect())
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert left == list(range(0, 30, 2))
+    assert {k: files[k] for k in ("neardup", "gone", "repeated", "components")} == dict.fromkeys(("neardup", "gone", "repeated", "components"), 1)

@@ -74,13 +74,13 @@ class GreedyLoader(StatefulProcessor):
             out = []
             for src, dst in zip(df["src"], df["dst"]):
                 for v in (src, dst):
-                    if v not in loader.machines and self.machines.containsKey((v,)):
+                    if v not in loader.known and self.machines.containsKey((v,)):
                         bits, seen = self.machines.getValue((v,))
-                        loader.machines[v], loader.seen[v] = int(bits), int(seen)
-                out += loader.take([(src, dst, 0, 0)], "seen")
+                        loader.known[v] = [int(bits), -int(seen)]
+                out += loader.take((src,), (dst,))
             yield df.assign(part=out)[["src", "dst", "part"]]
-        for v, bits in loader.machines.items():
-            self.machines.updateValue((v,), (str(bits), loader.seen.get(v, 0)))
+        for v, (bits, left) in loader.known.items():
+            self.machines.updateValue((v,), (str(bits), -left))
         self.loads.update((loader.loads,))
 
     def close(self) -> None:
@@ -140,8 +140,8 @@ def coordinated_batches(edges: DataFrame, p: int, path: str, checkpoint: str, lo
             written = spark.read.parquet(path).where(F.col("batch") < number) if number else None
             held["known"] = None if written is None else stored(greedy.machine_bits(written, p), "machines")
             held["loads"] = [0] * p if written is None else greedy.loads_of(written, p)
-        fresh = batch.select("src", "dst").distinct().withColumns({"_ds": F.lit(0), "_dd": F.lit(0), "_loader": F.pmod(F.xxhash64(F.lit(7), "src", "dst"), F.lit(loaders)).cast("int")})
-        done = greedy.place_batch(fresh, p, held["known"], held["loads"]).select("src", "dst", "part")
+        fresh = batch.select("src", "dst").distinct()
+        done = greedy.place_batch(greedy.dealt_to(fresh, loaders), p, held["known"], held["loads"]).select("src", "dst", "part")
         done.write.mode("overwrite").parquet(f"{path}/batch={number}")
         held["known"] = stored(greedy.machine_bits(done, p, held["known"]), "machines")
         held["loads"] = [a + b for a, b in zip(held["loads"], greedy.loads_of(done, p))]

@@ -160,3 +160,32 @@ def test_sql_functions_sum_large_zipf_laws(spark):
     assert abs(r.a / (1 / d).sum() - 1) < 1e-9 and abs(r.b / (d**-1.8).sum() - 1) < 1e-9 and abs(r.c / (d[:9999] ** -1.8).sum() - 1) < 1e-9
     t = spark.sql("select * from expected_replication_table(8, 8, 1.8, 300000)").first()
     assert abs(t.replication / (8 * (1 - ((7 / 8) ** d * d**-1.8).sum() / (d**-1.8).sum())) - 1) < 1e-9
+
+
+@pytest.mark.parametrize("cut", [greedy.vertex_cut_greedy, lambda g, p: greedy.vertex_cut_oblivious(g, p, 3), lambda g, p: greedy.vertex_cut_coordinated(g, p, 3, 2)])
+def test_greedy_keeps_edges_with_a_null_end(spark, cut):
+    e = spark.createDataFrame([(None, "a"), ("b", "a"), (None, "c"), ("d", None)], "src string, dst string")
+    placed = cut(PropertyGraph.from_edges(e), 4).edges
+    assert sorted(map(str, placed.drop("part").collect())) == sorted(map(str, e.collect())) and placed.where("part between 0 and 3").count() == 4
+
+
+def test_greedy_joins_vertices_and_no_edges(spark):
+    """What a loader knows of its vertices comes to it as rows of their own; no column of arrays goes to Python, which takes several times as long."""
+    g = random_graph(spark)
+    edges = g.edges.withColumn("weight", F.lit(1.0))
+    plan = greedy.vertex_cut_oblivious(PropertyGraph(g.vertices, edges), 6, 3).edges._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join ") == 1 and "array<" not in plan
+
+
+def test_greedy_guarantees_equal_their_sql_on_odd_pages(spark, tmp_path):
+    """Without links, and with a page that has no id."""
+    import duckdb
+
+    from skewgraph.plans import registry
+
+    for name, rows in (("none", [(1, "<p>")]), ("null", [(None, '<a href="/x">'), (1, '<a href="/x"> <a href="/y">'), (2, '<a href="/x">')])):
+        spark.createDataFrame(rows, "page_id long, html string").write.parquet(f"{tmp_path}/{name}/pages.parquet")
+        db = duckdb.connect()
+        db.execute(f"create view pages as select * from '{tmp_path}/{name}/pages.parquet/*.parquet'")
+        want = db.execute(registry.oracle_sql()["greedy_guarantees"]).fetchall()
+        assert sorted(map(tuple, registry.queries()["greedy_guarantees"](spark, f"{tmp_path}/{name}").collect())) == sorted(want)

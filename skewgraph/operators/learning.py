@@ -154,29 +154,37 @@ def _counts(one: DataFrame, by: str, k: int, name: str) -> DataFrame:
     return one.groupBy(by).agg(F.array(*[F.sum((F.col("t") == i).cast("int")).cast("int") for i in range(k)]).alias(name))
 
 
+def _drawn(docs, terms, topics, nds, nts, k: int, alpha: float, beta: float, n_terms: int, total: np.ndarray, sweep: int) -> list[list[int]]:
+    """New topics of each edge's tokens. An edge sees no other edge's draws of the sweep, so the first tokens of all edges are drawn at once, then the second ones, and so on."""
+    import xxhash
+
+    sizes = np.array([len(x) for x in topics], dtype=int)
+    if not len(sizes):
+        return []
+    nd, nt = np.array(list(nds), dtype=float).reshape(-1, k), np.array(list(nts), dtype=float).reshape(-1, k)
+    nn = np.repeat(np.asarray(total, dtype=float)[None], len(sizes), axis=0)
+    docs, terms, topics, out = list(docs), list(terms), list(topics), [[] for _ in sizes]
+    for i in range(sizes.max()):
+        rows = np.nonzero(sizes > i)[0]
+        old = np.array([topics[r][i] for r in rows])
+        for counts in (nd, nt, nn):
+            counts[rows, old] -= 1
+        acc = np.cumsum((nd[rows] + alpha) * (nt[rows] + beta) / (nn[rows] + n_terms * beta), axis=1)
+        u = np.array([xxhash.xxh3_64_intdigest(f"{docs[r]}|{terms[r]}|{i}|{sweep}") >> 11 for r in rows]) / float(1 << 53)
+        new = np.minimum((acc <= (u * acc[:, -1])[:, None]).sum(axis=1), k - 1)
+        for counts in (nd, nt, nn):
+            counts[rows, new] += 1
+        for r, t in zip(rows.tolist(), new.tolist()):
+            out[r].append(t)
+    return out
+
+
 def _draw(k: int, alpha: float, beta: float, n_terms: int, total: np.ndarray, sweep: int):
     @F.pandas_udf("array<int>")
     def draw(docs, terms, topics, nds, nts):
         import pandas as pd
-        import xxhash
-
-        out = []
-        for doc, term, old, nd, nt in zip(docs, terms, topics, nds, nts):
-            nd, nt, nn = np.array(nd, dtype=float), np.array(nt, dtype=float), total.copy()
-            new = []
-            for i, t in enumerate(old):
-                nd[t] -= 1
-                nt[t] -= 1
-                nn[t] -= 1
-                acc = np.cumsum((nd + alpha) * (nt + beta) / (nn + n_terms * beta))
-                u = (xxhash.xxh3_64_intdigest(f"{doc}|{term}|{i}|{sweep}") >> 11) / float(1 << 53)
-                t = min(int(np.searchsorted(acc, u * acc[-1], side="right")), k - 1)
-                nd[t] += 1
-                nt[t] += 1
-                nn[t] += 1
-                new.append(t)
-            out.append(new)
-        return pd.Series(out)
+
+        return pd.Series(_drawn(docs, terms, topics, nds, nts, k, alpha, beta, n_terms, total, sweep), dtype=object)
 
     return draw
 

@@ -55,3 +55,29 @@ def test_als_on_the_engines(spark):
 
     serial = engine.run_async_serial(pg, program, max_ticks=60)
     assert error(serial) < 1.3
+
+
+def test_topics_drawn_at_once_equal_those_drawn_one_by_one():
+    import numpy as np
+    import xxhash
+
+    from skewgraph.operators.learning import _drawn
+
+    r, k, alpha, beta, v = np.random.default_rng(3), 5, 0.1, 0.01, 40
+    sizes = [1, 1, 2, 7, 0, 30, 1]
+    topics = [r.integers(0, k, n) for n in sizes]
+    nds, nts = ([np.bincount(t, minlength=k) + r.integers(0, 9, k) for t in topics] for _ in range(2))
+    total, want = np.full(k, 99.0), []
+    for e, old in enumerate(topics):
+        nd, nt, nn, new = nds[e].astype(float), nts[e].astype(float), total.copy(), []
+        for i, t in enumerate(old):
+            for c in (nd, nt, nn):
+                c[t] -= 1
+            acc = np.cumsum((nd + alpha) * (nt + beta) / (nn + v * beta))
+            t = min(int(np.searchsorted(acc, (xxhash.xxh3_64_intdigest(f"{e}|w{e}|{i}|2") >> 11) / float(1 << 53) * acc[-1], side="right")), k - 1)
+            for c in (nd, nt, nn):
+                c[t] += 1
+            new.append(t)
+        want.append(new)
+    assert _drawn(range(len(sizes)), [f"w{e}" for e in range(len(sizes))], topics, nds, nts, k, alpha, beta, v, total, 2) == want
+    assert _drawn([], [], [], [], [], k, alpha, beta, v, total, 2) == []
